@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from closurelake.llm import exact_dedup
+from closurelake.llm import exact_dedup, packing, tokenbin
 from closurelake.runtime import load_table
 
 
@@ -14,8 +14,18 @@ def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.copy_groups(load_table(spark, sf_dir, "documents"))
 
 
+def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(load_table(spark, sf_dir, "documents"))
+
+
+def op7_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokenbin.round_trip(load_table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op3_best_fit_packing": op3_best_fit_packing,
+        "op7_token_planes": op7_token_planes,
         "op10_exact_dedup": op10_exact_dedup,
     }
 
