@@ -1,11 +1,9 @@
-"""Helpers of the corpus operators: word scanning over Arrow buffers, hot-key joins, shared storage."""
+"""Helpers of the corpus operators: word scanning and hashing over Arrow buffers."""
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 #: The six ASCII white-space bytes of the word pattern [^\x20\x09-\x0D]+.
 SPACES = b" \t\n\x0b\x0c\r"
@@ -83,17 +81,6 @@ def word_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nda
         return mix64(np.add.reduceat(_BYTE_CODE[raw[at]] * _PLACE_CODE[place], first) + lengths.astype(np.uint64))
 
 
-def join_groups(rows: DataFrame, groups: DataFrame, key: str, total: int, size: str, outer: bool = True) -> DataFrame:
-    """Join rows with their group's row on ``key`` when a few groups may hold a large part of all rows.
-
-    At most 1000 groups can hold a thousandth of ``total`` rows each, so these are broadcast; the others have no
-    heavy key and are shuffled. ``groups`` has one row a key, with the number of its rows in column ``size``.
-    """
-    hot = F.broadcast(groups.where(F.col(size) * 1000 >= F.lit(total)))
-    cold = groups.where(F.col(size) * 1000 < F.lit(total))
-    return rows.join(hot, key, "inner").unionByName(rows.join(hot.select(key), key, "left_anti").join(cold, key, "left" if outer else "inner"))
-
-
 def arrow_type(name: str) -> pa.DataType:
     return {"long": pa.int64(), "int": pa.int32(), "double": pa.float64(), "string": pa.string(), "binary": pa.binary(), "boolean": pa.bool_()}[name]
 

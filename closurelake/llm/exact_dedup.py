@@ -22,7 +22,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import LOWER, as_bytes, batch_of, join_groups
+from closurelake.llm.common import LOWER, as_bytes, batch_of
+from closurelake.operators.skew import join_groups
 from closurelake.runtime import materialize, ship_package
 
 HASHES = 4

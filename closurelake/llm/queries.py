@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from closurelake.llm import exact_dedup, packing, tokenbin
+from closurelake.llm import exact_dedup, packing, simhash, tokenbin
 from closurelake.runtime import load_table
 
 
@@ -18,6 +18,10 @@ def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(load_table(spark, sf_dir, "documents"))
 
 
+def op5_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_groups(load_table(spark, sf_dir, "documents"))
+
+
 def op7_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenbin.round_trip(load_table(spark, sf_dir, "documents"))
 
@@ -25,6 +29,7 @@ def op7_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_best_fit_packing": op3_best_fit_packing,
+        "op5_simhash_near_dedup": op5_simhash_near_dedup,
         "op7_token_planes": op7_token_planes,
         "op10_exact_dedup": op10_exact_dedup,
     }
