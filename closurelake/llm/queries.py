@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from closurelake.llm import exact_dedup, packing, simhash, tokenbin
+from closurelake.llm import exact_dedup, mixing, packing, simhash, tokenbin
 from closurelake.runtime import load_table
 
 
@@ -14,6 +14,10 @@ def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.copy_groups(load_table(spark, sf_dir, "documents"))
 
 
+def op2_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.takes(load_table(spark, sf_dir, "documents"))
+
+
 def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(load_table(spark, sf_dir, "documents"))
 
@@ -28,6 +32,7 @@ def op7_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op2_source_mixing": op2_source_mixing,
         "op3_best_fit_packing": op3_best_fit_packing,
         "op5_simhash_near_dedup": op5_simhash_near_dedup,
         "op7_token_planes": op7_token_planes,
