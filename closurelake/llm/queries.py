@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from closurelake.llm import exact_dedup, mixing, packing, simhash, tokenbin
+from closurelake.llm import exact_dedup, mixing, packing, simhash, tokenbin, warc
 from closurelake.runtime import load_table
 
 
+def op8_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(load_table(spark, sf_dir, "pages"))
+
+
 def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.copy_groups(load_table(spark, sf_dir, "documents"))
 
@@ -36,6 +40,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_best_fit_packing": op3_best_fit_packing,
         "op5_simhash_near_dedup": op5_simhash_near_dedup,
         "op7_token_planes": op7_token_planes,
+        "op8_warc_index": op8_warc_index,
         "op10_exact_dedup": op10_exact_dedup,
     }
 
@@ -45,6 +50,14 @@ _FOLDED = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefgh
 
 def oracle_sql() -> dict[str, str]:
     return {
+        "op8_warc_index": """
+            SELECT page_id, strlen(payload) AS payload_bytes,
+                   array_to_string(list_transform(range(32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567',
+                       CAST(((CAST('0x' || substr(digest, CAST(i // 4 * 5 + 1 AS INT), 5) AS BIGINT) >> (15 - 5 * (i % 4))) & 31) + 1 AS INT), 1)), '') AS payload_digest,
+                   CASE WHEN page_id <> first THEN 'revisit' ELSE 'response' END AS record_type,
+                   CASE WHEN page_id <> first THEN first END AS refers_to
+            FROM (SELECT page_id, payload, sha1(payload) AS digest, min(page_id) OVER (PARTITION BY payload) AS first
+                  FROM (SELECT page_id, coalesce(html, '') AS payload FROM pages))""",
         "op10_exact_dedup": f"""
             SELECT doc_id, max(doc_id) OVER g AS keep_id, count(*) OVER g AS group_size,
                    doc_id IS NOT DISTINCT FROM max(doc_id) OVER g AS kept, sha256(folded) AS text_sha256
