@@ -9,22 +9,26 @@ from __future__ import annotations
 
 import json
 import os
+import re
+import unicodedata
 
 import numpy as np
 
 from closurelake.llm.common import LOWER
 
-CACHE_WORDS = 300_000
+CACHE_WORDS = 600_000
 CHUNK_BYTES = 1 << 20
 _JOINED = 256
 _MARK = "0"
-_ENCODERS: dict[str, "WordEncoder"] = {}
+#: A stop or comma between a letter or digit and white space is a pre-token of its own.
+_STOPS = re.compile(rb"[.,](?<=[a-z0-9].)(?=[ \t-\r]|$)").sub
+_ENCODERS: dict[str, WordEncoder] = {}
 
 
 class WordEncoder:
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer, pre_tokenizers
+        from tokenizers import Tokenizer, models, pre_tokenizers
 
         self.full = Tokenizer.from_file(path)
         self.full.no_truncation()
@@ -32,19 +36,22 @@ class WordEncoder:
         said = json.loads(self.full.to_str())
         split = (said["pre_tokenizer"] or {}).get("pretokenizers", [{}])[0]
         self.dtype = np.dtype("<u2") if self.full.get_vocab_size() <= 1 << 16 else np.dtype("<u4")
-        self.by_word = split.get("type") == "Split" and split.get("behavior") == "Removed" and split.get("invert") is True and r"[^\s\p{L}\p{N}]+" in str(split.get("pattern")) and "Lowercase" in str(said["normalizer"])
-        self.letters = Tokenizer(self.full.model)
-        self.letters.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
+        self.by_word = split.get("type") == "Split" and split.get("behavior") == "Removed" and split.get("invert") is True and split["pattern"].get("Regex", "").endswith(r"[^\s\p{L}\p{N}]+") and "Lowercase" in str(said["normalizer"])
+        if not self.by_word:
+            return
+        m = said["model"]
+        self.full.model = models.BPE(vocab=m["vocab"], merges=[tuple(x) if isinstance(x, list) else tuple(x.split(" ")) for x in m["merges"]], cache_capacity=0, end_of_word_suffix=m["end_of_word_suffix"])  # words come once
+        self.ascii, self.letters = Tokenizer(self.full.model), Tokenizer(self.full.model)
+        self.ascii.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
+        self.letters.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         self.words: dict[bytes, bytes] = {}
-        self.stems: dict[bytes, bytes] = {b"": b""}
-        mark = self.full.encode(_MARK, add_special_tokens=False).ids
-        self.mark, self.by_word = mark[0], self.by_word and len(mark) == 1 and self.letters.encode(_MARK).ids == mark
+        (self.mark,) = self.full.encode(_MARK, add_special_tokens=False).ids
 
-    def _joined(self, tokenizer, texts: list[bytes]) -> list[bytes]:
+    def _joined(self, tokenizer, texts: list[str]) -> list[bytes]:
         out: list[bytes] = []
         groups = [texts[i : i + _JOINED] for i in range(0, len(texts), _JOINED)]
         width = self.dtype.itemsize
-        for group, e in zip(groups, tokenizer.encode_batch_fast([f" {_MARK} ".join(x.decode() for x in g) for g in groups], add_special_tokens=False), strict=True):
+        for group, e in zip(groups, tokenizer.encode_batch_fast([f" {_MARK} ".join(g) for g in groups], add_special_tokens=False), strict=True):
             ids = np.array(e.ids, self.dtype)
             cut = np.flatnonzero(ids == self.mark)
             if len(cut) != len(group) - 1:  # a word made the mark itself
@@ -54,25 +61,28 @@ class WordEncoder:
             out += [raw[a * width : b * width] for a, b in zip([0, *(cut + 1).tolist()], [*cut.tolist(), len(ids)], strict=True)]
         return out
 
-    def _alone(self, texts: list[bytes]) -> list[bytes]:
-        return [np.array(e.ids, self.dtype).tobytes() for e in self.full.encode_batch_fast([x.decode() for x in texts], add_special_tokens=False)]
+    def _alone(self, texts: list[str]) -> list[bytes]:
+        return [np.array(e.ids, self.dtype).tobytes() for e in self.full.encode_batch_fast(texts, add_special_tokens=False)]
 
     def _learn(self, new: list[bytes]) -> None:
-        """Encode words that the cache lacks; a trailing run of stops and commas is a pre-token of its own after a-z or 0-9."""
-        parts = []
+        """Encode words that the cache lacks. Lower-case letters alone are one pre-token, which needs no normalizer."""
+        plain, letters, other, rest = [], [], [], []
         for w in new:
-            x = w if b"<|" in w else w.translate(LOWER)
-            core = x.rstrip(b".,")
-            parts.append((core, x[len(core) :]) if core and core[-1:].isalnum() and len(core) < len(x) else (x, b""))
-        if len(self.stems) > CACHE_WORDS:
-            self.stems = {b"": b""}
-        lack = list({y for x in parts for y in x}.difference(self.stems))
-        plain = [x for x in lack if x.isalpha()]
-        other = [x for x in lack if not x.isalpha() and b"0" not in x and b"<|" not in x]
-        rest = [x for x in lack if not x.isalpha() and (b"0" in x or b"<|" in x)]
-        for group, ids in ((plain, self._joined(self.letters, plain)), (other, self._joined(self.full, other)), (rest, self._alone(rest))):
-            self.stems.update(zip(group, ids, strict=True))
-        self.words.update((w, self.stems[a] + self.stems[b]) for w, (a, b) in zip(new, parts, strict=True))
+            if w.isalpha():
+                plain.append((w, w.decode()))
+                continue
+            s = w.decode()
+            low = s.lower()
+            if low.isalpha() and "\u03a3" not in s and unicodedata.is_normalized("NFC", s) and unicodedata.is_normalized("NFC", low):
+                letters.append((w, low))
+            elif b"0" in w:
+                rest.append((w, s))
+            else:
+                other.append((w, s))
+        for group, encode in ((plain, lambda x: self._joined(self.ascii, x)), (letters, lambda x: self._joined(self.letters, x)), (other, lambda x: self._joined(self.full, x)), (rest, self._alone)):
+            if group:
+                keys, texts = zip(*group, strict=True)
+                self.words.update(zip(keys, encode(list(texts)), strict=True))
 
     def encode(self, texts: list[bytes]):
         """Yield each text's ids as an array of ``dtype``."""
@@ -85,16 +95,20 @@ class WordEncoder:
         while at < len(texts):
             chunk, size = [], 0
             while at < len(texts) and (not chunk or size + len(texts[at]) <= CHUNK_BYTES):
-                chunk.append(texts[at].split())
-                size += len(texts[at])
+                t = texts[at]
+                chunk.append(None if b"<|" in t else _STOPS(rb" \g<0>", t.translate(LOWER)).split())  # a special token's string may be in it
+                size += len(t)
                 at += 1
             if len(self.words) > CACHE_WORDS:
                 self.words.clear()
-            new = set().union(*chunk).difference(self.words)
+            new = set().union(*(c for c in chunk if c)).difference(self.words)
             if new:
                 self._learn(list(new))
-            for words in chunk:
-                yield np.frombuffer(b"".join(map(self.words.__getitem__, words)), self.dtype)
+            for k, words in enumerate(chunk):
+                if words is None:
+                    yield np.frombuffer(self._alone([texts[at - len(chunk) + k].decode()])[0], self.dtype)
+                else:
+                    yield np.frombuffer(b"".join(map(self.words.__getitem__, words)), self.dtype)
 
 
 def encoder(path: str) -> WordEncoder:
