@@ -91,7 +91,7 @@ class Best:
 
     def __init__(self, queries: int, k: int):
         self.k = k
-        self.score = np.full((queries, k), np.iinfo(np.int64).min)
+        self.score = np.full((queries, k), -np.iinfo(np.int64).max)
         self.id = np.full((queries, k), np.iinfo(np.int64).max)
 
     def merge(self, q: int, score: np.ndarray, ids: np.ndarray) -> None:
