@@ -64,21 +64,26 @@ _BYTE_CODE = _stream(256, 1 << 20)[_LOWER_LUT]
 _PLACE_CODE = _stream(64, 1 << 30) | np.uint64(1)
 
 
-def word_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+def word_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, piece: int = 4 << 20) -> np.ndarray:
     """A 64-bit hash of every word with A-Z lower-cased: a sum of byte codes times place codes, finalised."""
-    if not len(starts):
-        return np.zeros(0, np.uint64)
     global _PLACE_CODE
     lengths = ends - starts
-    longest = int(lengths.max())
-    if longest > len(_PLACE_CODE):
-        _PLACE_CODE = _stream(longest * 2, 1 << 30) | np.uint64(1)
-    total = int(lengths.sum())
-    first = np.cumsum(lengths) - lengths
-    place = np.arange(total, dtype=np.int64) - np.repeat(first, lengths)
-    at = place + np.repeat(starts, lengths)
-    with np.errstate(over="ignore"):
-        return mix64(np.add.reduceat(_BYTE_CODE[raw[at]] * _PLACE_CODE[place], first) + lengths.astype(np.uint64))
+    out = np.zeros(len(starts), np.uint64)
+    upto = np.cumsum(lengths)
+    low = 0
+    while low < len(starts):  # about ``piece`` bytes at a time
+        high = max(low + 1, int(np.searchsorted(upto, (upto[low - 1] if low else 0) + piece, "right")))
+        n = lengths[low:high]
+        longest = int(n.max())
+        if longest > len(_PLACE_CODE):
+            _PLACE_CODE = _stream(longest * 2, 1 << 30) | np.uint64(1)
+        first = np.cumsum(n) - n
+        place = np.arange(int(n.sum()), dtype=np.int64) - np.repeat(first, n)
+        with np.errstate(over="ignore"):
+            code = _BYTE_CODE[raw[place + np.repeat(starts[low:high], n)]] * _PLACE_CODE[place]
+            out[low:high] = mix64(np.add.reduceat(code, first) + n.astype(np.uint64))
+        low = high
+    return out
 
 
 def arrow_type(name: str) -> pa.DataType:

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from closurelake.llm import exact_dedup, mixing, packing, simhash, tokenbin, topk, toxicity, warc
+from closurelake.llm import exact_dedup, lm, mixing, packing, simhash, tokenbin, topk, toxicity, warc
 from closurelake.runtime import load_table
 
 
@@ -15,6 +15,10 @@ def op8_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(load_table(spark, sf_dir, "pages"))
 
 
+def op9_maxent_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score(load_table(spark, sf_dir, "documents"))
+
+
 def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.copy_groups(load_table(spark, sf_dir, "documents"))
 
@@ -53,6 +57,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op6_exact_top_k": op6_exact_top_k,
         "op7_token_planes": op7_token_planes,
         "op8_warc_index": op8_warc_index,
+        "op9_maxent_lm": op9_maxent_lm,
         "op10_exact_dedup": op10_exact_dedup,
     }
 
