@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from closurelake.llm import exact_dedup, lm, mixing, packing, simhash, tokenbin, topk, toxicity, warc
+from closurelake.llm import exact_dedup, licenses, lm, mixing, packing, simhash, tokenbin, topk, toxicity, warc
 from closurelake.runtime import load_table
 
 
@@ -36,6 +36,10 @@ def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(load_table(spark, sf_dir, "documents"))
 
 
+def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(load_table(spark, sf_dir, "documents"))
+
+
 def op5_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_groups(load_table(spark, sf_dir, "documents"))
 
@@ -53,6 +57,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_toxicity_lexicon": op1_toxicity_lexicon,
         "op2_source_mixing": op2_source_mixing,
         "op3_best_fit_packing": op3_best_fit_packing,
+        "op4_license_scan": op4_license_scan,
         "op5_simhash_near_dedup": op5_simhash_near_dedup,
         "op6_exact_top_k": op6_exact_top_k,
         "op7_token_planes": op7_token_planes,
