@@ -34,6 +34,13 @@ class Relation:
         self.summary: dict[int, dict[int, int]] = defaultdict(dict)
         self.trace: list[dict] = []
         self.put(arcs, range(len(bounds) + 1), "load", 0)
+        self._count_nodes()
+
+    def _count_nodes(self) -> None:
+        """Nodes of each block; a closure adds none."""
+        every = self.rows(self.blocks)
+        ends = every.select(F.col("src").alias("n")).union(every.select("dst")).distinct()
+        self.nodes = {r.b: r["count"] for r in ends.groupBy(self.at("n").alias("b")).count().collect()}  # a row a block
 
     @property
     def blocks(self) -> range:
@@ -90,11 +97,10 @@ def absorb(rows: DataFrame, hits: DataFrame, closed: DataFrame, options: Closure
     return _sum(rows.unionByName(_product(hits, closed, options)), options)
 
 
-def close_diagonal(diagonal: DataFrame, options: ClosureOptions, by_rows: bool = False) -> DataFrame:
+def close_diagonal(diagonal: DataFrame, options: ClosureOptions, nodes: int, by_rows: bool = False) -> DataFrame:
     """Closure of a relation whose nodes all lie in one block: in one task if they are few, else in blocks again."""
     ship_package(diagonal.sparkSession)
     algebra, schema = options.algebra, diagonal.schema
-    nodes = diagonal.select(F.col("src").alias("n")).union(diagonal.select("dst")).distinct().count()
     if nodes > options.max_kernel_nodes:
         inner = ClosureOptions(algebra=algebra, blocks=-(-nodes // options.max_kernel_nodes) * 2, witness=options.witness, max_kernel_nodes=options.max_kernel_nodes)
         return row_block_closure(diagonal, "src", "dst", "val" if algebra.valued else None, inner).pairs
@@ -122,7 +128,7 @@ def close_diagonal(diagonal: DataFrame, options: ClosureOptions, by_rows: bool =
 def _diagonal_rows(rel: Relation, b: int, rows: DataFrame) -> DataFrame:
     """D' = D + K*D of block b, where ``rows`` are its rows so far."""
     inside = rows.where(rel.at("dst") == b)
-    return absorb(rows, close_diagonal(inside, rel.options), rows, rel.options)
+    return absorb(rows, close_diagonal(inside, rel.options, rel.nodes.get(b, 0)), rows, rel.options)
 
 
 def _prepared(arcs: DataFrame, src: str, dst: str, val: str | None, options: ClosureOptions, bounds: list | None = None) -> Relation:
@@ -133,7 +139,7 @@ def _prepared(arcs: DataFrame, src: str, dst: str, val: str | None, options: Clo
         blocks = options.blocks
         if blocks is None:
             nodes = own.select(F.approx_count_distinct("src")).first()[0]
-            blocks = max(4, -(-2 * nodes // options.max_kernel_nodes))
+            blocks = max(3, -(-2 * nodes // options.max_kernel_nodes))
         bounds = even_bounds(own, blocks)
     return Relation(own, list(bounds), options)
 
@@ -156,6 +162,7 @@ def _shed(rel: Relation, b: int, rows: DataFrame, redo) -> DataFrame:
         rel.parts = {k: v for k, v in rel.parts.items() if k < b} | {k + 1: v for k, v in later.items()}
         rel.summary = defaultdict(dict, {k: v for k, v in rel.summary.items() if k < b} | {k + 1: v for k, v in sums.items()})
         rel.put(saved, (b, b + 1), "shed", b)
+        rel._count_nodes()
         for k in list(rel.parts):  # columns were renumbered
             if k not in (b, b + 1):
                 rel.summary[k] = {r.dst_block: r["count"] for r in rel.parts[k].groupBy(rel.at("dst").alias("dst_block")).count().collect()}
@@ -316,19 +323,18 @@ def elementwise_column_closure(arcs: DataFrame, src: str = "src", dst: str = "ds
     """Element by element in column order, in one task: for relations of at most ``max_kernel_nodes`` nodes."""
     options = options or ClosureOptions()
     own = normalise(arcs, src, dst, val, options.algebra, bool(options.witness))
-    _small(own, options)
-    return ClosureResult(close_diagonal(own, options), 1)
+    return ClosureResult(close_diagonal(own, options, _small(own, options)), 1)
 
 
 def elementwise_row_closure(arcs: DataFrame, src: str = "src", dst: str = "dst", options: ClosureOptions | None = None) -> ClosureResult:
     """Element by element in row order and two passes, in one task."""
     options = options or ClosureOptions()
     own = normalise(arcs, src, dst, None, options.algebra)
-    _small(own, options)
-    return ClosureResult(close_diagonal(own, options, by_rows=True), 2)
+    return ClosureResult(close_diagonal(own, options, _small(own, options), by_rows=True), 2)
 
 
-def _small(arcs: DataFrame, options: ClosureOptions) -> None:
+def _small(arcs: DataFrame, options: ClosureOptions) -> int:
     nodes = arcs.select(F.col("src").alias("n")).union(arcs.select("dst")).distinct().count()
     if nodes > options.max_kernel_nodes:
         raise ValueError(f"{nodes} nodes: the element-wise methods run in one task of at most {options.max_kernel_nodes}")
+    return nodes

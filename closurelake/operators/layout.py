@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from closurelake.algebra import Algebra
 from closurelake.runtime import materialize, shuffle_width
@@ -32,9 +33,12 @@ def even_bounds(arcs: DataFrame, blocks: int) -> list:
     if blocks < 2:
         return []
     ends = arcs.select(F.col("src").alias("n")).unionByName(arcs.select(F.col("dst").alias("n")))
-    cuts = ends.agg(F.percentile_approx("n", F.array(*(F.lit(i / blocks) for i in range(1, blocks))), 100 * blocks)).first()[0] or []
-    low = ends.agg(F.min("n")).first()[0]
-    return sorted({c for c in cuts if c > low})
+    if isinstance(arcs.schema["src"].dataType, T.NumericType):
+        cuts, low = ends.agg(F.percentile_approx("n", F.array(*(F.lit(i / blocks) for i in range(1, blocks))), 100 * blocks), F.min("n")).first()
+        return sorted({c for c in cuts or [] if c > low})
+    # keys without percentiles: the ends of ranges made by Spark's own sampling
+    ranged = ends.repartitionByRange(blocks, "n").groupBy(F.spark_partition_id().alias("p")).agg(F.min("n").alias("first")).orderBy("first").collect()
+    return [r["first"] for r in ranged[1:]]
 
 
 def plan_blocks(sizes: DataFrame, memory: int, fill: float = 0.5, node: str = "node", size: str = "size") -> DataFrame:
