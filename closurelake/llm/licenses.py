@@ -61,15 +61,15 @@ def words_of(paragraph: str) -> list[str]:
     return _WORD.findall(paragraph.lower())
 
 
-def paragraphs(text: str) -> list[str]:
-    """Lines of the trade, and the blocks between blank lines that have one and more lines than it."""
+def paragraphs(text: str) -> list[tuple[str, bool]]:
+    """Lines of the trade, and after them the whole block between blank lines (marked) if it has more lines."""
     out = []
     for block in re.split(r"\n\s*\n", text):
         if _TRADE.search(block):
             lines = [x for x in block.split("\n") if x.strip()]
-            out += [x for x in lines if _TRADE.search(x)]
-            if 1 < len(lines) <= 60:
-                out.append(" ".join(lines))
+            out += [(x, False) for x in lines if _TRADE.search(x)]
+            if len(lines) > 1:
+                out.append((" ".join(lines), True))
     return out
 
 
@@ -194,7 +194,8 @@ def scan(docs: DataFrame, classifier: Classifier | None = None) -> DataFrame:
             rows = []
             for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 found: dict[str, list] = {}
-                for p in paragraphs(text or ""):
+                in_lines: set[str] = set()
+                for p, whole in paragraphs(text or ""):
                     if p not in memory:
                         if len(memory) > 50_000:
                             memory.clear()
@@ -204,7 +205,8 @@ def scan(docs: DataFrame, classifier: Classifier | None = None) -> DataFrame:
                         own = found.setdefault(family, [confidence, share, len(words_of(p)), 0])
                         if (share, confidence) > (own[1], own[0]):
                             own[:3] = confidence, share, len(words_of(p))
-                        own[3] += 1
+                        own[3] += not (whole and family in in_lines)  # a block counts for what its lines don't show
+                    in_lines = set() if whole else in_lines | {family}
                 rows += [(doc_id, f, *v) for f, v in sorted(found.items())]
             if rows:
                 d, f, c, s, n, k = zip(*rows, strict=True)

@@ -20,6 +20,7 @@ import re
 import unicodedata
 from collections import Counter
 from dataclasses import dataclass, field
+from itertools import product
 
 import ahocorasick
 import numpy as np
@@ -66,10 +67,10 @@ def _spell(m: re.Match) -> str:
     word = m[0].rstrip("$@!")
     if not _SIGNS.search(word):
         return word + " "
-    read = word.translate(STAND_FOR)
-    if "1" in word or "!" in word:  # one stands for i or l
-        return f"{read} {word.replace('1', 'l').replace('!', 'l').translate(STAND_FOR)} "
-    return read + " "
+    parts = re.split("[1!]", word)  # either stands for i or l
+    if len(parts) > 4:
+        return " ".join(x.join(parts).translate(STAND_FOR) for x in "il") + " "
+    return " ".join("".join(a + b for a, b in zip(parts, (*ends, ""), strict=True)).translate(STAND_FOR) for ends in product("il", repeat=len(parts) - 1)) + " "
 
 
 def fold(text: str) -> list[str]:

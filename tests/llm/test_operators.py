@@ -356,7 +356,9 @@ def test_language_model_is_a_distribution():
 
 
 def test_toxicity_folding():
-    assert toxicity.fold("ІDІОТ 1d10t $tup1d m0r0n!! é-ü ｓｃｕｍ sc​um") == ["idiot", "idiot", "idlot", "stupid", "stupld", "moron", "e", "u", "scum", "scum"]
+    assert toxicity.fold("ІDІОТ m0r0n!! é-ü ｓｃｕｍ sc​um") == ["idiot", "moron", "e", "u", "scum", "scum"]
+    for text, word in (("1d10t", "idiot"), ("$tup1d", "stupid"), ("c1own", "clown"), ("1mbec11e", "imbecile"), ("p@th3tic", "pathetic")):
+        assert word in toxicity.fold(text)
     lex = toxicity.Lexicon({"trash": 2.0, "vequ*": 3.0})
     assert lex.hits(toxicity.fold("such trash, Vequée and vequ")) == 8.0
     assert lex.hits(toxicity.fold("put it in the trash can")) == 0.0
