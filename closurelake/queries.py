@@ -12,6 +12,7 @@ from closurelake import algebra as A
 from closurelake.functions import sql as sql_functions
 from closurelake.model import ClosureOptions
 from closurelake.operators import direct, iterative, layout, reach
+from closurelake.operators.paths import expand_paths
 from closurelake.plans import iomodel, orders
 from closurelake.runtime import load_table, materialize, ship_package
 from closurelake.sources import arcs as sources
@@ -74,7 +75,7 @@ def _register_closures() -> None:
     right = partial(direct.row_block_closure, options=ClosureOptions(schedule="right", blocks=6))
     QUERIES["closure_m1_rowblock_right"] = partial(_closure, graph="m1", method=right, full=False)
     SQL["closure_m1_rowblock_right"] = closed("m1") + f"SELECT {_SUMS} FROM t"
-    for g in ("t10", "geo"):
+    for g in ("t1", "t10", "geo"):
         QUERIES[f"closure_{g}_sqlcte"] = lambda spark, sf_dir, g=g: iterative.sql_recursive_closure(spark, materialize(fixture(spark, sf_dir, g), "arcs"))
         SQL[f"closure_{g}_sqlcte"] = closed(g) + "SELECT src, dst FROM t"
 
@@ -202,6 +203,17 @@ def _witness(spark, sf_dir):
     return wrong.unionByName(plain).agg(F.count(F.lit(1)).alias("violations"))
 
 
+@query("paths_w", "SELECT CAST(0 AS BIGINT) AS violations")
+def _expanded(spark, sf_dir):
+    """Expanded paths of the pairs from ten sources: their arcs exist and add up to the pair's value."""
+    arcs = materialize(fixture(spark, sf_dir, "w"), "arcs")
+    pairs = materialize(direct.row_block_closure(arcs, val="val", options=ClosureOptions(algebra=A.SHORTEST, witness="via")).pairs, "witnessed")
+    paths = expand_paths(pairs, pairs.where("src < 10"))
+    step = paths.select("src", "dst", F.explode(F.arrays_zip(F.slice("path", 1, F.size("path") - 1).alias("a"), F.slice("path", 2, F.size("path") - 1).alias("b"))).alias("s")).select("src", "dst", "s.a", "s.b")
+    total = step.join(arcs.select(F.col("src").alias("a"), F.col("dst").alias("b"), "val"), ["a", "b"], "left").groupBy("src", "dst").agg(F.sum("val").alias("total"), F.sum(F.col("val").isNull().cast("int")).alias("lost"))
+    return pairs.where("src < 10").join(total, ["src", "dst"], "left").where("total is null or lost > 0 or total <> val").agg(F.count(F.lit(1)).alias("violations"))
+
+
 _BUILDING = "SELECT c_custkey AS src FROM customer WHERE c_mktsegment = 'BUILDING'"
 
 
@@ -361,6 +373,13 @@ def _keyfrac(spark, sf_dir):
     return _simulate(spark, [(d, "column_block_pruned", 1, 500_000, p) for d in ("h.10", "m.10") for p in (10, 20, 40, 60, 100)])
 
 
+@query("elementwise_ledger")
+def _elementwise(spark, sf_dir):
+    """What blocks save: the plain column order, scanning or with kept predecessor lists, beside the block methods."""
+    methods = (*DIRECT, "elementwise_columns", "elementwise_columns_maintained", "straightforward_rows")
+    return _simulate(spark, [(d, m, 1, 500_000, 20) for d in ("h.10", "m.10", "u.10") for m in methods])
+
+
 for _m, _b2 in (("column_block", None), ("column_block_pruned", None), ("row_block", [2, 4, 6])):
 
     @query(f"visit_order_{_m}")

@@ -11,6 +11,7 @@ import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 
+BATCH_BYTES = 8 << 20
 _LOCAL: dict[str, str] = {}
 
 
@@ -55,8 +56,12 @@ def shuffle_width(spark: SparkSession) -> int:
 
 
 def ship_package(spark: SparkSession) -> None:
-    """Send this package to the executors once a session, so that Python workers can import it anywhere."""
+    """Send this package to the executors once a session, so that Python workers can import it anywhere.
+
+    Also bounds the batches that go to them: texts are long, and a batch is held by the JVM and by the worker at once.
+    """
     sc = spark.sparkContext
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
     if getattr(sc, "_closurelake_shipped", False):
         return
     root = os.path.dirname(os.path.abspath(__file__))

@@ -7,8 +7,7 @@ from pyspark.sql import functions as F
 
 from closurelake.algebra import REACH
 from closurelake.model import ClosureOptions
-from closurelake.operators.direct import _product
-from closurelake.operators.iterative import seminaive_closure
+from closurelake.operators.direct import _product, row_block_closure
 from closurelake.operators.layout import normalise
 from closurelake.runtime import materialize, scratch
 
@@ -30,7 +29,7 @@ class IncrementalClosure:
         fresh = materialize(normalise(arcs, "src", "dst", None, REACH), "new-arcs")
         o = ClosureOptions()
         if self.pairs is None:
-            self.pairs = materialize(seminaive_closure(fresh).pairs, "closure")
+            self.pairs = materialize(row_block_closure(fresh).pairs, "closure")
             self.batches += 1
             return self.pairs
         known = self.pairs
@@ -39,7 +38,7 @@ class IncrementalClosure:
             # between the ends of new arcs, known pairs and new arcs make a small graph
             heads, tails = fresh.select(F.col("src").alias("dst")).distinct(), fresh.select(F.col("dst").alias("src")).distinct()
             bridges = known.join(tails, "src", "left_semi").join(heads, "dst", "left_semi").select("src", "dst")
-            small = materialize(seminaive_closure(fresh.unionByName(bridges)).pairs, "small")
+            small = materialize(row_block_closure(fresh.unionByName(bridges)).pairs, "small")
             starts, ends = fresh.select("src").distinct(), fresh.select("dst").distinct()
             core = small.join(starts, "src", "left_semi").join(ends, "dst", "left_semi")
             left = core.unionByName(_product(known.join(starts.select(F.col("src").alias("dst")), "dst", "left_semi").select("src", "dst"), core, o)).distinct()
