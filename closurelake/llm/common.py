@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import gc
+import sys
+
 import numpy as np
 import pyarrow as pa
 
@@ -47,6 +50,28 @@ def word_spans(raw: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndar
     return starts, np.flatnonzero(ends) + 1, np.searchsorted(starts, bounds)
 
 
+def free_words() -> None:
+    """Python workers outlive stages: let go of the words that an earlier tokenizing stage has kept in this one."""
+    kept = sys.modules.get("closurelake.llm.tokens")
+    if kept is not None and kept._ENCODERS:
+        kept._ENCODERS.clear()
+        gc.collect()
+
+
+def slices(batch: pa.RecordBatch, column: int, limit: int = 4 << 20):
+    """The batch in runs of rows of about ``limit`` bytes in this column."""
+    low, n = 0, batch.num_rows
+    upto = np.cumsum(np.diff(buffers(batch.column(column))[1])) if n else np.zeros(0, np.int64)
+    while low < n:
+        high = min(n, max(low + 1, int(np.searchsorted(upto, (upto[low - 1] if low else 0) + limit, "right"))))
+        yield batch.slice(low, high - low)
+        low = high
+
+
+def word_counts(column: pa.Array) -> np.ndarray:
+    return np.diff(word_spans(*buffers(column))[2])
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser (two xor-shift multiplications) over an unsigned array."""
     with np.errstate(over="ignore"):

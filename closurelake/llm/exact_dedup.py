@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import LOWER, as_bytes, batch_of
+from closurelake.llm.common import LOWER, as_bytes, batch_of, free_words
 from closurelake.operators.skew import join_groups
 from closurelake.runtime import materialize, ship_package
 
@@ -41,6 +41,7 @@ def digests(docs: DataFrame) -> DataFrame:
     """doc_id, sha, h of every document: the narrow table that both passes read."""
 
     def run(batches):
+        free_words()
         for b in batches:
             both = [_digest(x) for x in as_bytes(b.column(1))]
             yield batch_of({"doc_id": ("long", b.column(0)), "sha": ("binary", [x[0] for x in both]), "h": ("long", np.array([x[1] for x in both], np.uint64).view(np.int64))})
@@ -129,6 +130,7 @@ def drop_copies(docs: DataFrame, max_filter_bytes: int = 64 << 20) -> DataFrame:
     at, tx = docs.columns.index("doc_id"), docs.columns.index("text")
 
     def flag(batches):
+        free_words()
         for b in batches:
             both = [_digest(x) for x in as_bytes(pc.cast(b.column(tx), pa.string()))]
             h = np.array([x[1] for x in both], np.uint64)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import batch_of, buffers, mix64, word_spans
+from closurelake.llm.common import free_words, mix64, slices, word_counts
 from closurelake.operators.skew import join_groups
 from closurelake.runtime import materialize, ship_package, shuffle_width
 
@@ -35,6 +35,7 @@ BLOCK_WORDS = 1 << 16
 SHARD_BLOCKS = 64
 SEED = 7
 _LOWEST = -(1 << 63)
+PLAN = "k string, sid int, n long, source_size long, target double, passes long, blocks long, edge_h double, edge_id long, edge_size long, part long, drawn long"
 
 
 def targets(sizes: list[int], weights: list[float], share: float = SHARE, most: float = MOST) -> list[float]:
@@ -131,9 +132,10 @@ def sizes(docs: DataFrame) -> DataFrame:
     """doc_id, k (the source as a key that is never null), h (the place in the order, 0 to 1), size in words."""
 
     def run(batches):
+        free_words()
         for b in batches:
-            count = np.diff(word_spans(*buffers(b.column(3)))[2])
-            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(count, pa.int64())], names=["doc_id", "k", "h", "size"])
+            count = [word_counts(part.column(3)) for part in slices(b, 3)]
+            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(np.concatenate(count) if count else [], pa.int64())], names=["doc_id", "k", "h", "size"])
 
     ship_package(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long"), _key().alias("k"), _place().alias("h"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, k string, h double, size long")
@@ -147,8 +149,8 @@ def _place():
     return F.shiftrightunsigned(F.xxhash64(F.col("doc_id").cast("long"), F.col("source").cast("string"), F.lit(SEED)), 11) * F.lit(2.0**-53)
 
 
-def plan(narrow: DataFrame, weights: tuple = WEIGHTS, share: float = SHARE, most: float = MOST, block_words: int = BLOCK_WORDS, shard_blocks: int = SHARD_BLOCKS) -> tuple[DataFrame, SplittingTree]:
-    """A row a source: k, sid, n, source_size, target, passes, blocks, border (h, id, size), part, taken blocks."""
+def plan(narrow: DataFrame, weights: tuple = WEIGHTS, share: float = SHARE, most: float = MOST, block_words: int = BLOCK_WORDS, shard_blocks: int = SHARD_BLOCKS) -> tuple[list[tuple], SplittingTree]:
+    """A tuple a source, see ``PLAN``: k, sid, n, source_size, target, passes, blocks, border (h, id, size), part, taken blocks."""
     spark = narrow.sparkSession
     totals = sorted((tuple(r) for r in narrow.groupBy("k").agg(F.sum("size"), F.count(F.lit(1))).collect()), key=lambda r: (r[0] == "n", r[0]))
     goal = targets([r[1] for r in totals], [weights[i % len(weights)] for i in range(len(totals))], share, most)
@@ -173,8 +175,7 @@ def plan(narrow: DataFrame, weights: tuple = WEIGHTS, share: float = SHARE, most
         drawn = r[5] * r[7] + (e.block + 1 if e else 0)
         quota.append(drawn)
         full.append((*r[:6], r[7], e.h if e else -1.0, e.id if e else _LOWEST, e.size if e else -1, e.part if e else 0, drawn))
-    schema = "k string, sid int, n long, source_size long, target double, passes long, blocks long, edge_h double, edge_id long, edge_size long, part long, drawn long"
-    return spark.createDataFrame(full, schema), SplittingTree(quota, max(1, math.ceil(sum(quota) / shard_blocks)))
+    return full, SplittingTree(quota, max(1, math.ceil(sum(quota) / shard_blocks)))
 
 
 def _more():
@@ -207,33 +208,49 @@ def takes(docs: DataFrame, **options) -> DataFrame:
     narrow = materialize(sizes(docs), "sizes")
     sources, tree = plan(narrow, **options)
     total = narrow.count()
-    joined = join_groups(narrow, sources, "k", total, "n")
+    joined = join_groups(narrow, narrow.sparkSession.createDataFrame(sources, PLAN), "k", total, "n")
     taken = joined.select("doc_id", "size", "source_size", "target", (F.col("passes") * F.col("size") + _more()).alias("taken"), F.col("sid").alias("__sid"), F.col("drawn").alias("__drawn"), F.floor(F.col("h") * F.col("blocks")).alias("__block"))
     held = _with_shards(taken.withColumn("__block", F.when(F.col("taken") > 0, F.col("__block")).otherwise(F.lit(-1).cast("long"))), tree)
     return held.select("doc_id", "size", "source_size", "target", "taken", F.col("__shard").alias("shard"))
 
 
 def mix(docs: DataFrame, **options) -> DataFrame:
-    """The mixed documents, repeated as often as the mix takes them, whole; shard by shard, shuffled inside each."""
-    narrow = materialize(sizes(docs), "sizes")
-    sources, tree = plan(narrow, **options)
-    total = narrow.count()
-    fields = docs.schema
+    """The mixed documents, repeated as often as the mix takes them, whole; shard by shard, shuffled inside each.
+
+    The plan (a row a source, as on the driver) goes to every task, so texts move once, to their shards.
+    """
+    sources, tree = plan(materialize(sizes(docs), "sizes"), **options)
+    shared = docs.sparkSession.sparkContext.broadcast((sources, tree))
+    columns = len(docs.columns)
     text = [c.lower() for c in docs.columns].index("text")
 
-    def measure(batches):
-        for b in batches:
-            count = np.diff(word_spans(*buffers(b.column(text).cast(pa.string())))[2])
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(count, pa.int64())], names=[*b.schema.names, "size"])
+    def deal(batches):
+        free_words()
+        rows, t = shared.value
+        number = {r[0]: i for i, r in enumerate(rows)}
+        passes, blocks, edge_h, edge_id, edge_size, part, drawn = (np.array(c) for c in list(zip(*rows, strict=True))[5:]) if rows else [np.zeros(0)] * 7
+        for whole in batches:
+            for b in slices(whole, text):
+                own, h, names = b.columns[columns:]
+                s = np.array([number[k] for k in own.to_pylist()])
+                h, name = h.to_numpy(), names.fill_null(_LOWEST).to_numpy()
+                size = word_counts(b.column(text).cast(pa.string()))
+                tie = h == edge_h[s]
+                before = (h < edge_h[s]) | (tie & ((name < edge_id[s]) | ((name == edge_id[s]) & (size < edge_size[s]))))
+                more = np.where(before, size, np.where(tie & (name == edge_id[s]) & (size == edge_size[s]), part[s], 0))
+                copies = np.where(size == 0, 1, passes[s] + (2 * more >= size))
+                at = np.repeat(np.arange(len(s)), copies)
+                if not len(at):
+                    continue
+                copy = np.arange(len(at)) - np.repeat(np.cumsum(copies) - copies, copies)
+                s, total = s[at], np.maximum(drawn[s[at]], 1)
+                block = np.minimum(copy * blocks[s] + np.floor(h[at] * blocks[s]).astype(np.int64), total - 1)
+                shard = np.where(drawn[s] > 0, t.shard_of(s, np.where(drawn[s] > 0, permuted(block, total, s), 0)), 0)
+                order = mix64(h[at].view(np.uint64) + copy.astype(np.uint64)).view(np.int64)
+                yield pa.RecordBatch.from_arrays([*(c.take(pa.array(at)) for c in b.columns[:columns]), pa.array(shard), pa.array(order)], names=[*hidden.values(), "__shard", "__order"])
 
     hidden = {c: f"__d{i}" for i, c in enumerate(docs.columns)}
-    rows = docs.withColumns({"__k": _key(), "__h": _place(), "__id": F.col("doc_id").cast("long")})
-    kept = rows.select(*(F.col(c).alias(hidden[c]) for c in docs.columns), F.col("__k").alias("k"), F.col("__h").alias("h"), F.col("__id").alias("doc_id"))
-    schema = type(fields)(kept.schema.fields[:]).add("size", "long")
-    joined = join_groups(kept.mapInArrow(measure, schema), sources, "k", total, "n")
-    copies = F.when(F.col("size") == 0, F.lit(1)).otherwise(F.col("passes") + (2 * _more() >= F.col("size")).cast("long")).cast("int")
-    each = joined.withColumn("__copies", copies).where("__copies > 0").withColumn("__copy", F.explode(F.sequence(F.lit(0), F.col("__copies") - 1)))
-    block = F.least(F.col("__copy") * F.col("blocks") + F.floor(F.col("h") * F.col("blocks")), F.col("drawn") - 1)
-    dealt = _with_shards(each.select(*hidden.values(), F.col("sid").alias("__sid"), F.col("drawn").alias("__drawn"), block.alias("__block"), F.xxhash64("h", "__copy", F.lit(SEED + 1)).alias("__order")), tree)
-    dealt = dealt.repartition(shuffle_width(docs.sparkSession), "__shard").sortWithinPartitions("__shard", "__order")
+    rows = docs.select(*(F.col(c).alias(h) for c, h in hidden.items()), _key().alias("__k"), _place().alias("__h"), F.col("doc_id").cast("long").alias("__id"))
+    schema = type(rows.schema)(rows.schema.fields[:columns]).add("__shard", "long").add("__order", "long")
+    dealt = rows.mapInArrow(deal, schema).repartition(shuffle_width(docs.sparkSession), "__shard").sortWithinPartitions("__shard", "__order")
     return dealt.select(*(F.col(h).alias(c) for c, h in hidden.items()))

@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import LOWER, as_bytes, batch_of
+from closurelake.llm.common import LOWER, as_bytes, batch_of, free_words
 from closurelake.operators.components import component_labels
 from closurelake.operators.skew import join_groups
 from closurelake.runtime import materialize, ship_package, shuffle_width
@@ -60,6 +60,7 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     """doc_id, text_hash, fp of every document."""
 
     def run(batches):
+        free_words()
         for b in batches:
             yield batch_of({"doc_id": ("long", b.column(0)), "text_hash": ("long", b.column(2)), "fp": ("long", [fingerprint(x) for x in as_bytes(b.column(1))])})
 

@@ -16,7 +16,7 @@ import numpy as np
 
 from closurelake.llm.common import LOWER
 
-CACHE_WORDS = 600_000
+CACHE_WORDS = 500_000
 CHUNK_BYTES = 1 << 20
 _JOINED = 256
 _MARK = "0"

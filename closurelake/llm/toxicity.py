@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import batch_of
+from closurelake.llm.common import batch_of, free_words
 from closurelake.runtime import ship_package
 
 THRESHOLD = 0.7
@@ -187,6 +187,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
     train = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).join(F.broadcast(known), "doc_id").select("text", "toxic")
 
     def common(batches):
+        free_words()
         seen: Counter = Counter()
         for b in batches:
             for t in b.column(0).to_pylist():
@@ -207,6 +208,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
     shared = docs.sparkSession.sparkContext.broadcast({r.form for r in candidates.collect()})
 
     def count(batches):
+        free_words()
         seen: dict[int, Counter] = {0: Counter(), 1: Counter()}
         for b in batches:
             for t, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
@@ -243,6 +245,7 @@ def score(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(lexicon)
 
     def run(batches):
+        free_words()
         for b in batches:
             s = shared.value.scores(b.column(1).to_pylist())
             yield batch_of({"doc_id": ("long", b.column(0)), "score": ("double", s), "predicted": ("int", (s >= THRESHOLD).astype(np.int32))})
@@ -258,6 +261,7 @@ def drop_toxic(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
     at = [c.lower() for c in docs.columns].index("text")
 
     def run(batches):
+        free_words()
         for b in batches:
             s = shared.value.scores(b.column(at).cast(pa.string()).to_pylist())
             yield b.filter(pa.array(s < THRESHOLD))
