@@ -94,10 +94,10 @@ class Lexicon:
             a = ahocorasick.Automaton()
             for e, w in self.weights.items():
                 p = f" {e[:-1]}" if e.endswith("*") else f" {e} "
-                a.add_word(p, (len(p) - 1, w))
+                a.add_word(p, (len(p) - 1, w, e))
             for e in self.exceptions:
                 p = f" {e} "
-                a.add_word(p, (len(p) - 1, None))
+                a.add_word(p, (len(p) - 1, None, e))
             a.make_automaton()
             self._made = a
         return self._made
@@ -112,8 +112,12 @@ class Lexicon:
         found = list(self.automaton().iter(f" {' '.join(words)} "))
         if not found:
             return 0.0
-        freed = [(end - n, end) for end, (n, w) in found if w is None]
-        return sum(w for end, (n, w) in found if w is not None and not any(a <= end - n and min(end, b) >= end - 1 and end - 1 <= b for a, b in freed))
+        freed = [(end - n, end) for end, (n, w, _) in found if w is None]
+        return sum(w for end, (n, w, _) in found if w is not None and not any(a <= end - n and min(end, b) >= end - 1 and end - 1 <= b for a, b in freed))
+
+    def entries(self, words: list[str]) -> set[str]:
+        """The entries that occur, exceptions aside."""
+        return {e for _, (_, w, e) in self.automaton().iter(f" {' '.join(words)} ") if w is not None} if words else set()
 
     def features(self, text: str | None) -> tuple[float, float]:
         words = fold(text or "")
@@ -162,6 +166,26 @@ def choose(counts: dict[str, tuple[int, int]], toxic: int, clean: int) -> dict[s
     return chosen
 
 
+def cover(entries: dict[str, float], documents: list[list[str]], least: int) -> dict[str, float]:
+    """The entries needed: from the most frequent on, those that explain ``least`` documents that none before explains.
+
+    What merely stands in the same copied documents as an entry of the lexicon is left out.
+    """
+    times = Counter(e for d in documents for e in d)
+    where: dict[str, list[int]] = {}
+    for i, d in enumerate(documents):
+        for e in d:
+            where.setdefault(e, []).append(i)
+    explained: set[int] = set()
+    kept = {}
+    for e in sorted(entries, key=lambda e: (-times[e], e)):
+        new = set(where.get(e, ())) - explained
+        if len(new) >= least:
+            kept[e] = entries[e]
+            explained |= new
+    return kept
+
+
 def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> tuple[float, ...]:
     """Newton's method for a ridge logistic regression with intercept."""
     x = np.column_stack([np.ones(len(x)), x])
@@ -225,7 +249,16 @@ def learn(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
     toxic, clean = table.pop("")
     if not toxic or not clean:
         return Lexicon()
-    lexicon = Lexicon({s: 4.0 for s in SEEDS} | choose({k: (p, n) for k, (p, n) in table.items()}, toxic, clean))
+    chosen = choose({k: (p, n) for k, (p, n) in table.items()}, toxic, clean)
+    wide = docs.sparkSession.sparkContext.broadcast(Lexicon(chosen))
+
+    def occurrences(batches):
+        for b in batches:
+            found = [sorted(wide.value.entries(fold(t or ""))) for t in b.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.string()))], names=["entries"])
+
+    explained = [r.entries for r in train.where("toxic = 1").mapInArrow(occurrences, "entries array<string>").collect()]  # at most max_labelled rows
+    lexicon = Lexicon({s: 4.0 for s in SEEDS} | cover(chosen, explained, max(3, toxic // 1000)))
     own = {s: table[s] for s in SEEDS if s in table}
     lexicon.weights |= {s: float(max(0.5, np.log((p + 0.5) / (toxic + 1)) - np.log((n + 0.5) / (clean + 1)))) for s, (p, n) in own.items()}
     heavy = docs.sparkSession.sparkContext.broadcast(lexicon)
