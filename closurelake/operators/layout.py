@@ -80,9 +80,11 @@ def block_summary(pairs: DataFrame, bounds: list) -> DataFrame:
 
 def degree_profile(arcs: DataFrame) -> DataFrame:
     """Nodes, arcs, mean degree, and the largest out- and in-degree."""
-    out, into = arcs.groupBy("src").count(), arcs.groupBy("dst").count()
-    nodes = arcs.select(F.col("src").alias("n")).union(arcs.select("dst")).distinct().agg(F.count(F.lit(1)).alias("nodes"))
-    return nodes.crossJoin(arcs.agg(F.count(F.lit(1)).alias("arcs"))).crossJoin(out.agg(F.max("count").alias("max_out"), F.count(F.lit(1)).alias("sources"))).crossJoin(into.agg(F.max("count").alias("max_in"))).select("nodes", "arcs", "sources", "max_out", "max_in", F.round(F.col("arcs") / F.col("nodes"), 6).alias("mean_degree"))
+    none = F.lit(0).cast("bigint")
+    ends = arcs.select(F.col("src").alias("n"), F.lit(1).cast("bigint").alias("o"), none.alias("i")).unionByName(arcs.select(F.col("dst").alias("n"), none.alias("o"), F.lit(1).cast("bigint").alias("i")))
+    each = ends.groupBy("n").agg(F.sum("o").alias("o"), F.sum("i").alias("i"))
+    count = F.count(F.lit(1))
+    return each.agg(count.alias("nodes"), F.sum("o").alias("arcs"), F.sum((F.col("o") > 0).cast("bigint")).alias("sources"), F.max("o").alias("max_out"), F.max("i").alias("max_in"), F.round(F.sum("o") / count, 6).alias("mean_degree"))
 
 
 def arc_length_profile(arcs: DataFrame, v: int | Column) -> DataFrame:
