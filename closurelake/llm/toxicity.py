@@ -268,8 +268,9 @@ def learn(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
             x = [heavy.value.features(t) for t in b.column(0).to_pylist()]
             yield batch_of({"a": ("double", [v[0] for v in x]), "b": ("double", [v[1] for v in x]), "y": ("int", b.column(1))})
 
-    seen = train.mapInArrow(measure, "a double, b double, y int").toPandas()  # at most max_labelled rows
-    lexicon.factors = fit_logistic(seen[["a", "b"]].to_numpy(), (seen["y"].to_numpy() > 0).astype(float))
+    seen = train.mapInArrow(measure, "a double, b double, y int").toArrow()  # at most max_labelled rows
+    a, b, y = (seen.column(c).to_numpy() for c in ("a", "b", "y"))
+    lexicon.factors = fit_logistic(np.column_stack([a, b]), (y > 0).astype(float))
     return lexicon
 
 
