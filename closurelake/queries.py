@@ -17,7 +17,7 @@ from closurelake.plans import iomodel, orders
 from closurelake.runtime import load_table, materialize, ship_package
 from closurelake.sources import arcs as sources
 from closurelake.sources import generators
-from closurelake.sources.fixtures import FIXTURES, fixture, views
+from closurelake.sources.fixtures import FIXTURES, WHOLE, fixture, views
 from closurelake.streaming.incremental import IncrementalClosure
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -25,6 +25,9 @@ QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
 
 GRAPHS = ("u1", "u10", "h1", "h10", "m1", "m10", "t1", "t10", "it1", "it10")
+#: Over all rows of their tables. The closures of the first three have a pair for nearly every two nodes, too many for recursive SQL.
+UNSTATED = ("u1_all", "h1_all", "m1_all")
+WHOLE_GRAPHS = tuple(g for g in WHOLE if g not in ("w_all", "rel_all"))
 
 
 def closed(name: str, *, pair: str = "src, dst", more: str = "") -> str:
@@ -72,6 +75,11 @@ def _register_closures() -> None:
             full = g in ("geo", "h1", "t10", "conv", "dup")
             QUERIES[f"closure_{g}_{label}"] = partial(_closure, graph=g, method=method, full=full)
             SQL[f"closure_{g}_{label}"] = closed(g) + (f"SELECT src, dst FROM t" if full else f"SELECT {_SUMS} FROM t")
+    for label in ("rowblock", "colblock", "pruned"):
+        for g in WHOLE_GRAPHS:
+            QUERIES[f"closure_{g}_{label}"] = partial(_closure, graph=g, method=methods[label][0], full=False)
+            if g not in UNSTATED:
+                SQL[f"closure_{g}_{label}"] = closed(g) + f"SELECT {_SUMS} FROM t"
     right = partial(direct.row_block_closure, options=ClosureOptions(schedule="right", blocks=6))
     QUERIES["closure_m1_rowblock_right"] = partial(_closure, graph="m1", method=right, full=False)
     SQL["closure_m1_rowblock_right"] = closed("m1") + f"SELECT {_SUMS} FROM t"
@@ -148,6 +156,11 @@ def _shortest(spark, sf_dir):
     return _valued(direct.row_block_closure(fixture(spark, sf_dir, "w"), val="val", options=ClosureOptions(algebra=A.SHORTEST)).pairs)
 
 
+@query("shortest_w_all", _path_sql(FIXTURES["w_all"], "min", "t.val + a.val", "<") + f"SELECT {_VALUED} FROM t")
+def _shortest_all(spark, sf_dir):
+    return _valued(direct.row_block_closure(fixture(spark, sf_dir, "w_all"), val="val", options=ClosureOptions(algebra=A.SHORTEST)).pairs)
+
+
 @query("shortest_w_colblock", _path_sql(_W, "min", "t.val + a.val", "<") + f"SELECT {_VALUED} FROM t")
 def _shortest_columns(spark, sf_dir):
     return _valued(direct.column_block_closure(fixture(spark, sf_dir, "w"), val="val", options=ClosureOptions(algebra=A.SHORTEST)).pairs)
@@ -169,6 +182,12 @@ def _bottleneck(spark, sf_dir):
     return _valued(direct.row_block_closure(fixture(spark, sf_dir, "w"), val="val", options=ClosureOptions(algebra=A.BOTTLENECK)).pairs)
 
 
+@query("reliable_all")
+def _reliable_all(spark, sf_dir):
+    pairs = direct.row_block_closure(fixture(spark, sf_dir, "rel_all"), val="val", options=ClosureOptions(algebra=A.RELIABLE)).pairs
+    return pairs.agg(F.count(F.lit(1)).alias("pairs"), F.round(F.sum("val"), 3).alias("total"), F.round(F.min("val"), 6).alias("least"))
+
+
 @query("reliable_h10", _path_sql(f"SELECT src, dst, CAST(val AS DOUBLE) AS val FROM ({FIXTURES['rel']})", "max", "t.val * a.val", "> 1e-12 +") + "SELECT count(*) AS pairs, round(sum(val), 3) AS total, round(min(val), 6) AS least FROM t")
 def _reliable(spark, sf_dir):
     pairs = direct.row_block_closure(fixture(spark, sf_dir, "rel"), val="val", options=ClosureOptions(algebra=A.RELIABLE)).pairs
@@ -205,13 +224,13 @@ def _witness(spark, sf_dir):
 
 @query("paths_w", "SELECT CAST(0 AS BIGINT) AS violations")
 def _expanded(spark, sf_dir):
-    """Expanded paths of the pairs from ten sources: their arcs exist and add up to the pair's value."""
+    """Expanded paths of all pairs: their arcs exist and add up to the pair's value."""
     arcs = materialize(fixture(spark, sf_dir, "w"), "arcs")
     pairs = materialize(direct.row_block_closure(arcs, val="val", options=ClosureOptions(algebra=A.SHORTEST, witness="via")).pairs, "witnessed")
-    paths = expand_paths(pairs, pairs.where("src < 10"))
+    paths = expand_paths(pairs, pairs)
     step = paths.select("src", "dst", F.explode(F.arrays_zip(F.slice("path", 1, F.size("path") - 1).alias("a"), F.slice("path", 2, F.size("path") - 1).alias("b"))).alias("s")).select("src", "dst", "s.a", "s.b")
     total = step.join(arcs.select(F.col("src").alias("a"), F.col("dst").alias("b"), "val"), ["a", "b"], "left").groupBy("src", "dst").agg(F.sum("val").alias("total"), F.sum(F.col("val").isNull().cast("int")).alias("lost"))
-    return pairs.where("src < 10").join(total, ["src", "dst"], "left").where("total is null or lost > 0 or total <> val").agg(F.count(F.lit(1)).alias("violations"))
+    return pairs.join(total, ["src", "dst"], "left").where("total is null or lost > 0 or total <> val").agg(F.count(F.lit(1)).alias("violations"))
 
 
 _BUILDING = "SELECT c_custkey AS src FROM customer WHERE c_mktsegment = 'BUILDING'"
@@ -292,14 +311,14 @@ def _linear(spark, sf_dir):
     return reach.linear_recursion(base, fixture(spark, sf_dir, "geo"))
 
 
-for _g in GRAPHS:
+for _g in (*GRAPHS, *WHOLE_GRAPHS):
     _text = FIXTURES[_g]
 
     @query(f"degree_{_g}", f"WITH a AS ({_text}), o AS (SELECT src, count(*) AS n FROM a GROUP BY src), i AS (SELECT dst, count(*) AS n FROM a GROUP BY dst), v AS (SELECT count(*) AS nodes FROM (SELECT src FROM a UNION SELECT dst FROM a)) SELECT v.nodes, (SELECT count(*) FROM a) AS arcs, (SELECT count(*) FROM o) AS sources, (SELECT max(n) FROM o) AS max_out, (SELECT max(n) FROM i) AS max_in, round((SELECT count(*) FROM a) / v.nodes, 6) AS mean_degree FROM v")
     def _degree(spark, sf_dir, g=_g):
         return layout.degree_profile(fixture(spark, sf_dir, g))
 
-    @query(f"floor_{_g}", closed(_g) + "SELECT (SELECT count(*) FROM a) AS arcs, count(*) AS result_size, CAST(((SELECT count(*) FROM a) + count(*)) * 100 AS BIGINT) AS floor_bytes FROM t")
+    @query(f"floor_{_g}", None if _g in UNSTATED else closed(_g) + "SELECT (SELECT count(*) FROM a) AS arcs, count(*) AS result_size, CAST(((SELECT count(*) FROM a) + count(*)) * 100 AS BIGINT) AS floor_bytes FROM t")
     def _floor(spark, sf_dir, g=_g):
         arcs = materialize(fixture(spark, sf_dir, g), "arcs")
         n = arcs.count()
@@ -307,6 +326,7 @@ for _g in GRAPHS:
 
 
 _CIRCLE = {"h10": "390", "m10": "230", "u10": "230", "h1": "(SELECT count(*) FROM part)", "m1": "(SELECT count(*) FROM part)"}
+_CIRCLE |= {f"{g}_all": v for g, v in _CIRCLE.items()}
 for _g, _v in _CIRCLE.items():
     _len = f"least(abs(src - dst), {_v} - abs(src - dst))"
 

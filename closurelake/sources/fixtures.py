@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame, SparkSession
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
@@ -30,6 +32,10 @@ FIXTURES: dict[str, str] = {
     "t1w": f"SELECT {_T1} AS src, p_partkey AS dst, CAST(p_size AS BIGINT) AS val FROM part WHERE p_partkey > 0",
 }
 
+#: The graphs above that keep a range of order keys, over all rows of their tables.
+WHOLE = tuple(f"{g}_all" for g in ("u1", "u10", "h1", "h10", "m1", "m10", "w", "rel"))
+FIXTURES |= {g: re.sub(r" WHERE [lo]_orderkey (< \d+|% \d+ = 0)", "", FIXTURES[g.removesuffix("_all")]) for g in WHOLE}
+
 
 def views(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = TABLES) -> None:
     for n in names:

@@ -157,3 +157,23 @@ def test_absorb_needs_no_shuffle_of_rows_it_does_not_touch(spark):
     """Rows that point into no closed block are not read again: their block keeps its first version."""
     got = direct.column_block_closure(frame(spark, [(1, 2), (10, 11), (20, 21)]), options=O(bounds=[5, 15]))
     assert [t["event"] for t in got.trace] == ["load", "diagonal", "diagonal", "diagonal"]
+
+
+def test_whole_graphs_read_every_row(spark, sf):
+    from closurelake.queries import QUERIES
+    from closurelake.sources.fixtures import FIXTURES, WHOLE
+
+    assert not any("orderkey" in FIXTURES[g] for g in WHOLE)
+    orders = spark.read.parquet(f"{sf}/orders.parquet").select("o_custkey", "o_totalprice").collect()
+    arcs = {(r.o_custkey % 230, int(r.o_totalprice) % 230) for r in orders}
+    assert pairs(fixture(spark, sf, "u10_all")) == arcs
+    assert QUERIES["closure_u10_all_rowblock"](spark, sf).first().pairs == len(brute(arcs))
+
+
+def test_paths_of_every_source(spark, sf, monkeypatch):
+    from closurelake import queries
+
+    wanted = []
+    monkeypatch.setattr(queries, "expand_paths", lambda pairs, some: wanted.append((pairs.count(), some.count())) or pairs.selectExpr("src", "dst", "array(src, dst) AS path").limit(0))
+    queries.QUERIES["paths_w"](spark, sf).count()
+    assert wanted[0][0] == wanted[0][1] > 0
