@@ -4,11 +4,13 @@ Paragraphs (lines between blank lines, and each line on its own) are described b
 trigrams. A multinomial logistic regression tells licence families from one another and from ``unknown``. It is
 trained here on variants of the family templates below (words dropped, names and years filled in, text around them)
 against paragraphs that no template explains, and its confidence is calibrated by a temperature fitted on variants
-held out. A family is reported only if the comparison with its templates confirms it: the share of a template's word
-bigrams found in the paragraph, in order, is at least ``confirm``; anything else is ``unknown``.
+held out. All families are compared with every paragraph, and each one that is confirmed is reported: by an SPDX
+identifier or by its name and version in one of the usual wordings (share 1), or by the share of a template's word
+bigrams found in the paragraph, in order, of at least ``confirm``. The second way takes the best of families that differ
+in a few words only, and none whose distinguishing words differ. A paragraph without any of them is ``unknown``.
 
-Only paragraphs with a word of the trade (a word that starts like licen, copyright, permission ...) are classified:
-every template has one, so no confirmed match is lost.
+Only paragraphs with a word of the trade (a word that starts like licen, copyright, permission ..., or the short name of
+a licence) are compared: every template and every name has one, so no confirmed match is lost.
 
 Defined cases: null and empty text have no paragraph; a document may have several families, each reported once with
 its best paragraph; repeated rows are scanned alike; an empty table gives no rows; other columns are ignored.
@@ -53,7 +55,41 @@ OTHERS = (
     "copyright law differs between countries", "the software license market grew in version 2 of the report", "without warranty claims may be refused", "released under pressure from the public",
     "redistribution of income is debated", "license plates of the general public", "this work is published in version 3", "licensed teachers may apply", "the foundation gave its permission", "rights are reserved for members only",
 )
-_TRADE = re.compile(r"licen[cs]|copyright|permission|redistribut|public domain|spdx", re.IGNORECASE)
+_TRADE = re.compile(r"licen[cs]|copyright|permission|redistribut|public domain|spdx|creative commons|\bcc[ -]?(?:by|0|zero)\b|gpl|\bapache|\bmpl\b|\bbsd\b", re.IGNORECASE)
+
+
+def _gnu(name: str, short: str, version: str) -> str:
+    number = rf"{version}(?:\.0)?"
+    return rf"\bgnu {name} licen[cs]es?(?: gn?u?{short})?(?: as published by the free software foundation(?: inc)?)?(?: either)?(?: under)?(?: version| v| versions)? {number} |\bversion {number} of the gnu {name} licen[cs]e|(?<!\w){short} ?(?:version |v )?{number} |(?<!\w){short}v {number} "
+
+
+def _cc(long: str, short: str) -> str:
+    return rf"\bcreative commons attribution{long} (?:licen[cs]e )?(?:version |v )?4\.0 |\bcc by{short} (?:version |v )?4\.0 |creativecommons org licenses by{short} 4\.0 "
+
+
+#: The usual names with their versions, over words separated by single spaces.
+NAMES = {
+    "Apache-2.0": r"\bapache (?:software )?(?:licen[cs]e )?(?:version |v )?2(?:\.0)? |\bapache org licenses licen[cs]e 2\.0 ",
+    "MIT": r"\bmit licen[cs]ed? |\bmit x 11 licen[cs]e |\b(?:mit expat|expat) licen[cs]e |\bopensource org licenses mit ",
+    "GPL-2.0": _gnu("general public", "gpl", "2"),
+    "GPL-3.0": _gnu("general public", "gpl", "3"),
+    "LGPL-3.0": _gnu("lesser general public", "lgpl", "3"),
+    "AGPL-3.0": _gnu("affero general public", "agpl", "3"),
+    "BSD-3-Clause": r"\b(?:bsd 3 clause|3 clause bsd|three clause bsd|bsd three clause|new bsd licen[cs]e|modified bsd licen[cs]e|revised bsd licen[cs]e)\b",
+    "MPL-2.0": r"\bmozilla public licen[cs]e (?:mpl )?(?:version |v )?2(?:\.0)? |\bmpl (?:version |v )?2(?:\.0)? |\bmplv 2(?:\.0)? ",
+    "CC-BY-4.0": _cc("", ""),
+    "CC-BY-SA-4.0": _cc(" share ?alike", " sa"),
+    "CC-BY-NC-4.0": _cc(" non ?commercial", " nc"),
+    "CC0-1.0": r"\bcc 0 (?:1\.0|universal|licen[cs]e|public domain)|\bcc zero |\bcreative commons (?:zero|cc 0)|\bpublicdomain zero 1\.0 ",
+    "proprietary": r"\bproprietary and confidential |\bunauthorized (?:copying|use|reproduction|distribution)(?: \w+){0,12} (?:strictly )?prohibited |\bproprietary licen[cs]e ",
+}
+_NAMES = {f: re.compile(x) for f, x in NAMES.items()}
+_IDS = {f.lower(): f for f in NAMES if f != "proprietary"} | {f"{f.lower()}{x}": f for f in NAMES if "GPL" in f for x in ("+", "-only", "-or-later")}
+_EXPRESSION = re.compile(r"(?:spdx-license-identifier|\blicen[cs]es?)[\"']?\s*[:=]\s*[\"'(]*([\w.+-]+[)\"']*(?:\s+(?:or|and|with)\s+\(*[\w.+-]+[)\"']*)*)", re.IGNORECASE)
+_BARE_ID = re.compile(r"(?<![\w.-])(?:" + "|".join(sorted((re.escape(x) for x in _IDS if x != "mit"), key=len, reverse=True)) + r")(?![\w+-])", re.IGNORECASE)
+#: Families that differ from one another in a few words, and these words.
+_GROUPS = {f: "gnu" if "GPL" in f else "cc" if f.startswith("CC-") else f for f in NAMES}
+_TELLING = (("lesser", "lgpl", "library"), ("affero", "agpl"), ("sa", "sharealike", "alike"), ("nc", "noncommercial", "commercial"), ("nd", "noderivatives", "noderivs", "derivatives"))
 _WORD = re.compile(r"[a-z]+|\d+(?:\.\d+)*")
 
 
@@ -90,20 +126,43 @@ class Classifier:
         g = grams(words)
         return (self.weights[g].sum(0) / max(1.0, len(g) ** 0.5) if len(g) else 0) + self.bias
 
-    def predict(self, paragraph: str) -> tuple[str, float, float]:
-        """(family, calibrated confidence, share of its best template found)."""
-        words = words_of(paragraph)
+    def chances(self, words: list[str]) -> np.ndarray:
         z = self.logits(words) / self.temperature
         p = np.exp(z - z.max())
-        p /= p.sum()
-        for k in np.argsort(-p, kind="stable")[:3]:
-            family = self.families[k]
-            if family == UNKNOWN:
-                continue
-            share = template_share(family, words)
-            if share >= self.confirm:
-                return family, float(p[k]), share
-        return UNKNOWN, float(p[self.families.index(UNKNOWN)]), 0.0
+        return p / p.sum()
+
+    def families_of(self, paragraph: str) -> list[tuple[str, float, float]]:
+        """(family, calibrated confidence, share of its best template found) of every confirmed family, or of unknown."""
+        words = words_of(paragraph)
+        p = self.chances(words)
+        found: dict[str, tuple[float, float]] = {}
+        for family, span in named(paragraph, words).items():
+            k = self.families.index(family)
+            found[family] = max(float(p[k]), float(self.chances(span)[k])), 1.0
+        groups = {_GROUPS[f] for f in found}
+        best: dict[str, tuple[float, float, str]] = {}
+        for family, group in _GROUPS.items():
+            if group not in groups and (share := template_share(family, words)) >= self.confirm:
+                best[group] = max(best.get(group, (0.0, 0.0, "")), (share, float(p[self.families.index(family)]), family))
+        found |= {family: (chance, share) for share, chance, family in best.values()}
+        if not found:
+            return [(UNKNOWN, float(p[self.families.index(UNKNOWN)]), 0.0)]
+        return sorted(((f, c, s) for f, (c, s) in found.items()), key=lambda x: (-x[2], -x[1], x[0]))
+
+    def predict(self, paragraph: str) -> tuple[str, float, float]:
+        """The best confirmed family of a paragraph, as in ``families_of``."""
+        return self.families_of(paragraph)[0]
+
+
+def named(paragraph: str, words: list[str]) -> dict[str, list[str]]:
+    """The families that a paragraph names, by identifier or by name and version, and the words that do."""
+    ids = [x.strip("()\"'.,;") for m in _EXPRESSION.finditer(paragraph) for x in re.split(r"\s+(?:or|and|with)\s+", m[1], flags=re.IGNORECASE)]
+    found = {_IDS[x.lower()]: words_of(x) for x in [*ids, *_BARE_ID.findall(paragraph)] if x.lower() in _IDS}
+    joined = " ".join(words) + " "
+    for family, pattern in _NAMES.items():
+        if family not in found and (m := pattern.search(joined)):
+            found[family] = m[0].split()
+    return found
 
 
 _BIGRAMS = {f: [list(zip(w, w[1:], strict=False)) for w in map(words_of, ts)] for f, ts in TEMPLATES.items()}
@@ -113,10 +172,14 @@ _VERSIONS = re.compile(r"\d")
 
 def template_share(family: str, words: list[str]) -> float:
     """The largest share of a template's bigrams that the words hold in order; its numbers must all be there."""
-    own = list(zip(words, words[1:], strict=False))
+    own, there = list(zip(words, words[1:], strict=False)), set(words)
+    if not {x for ts in _BIGRAMS[family] for x in ts} & set(own):
+        return 0.0
     best = 0.0
     for text, want in zip(TEMPLATES[family], _BIGRAMS[family], strict=True):
-        if not {w for w in words_of(text) if _VERSIONS.search(w)} <= set(words):
+        if not {w for w in words_of(text) if _VERSIONS.search(w)} <= there:
+            continue
+        if _GROUPS[family] in ("gnu", "cc") and any(bool(there & set(x)) != bool(set(words_of(text)) & set(x)) for x in _TELLING):
             continue
         at = found = 0
         for b in want:
@@ -189,7 +252,7 @@ def scan(docs: DataFrame, classifier: Classifier | None = None) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(classifier or train())
 
     def run(batches):
-        memory: dict[str, tuple[str, float, float]] = {}
+        memory: dict[str, list[tuple[str, float, float]]] = {}
         for b in batches:
             rows = []
             for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
@@ -199,14 +262,13 @@ def scan(docs: DataFrame, classifier: Classifier | None = None) -> DataFrame:
                     if p not in memory:
                         if len(memory) > 50_000:
                             memory.clear()
-                        memory[p] = shared.value.predict(p)
-                    family, confidence, share = memory[p]
-                    if family != UNKNOWN or "license" in p.lower():
+                        memory[p] = shared.value.families_of(p)
+                    for family, confidence, share in memory[p]:
                         own = found.setdefault(family, [confidence, share, len(words_of(p)), 0])
                         if (share, confidence) > (own[1], own[0]):
                             own[:3] = confidence, share, len(words_of(p))
                         own[3] += not (whole and family in in_lines)  # a block counts for what its lines don't show
-                    in_lines = set() if whole else in_lines | {family}
+                    in_lines = set() if whole else in_lines | {f for f, _, _ in memory[p]}
                 rows += [(doc_id, f, *v) for f, v in sorted(found.items())]
             if rows:
                 d, f, c, s, n, k = zip(*rows, strict=True)

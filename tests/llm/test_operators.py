@@ -405,3 +405,24 @@ def test_licenses(spark):
     rows = [(1, "prose\n\nLicensed under CC BY-NC 4.0.\nmore", "a"), (1, None, "a"), (2, "the of and", "a"), (3, "Released under the MIT License.\n" * 3, "a")]
     assert sorted((r.doc_id, r.family, r.occurrences) for r in licenses.scan(docs(spark, rows), c).collect()) == [(1, "CC-BY-NC-4.0", 1), (3, "MIT", 3)]
     assert licenses.scan(docs(spark, []), c).count() == 0
+
+
+def test_licenses_in_usual_wording(spark):
+    c = licenses.train()
+    gnu = "This {what} is free software: you can redistribute it and/or modify it under the terms of the GNU {name} as published by\nthe Free Software Foundation, either version {v} of the License, or (at your option) any later version."
+    usual = [
+        (gnu.format(what="program", name="General Public License", v=3), {"GPL-3.0"}),
+        (gnu.format(what="program", name="General Public License", v=2), {"GPL-2.0"}),
+        (gnu.format(what="library", name="Lesser General Public License", v=3), {"LGPL-3.0"}),
+        (gnu.format(what="program", name="Affero General Public License", v=3), {"AGPL-3.0"}),
+        ("GNU GENERAL PUBLIC LICENSE\nVersion 3, 29 June 2007", {"GPL-3.0"}), ("under version 2 of the GNU General Public License", {"GPL-2.0"}), ("licensed under the GPLv3", {"GPL-3.0"}),
+        ("SPDX-License-Identifier: CC-BY-4.0", {"CC-BY-4.0"}), ("SPDX-License-Identifier: MIT OR Apache-2.0", {"MIT", "Apache-2.0"}), ("SPDX-License-Identifier: (LGPL-3.0-or-later AND BSD-3-Clause)", {"LGPL-3.0", "BSD-3-Clause"}),
+        ("MIT License", {"MIT"}), ("license = \"MIT\"", {"MIT"}), ("Apache License\nVersion 2.0, January 2004", {"Apache-2.0"}), ("Mozilla Public License Version 2.0", {"MPL-2.0"}), ("New BSD License", {"BSD-3-Clause"}),
+        ("Creative Commons Attribution-ShareAlike 4.0 International", {"CC-BY-SA-4.0"}), ("CC0 1.0 Universal", {"CC0-1.0"}), ("Code: MIT License;\ntexts: CC BY-SA 4.0", {"MIT", "CC-BY-SA-4.0"}),
+        ("Licensed under CC BY-ND 4.0", {"unknown"}), ("Licensed under CC BY-NC-SA 4.0", {"unknown"}), ("GNU General Public License, version 1", {"unknown"}),
+        ("Copyright law differs between countries", {"unknown"}), ("Licence fees were raised", {"unknown"}),
+    ]
+    for text, want in usual:
+        assert {f for f, _, _ in c.families_of(text.replace("\n", " "))} == want, text
+    got = {(r.doc_id, r.family) for r in licenses.scan(docs(spark, [(i, t, "a") for i, (t, _) in enumerate(usual)]), c).collect()}
+    assert {(i, f) for i, (_, want) in enumerate(usual) for f in want} <= got
