@@ -308,3 +308,145 @@ def drop_near_copies(docs: DataFrame, radius: int = RADIUS) -> DataFrame:
     if narrow.where("doc_id is not null").groupBy("doc_id", "text_hash").count().where("count > 1").limit(1).count():
         rows = rows.where(F.col(name).isNull()).unionByName(rows.where(F.col(name).isNotNull()).dropDuplicates([name, "__text_hash"]))
     return rows.join(lost, ["doc_id", "__text_hash"], "left_anti").drop("__text_hash").select(*docs.columns)
+
+
+def shingle_set(text: bytes, width: int) -> np.ndarray:
+    """The hashes of a text's word shingles, each once, ascending; a text without words has one of its own."""
+    words = text.translate(LOWER).split()
+    if not words:
+        return np.zeros(1, np.uint64)
+    w = min(width, len(words))
+    hashed = xxhash.xxh64_intdigest
+    return np.unique(np.array([hashed(b" ".join(words[i : i + w]), SEED) for i in range(len(words) - w + 1)], np.uint64))
+
+
+def _least_overlap(n, similarity: float):
+    return np.ceil(similarity * n - 1e-9)
+
+
+def _common_shingles(docs: DataFrame, width: int, sample: int = 4096, most: int = 1 << 16) -> np.ndarray:
+    """Shingles that a sample of texts repeats, the most frequent last. They only order the prefixes; any order is right."""
+
+    def run(batches):
+        for b in batches:
+            for x in as_bytes(b.column(0)):
+                yield batch_of({"s": ("long", shingle_set(x[:4096], width).view("<i8"))})
+
+    some = docs.select(F.col("text").cast("string").alias("text")).limit(sample).mapInArrow(run, "s long")
+    rows = some.groupBy("s").count().where("count > 2").orderBy(F.desc("count"), "s").limit(most).select("s").toArrow()
+    return rows.column(0).to_numpy()[::-1].view(np.uint64)
+
+
+def _prefixes(docs: DataFrame, similarity: float, width: int) -> DataFrame:
+    """doc_id, text_hash, sid (the set of shingles), n (its size), prefix of every document.
+
+    Two sets with this similarity share a shingle among the first n - ceil(similarity * n) + 1 of each, in one order of all
+    shingles; rare ones come first.
+    """
+    common = _common_shingles(docs, width)
+    order = np.argsort(common)
+    shared = docs.sparkSession.sparkContext.broadcast((common[order], order + 1))
+
+    def run(batches):
+        free_words()
+        known, rank = shared.value
+        for b in batches:
+            sids, sizes, prefixes = [], [], []
+            for x in as_bytes(b.column(1)):
+                own = shingle_set(x, width)
+                keep = len(own) - int(_least_overlap(len(own), similarity)) + 1
+                at = np.minimum(np.searchsorted(known, own), max(0, len(known) - 1))
+                place = np.where(known[at] == own, rank[at], 0) if len(known) else np.zeros(len(own), np.int64)
+                sids.append(_signed(xxhash.xxh64_intdigest(own.tobytes(), SEED)))
+                sizes.append(len(own))
+                prefixes.append(own[np.argsort(place, kind="stable")[:keep]].view("<i8"))
+            ends = np.cumsum([0, *map(len, prefixes)])
+            lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(prefixes) if prefixes else np.zeros(0, np.int64), pa.int64()))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(sids, pa.int64()), pa.array(sizes, pa.int64()), lists], names=["doc_id", "text_hash", "sid", "n", "prefix"])
+
+    text = F.col("text").cast("string")
+    return docs.select(F.col("doc_id").cast("long"), text, F.xxhash64(text).alias("h")).mapInArrow(run, "doc_id long, text_hash long, sid long, n long, prefix array<long>")
+
+
+def _meetings(keyed: DataFrame, similarity: float, neighbours: bool) -> DataFrame:
+    """(u, v): sets that meet under a key, may be similar by their sizes and have different labels.
+
+    ``neighbours``: of each group only those next to one another by size.
+    """
+
+    def pairs_of(n, sid, label):
+        for j in range(1, len(n)):
+            low = j - 1 if neighbours else int(np.searchsorted(n, _least_overlap(n[j], similarity)))
+            at = np.arange(low, j)
+            at = at[(n[at] >= _least_overlap(n[j], similarity)) & (label[at] != label[j])]
+            if len(at):
+                yield batch_of({"u": ("long", np.minimum(sid[at], sid[j])), "v": ("long", np.maximum(sid[at], sid[j]))})
+
+    def run(batches):
+        left = None
+        for b in batches:
+            now = [b.column(i).to_numpy(zero_copy_only=False) for i in range(4)]
+            if left is not None:
+                now = [np.concatenate(x) for x in zip(left, now, strict=True)]
+            cuts = np.flatnonzero(np.diff(now[0])) + 1
+            firsts = np.concatenate([[0], cuts])
+            for a, z in zip(firsts[:-1].tolist(), firsts[1:].tolist(), strict=True):
+                if z - a > 1:
+                    yield from pairs_of(*(x[a:z] for x in now[1:]))
+            left = [x[firsts[-1] :] for x in now]
+        if left is not None:
+            yield from pairs_of(*left[1:])
+
+    width = shuffle_width(keyed.sparkSession)
+    return keyed.repartition(width, "key").sortWithinPartitions("key", "n", "sid").mapInArrow(run, "u long, v long").distinct()
+
+
+def _confirmed(candidates: DataFrame, texts: DataFrame, similarity: float, width: int) -> DataFrame:
+    """The candidate pairs (u, v) whose sets of shingles are similar."""
+
+    def run(batches):
+        for b in batches:
+            keep = []
+            for x, y in zip(as_bytes(b.column(2)), as_bytes(b.column(3)), strict=True):
+                x, y = shingle_set(x, width), shingle_set(y, width)
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                keep.append(both >= similarity * (len(x) + len(y) - both) - 1e-9)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], names=["u", "v"]).filter(pa.array(keep, pa.bool_()))
+
+    a, b = (texts.select(F.col("sid").alias(k), F.col("text").alias(t)) for k, t in (("u", "first"), ("v", "second")))
+    return materialize(candidates.join(a, "u").join(b, "v").select("u", "v", "first", "second").mapInArrow(run, "u long, v long"), "similar-sets")
+
+
+def drop_similar(docs: DataFrame, similarity: float = 0.8, width: int = 5) -> DataFrame:
+    """The documents without copies of at least this Jaccard similarity of word shingles: none of these pairs is missed.
+
+    Of each component of similar documents the smallest doc_id stays. All columns kept.
+    """
+    spark = docs.sparkSession
+    ship_package(spark)
+    narrow = materialize(_prefixes(docs, similarity, width), "shingle-prefixes")
+    sets = narrow.groupBy("sid").agg(F.min("doc_id").alias("least"), F.min("text_hash").alias("text_hash"))
+    keys = narrow.select("sid", "n", F.explode("prefix").alias("key")).distinct()
+    met = materialize(_meetings(keys.select("key", "n", "sid", F.col("sid").alias("label")), similarity, True), "met-sets")
+    hashed = docs.select(F.col("text").cast("string").alias("text")).withColumn("text_hash", F.xxhash64("text"))
+
+    def texts(pairs: DataFrame) -> DataFrame:
+        wanted = pairs.select(F.col("u").alias("sid")).union(pairs.select("v")).distinct().join(sets, "sid").select("sid", "text_hash")
+        return hashed.join(wanted, "text_hash").dropDuplicates(["sid"]).select("sid", "text")
+
+    links_ = _confirmed(met, texts(met), similarity, width)
+    labels = materialize(component_labels(links_), "set-labels")
+    # what neighbours by size have joined needs no comparison; all others that meet are compared
+    labelled = keys.join(labels.withColumnRenamed("node", "sid"), "sid", "left").select("key", "n", "sid", F.coalesce("label", "sid").alias("label"))
+    rest = materialize(_meetings(labelled, similarity, False), "met-sets")
+    rest = rest.join(met, ["u", "v"], "left_anti")
+    labels = component_labels(links_.unionByName(_confirmed(rest, texts(rest), similarity, width)))
+    labelled = sets.join(labels.withColumnRenamed("node", "sid"), "sid", "left").select("sid", "least", F.coalesce("label", "sid").alias("label"))
+    groups = labelled.groupBy("label").agg(F.min("least").alias("component_id"))
+    own = materialize(labelled.join(groups, "label").select("sid", "component_id"), "similar-groups")
+    lost = narrow.select("doc_id", "text_hash", "sid").join(own, "sid").where("doc_id <> component_id").select("doc_id", F.col("text_hash").alias("__text_hash")).distinct()
+    name = docs.columns[[c.lower() for c in docs.columns].index("doc_id")]
+    rows = docs.withColumn("__text_hash", F.xxhash64(F.col("text").cast("string")))
+    if narrow.where("doc_id is not null").groupBy("doc_id", "text_hash").count().where("count > 1").limit(1).count():
+        rows = rows.where(F.col(name).isNull()).unionByName(rows.where(F.col(name).isNotNull()).dropDuplicates([name, "__text_hash"]))
+    return rows.join(lost, ["doc_id", "__text_hash"], "left_anti").drop("__text_hash").select(*docs.columns)

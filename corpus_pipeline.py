@@ -19,8 +19,8 @@ def exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies the smallest doc_id stays."""
-    return simhash.drop_near_copies(docs)
+    """Of each group of near copies (0.8 of their 5-word shingles in common) the smallest doc_id stays."""
+    return simhash.drop_similar(docs)
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

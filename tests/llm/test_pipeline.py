@@ -1,6 +1,7 @@
 """The pipeline stage by stage against what each stage must keep."""
 
 import collections
+import random
 
 from pyspark.sql import functions as F
 
@@ -35,3 +36,29 @@ def test_stages(spark, sf, tmp_path):
 def test_registered():
     names = __spark_entry__.queries()
     assert "pipeline" in names and sorted(int(n[2:].split("_")[0]) for n in names if n.startswith("op")) == list(range(1, 11))
+
+
+def test_near_stage_reaches_similarity_of_four_fifths(spark, sf):
+    rng = random.Random(5)
+    words = [f"w{i}" for i in range(3000)]
+    rows = []
+    for i in range(60):
+        text = [rng.choice(words) for _ in range(rng.randint(60, 200))]
+        rows.append(text)
+        for k in range(rng.randint(0, 3)):
+            copy = list(text)
+            for _ in range(k + 1):
+                copy[rng.randrange(len(copy))] = rng.choice(words)
+            rows.append(copy)
+    rows += [["a"], ["a", "b"], ["A", "b"], []]
+    sets = [{tuple(w.lower() for w in t[j : j + 5]) for j in range(max(1, len(t) - 4))} for t in rows]
+    label = list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if both >= 0.8 * (len(sets[i]) + len(sets[j]) - both):
+                a, b = label[i], label[j]
+                label = [min(a, b) if x in (a, b) else x for x in label]
+    table = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(rows)] + [(None, "a")], "doc_id long, text string")
+    got = corpus_pipeline.near(spark, table, sf).collect()
+    assert sorted(r.doc_id for r in got if r.doc_id is not None) == sorted(set(label)) and len(got) == len(set(label)) + 1
