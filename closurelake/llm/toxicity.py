@@ -7,7 +7,8 @@ divided by the length of the text, is turned into a score by a logistic regressi
 
 The lexicon starts from ``SEEDS`` and learns entries and weights from labelled documents: of word beginnings and words
 that are frequent in toxic documents and rare in clean ones, the shortest that are specific, lengthened while nothing
-is lost. At most ``max_labelled`` labelled rows (the first by a hash of their id) are used for fitting.
+is lost. All forms are counted in all of these documents, and the same small number of them supports a form however
+many there are. At most ``max_labelled`` labelled rows (the first by a hash of their id) are used for fitting.
 
 Defined cases: null and empty text have the score of a text without hits; without labels the seeds have equal weights
 and a fixed regression; of several labels for a doc_id the largest counts; a null doc_id is never held out nor
@@ -29,11 +30,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from closurelake.llm.common import batch_of, free_words
-from closurelake.runtime import ship_package
+from closurelake.runtime import materialize, ship_package
 
 THRESHOLD = 0.7
 MAX_LABELLED = 200_000
-MAX_CANDIDATES = 50_000
+SUPPORT = 5  # toxic documents that a form must stand in, and documents that an entry must explain, whatever their number
+NEW_DOCUMENTS = 3
+HELD_FORMS = 200_000
 SHORTEST, LONGEST = 3, 10
 SEEDS = ("idiot", "moron", "stupid", "loser", "pathetic", "worthless", "scum", "trash", "disgusting", "clown", "imbecile", "dumbass")
 EXCEPTIONS = ("trash can", "trash bin", "trash bag", "clown fish", "idiot proof", "sore loser rule", "pond scum")
@@ -145,8 +148,7 @@ def choose(counts: dict[str, tuple[int, int]], toxic: int, clean: int) -> dict[s
         p, n = counts[f]
         return float(np.log((p + 0.5) / (toxic + 1)) - np.log((n + 0.5) / (clean + 1)))
 
-    least = max(5, 0.002 * toxic)
-    good = {f for f, (p, n) in counts.items() if p >= least and n <= 0.02 * p and weight(f) >= 3}
+    good = {f for f, (p, n) in counts.items() if p >= SUPPORT and n <= 0.02 * p and weight(f) >= 3}
     longer: dict[str, list[str]] = {}
     for f in good:
         stem = f[:-1] if f.endswith("*") else f
@@ -210,46 +212,35 @@ def learn(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
     known = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_labelled)
     train = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).join(F.broadcast(known), "doc_id").select("text", "toxic")
 
-    def common(batches):
-        free_words()
-        seen: Counter = Counter()
-        for b in batches:
-            for t in b.column(0).to_pylist():
-                seen.update(set(fold(t or "")))
-        if seen:
-            yield batch_of({"word": ("string", list(seen)), "n": ("long", list(seen.values()))})
-
-    def forms(batches):
-        for b in batches:
-            out: Counter = Counter()
-            for w, n in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                for f in _forms({w}):
-                    out[f] += n
-            yield batch_of({"form": ("string", list(out)), "n": ("long", list(out.values()))})
-
-    words = train.where("toxic = 1").mapInArrow(common, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    candidates = words.mapInArrow(forms, "form string, n long").groupBy("form").agg(F.sum("n").alias("n")).where("n >= 5").orderBy(F.desc("n"), "form").limit(MAX_CANDIDATES)
-    shared = docs.sparkSession.sparkContext.broadcast({r.form for r in candidates.collect()})
-
     def count(batches):
         free_words()
         seen: dict[int, Counter] = {0: Counter(), 1: Counter()}
+
+        def flush():
+            for y, c in seen.items():
+                if c:
+                    yield batch_of({"form": ("string", list(c)), "y": ("int", [y] * len(c)), "n": ("long", list(c.values()))})
+                    c.clear()
+
         for b in batches:
             for t, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 c = seen[int(y > 0)]
-                c.update(_forms(set(fold(t or ""))) & shared.value)
+                c.update(_forms(set(fold(t or ""))))
                 c[""] += 1
-        for y, c in seen.items():
-            if c:
-                yield batch_of({"form": ("string", list(c)), "y": ("int", [y] * len(c)), "n": ("long", list(c.values()))})
-
-    table: dict[str, list[int]] = {"": [0, 0]}
-    for r in train.mapInArrow(count, "form string, y int, n long").groupBy("form", "y").agg(F.sum("n").alias("n")).collect():  # two rows a candidate
-        table.setdefault(r.form, [0, 0])[1 - r.y] = r.n
-    toxic, clean = table.pop("")
+                if len(c) > HELD_FORMS:
+                    yield from flush()
+        yield from flush()
+
+    p, n = (F.sum(F.when(F.col("y") == y, F.col("n")).otherwise(0)) for y in (1, 0))
+    counted = materialize(train.mapInArrow(count, "form string, y int, n long").groupBy("form").agg(p.alias("p"), n.alias("n")).where(f"p >= {SUPPORT} or form = ''"), "toxic-forms")
+    whole = counted.where("form = ''").first()
+    toxic, clean = (whole.p, whole.n) if whole else (0, 0)
     if not toxic or not clean:
         return Lexicon()
-    chosen = choose({k: (p, n) for k, (p, n) in table.items()}, toxic, clean)
+    weight = F.log((F.col("p") + 0.5) / (toxic + 1)) - F.log((F.col("n") + 0.5) / (clean + 1))
+    passing = (F.col("n") <= 0.02 * F.col("p")) & (weight >= 2.999)  # choose() has the last word
+    table = {r.form: (r.p, r.n) for r in counted.where("form <> ''").where(passing | F.col("form").isin(*SEEDS)).collect()}
+    chosen = choose(table, toxic, clean)
     wide = docs.sparkSession.sparkContext.broadcast(Lexicon(chosen))
 
     def occurrences(batches):
@@ -258,7 +249,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.string()))], names=["entries"])
 
     explained = [r.entries for r in train.where("toxic = 1").mapInArrow(occurrences, "entries array<string>").collect()]  # at most max_labelled rows
-    lexicon = Lexicon({s: 4.0 for s in SEEDS} | cover(chosen, explained, max(3, toxic // 1000)))
+    lexicon = Lexicon({s: 4.0 for s in SEEDS} | cover(chosen, explained, NEW_DOCUMENTS))
     own = {s: table[s] for s in SEEDS if s in table}
     lexicon.weights |= {s: float(max(0.5, np.log((p + 0.5) / (toxic + 1)) - np.log((n + 0.5) / (clean + 1)))) for s, (p, n) in own.items()}
     heavy = docs.sparkSession.sparkContext.broadcast(lexicon)

@@ -426,3 +426,23 @@ def test_licenses_in_usual_wording(spark):
         assert {f for f, _, _ in c.families_of(text.replace("\n", " "))} == want, text
     got = {(r.doc_id, r.family) for r in licenses.scan(docs(spark, [(i, t, "a") for i, (t, _) in enumerate(usual)]), c).collect()}
     assert {(i, f) for i, (_, want) in enumerate(usual) for f in want} <= got
+
+
+def test_rare_toxic_words_are_learnt_whatever_the_number_of_labels(spark):
+    rng = random.Random(4)
+    counts = {"zorgle": (19_000, 0), "blivet": (39, 0), "common": (4000, 30_000)}
+    chosen = toxicity.choose(counts, 20_000, 60_000)
+    assert set(chosen) == {"zorgle", "blivet"}
+    assert set(toxicity.cover(chosen, [["zorgle"]] * 19_000 + [["blivet"]] * 4, toxicity.NEW_DOCUMENTS)) == {"zorgle", "blivet"}
+    # a large vocabulary that toxic and clean documents share, with more than 50 000 forms that are more frequent
+    words = ["".join(rng.choice("acdefghijk") for _ in range(9)) for _ in range(12_000)]
+    texts = [[] for _ in range(600)]
+    for w in words:
+        for i in rng.sample(range(150), 15) + rng.sample(range(150, 600), 15):
+            texts[i].append(w)
+    learnt = [i for i in range(150) if zlib.crc32(str(i).encode()) % 3 != 1]
+    for k, i in enumerate(learnt):
+        texts[i].append("blivet" if k < 6 else "zorgle")
+    table = docs(spark, [(i, " ".join(t), "a") for i, t in enumerate(texts)])
+    weights = toxicity.learn(table, spark.createDataFrame([(i, 1, int(i < 150)) for i in range(600)], "doc_id long, quality int, toxic int")).weights
+    assert any(e.startswith("zor") for e in weights) and any(e.startswith("bli") for e in weights)
