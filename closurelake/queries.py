@@ -370,7 +370,7 @@ NINE = tuple(d for d in generators.DATABASES if d != "t.10")
 @query("exp1_ledger")
 def _exp1(spark, sf_dir):
     """Experiment 1: the three direct methods on nine databases; total, read and written kilobytes."""
-    return _simulate(spark, [(d, m, 1, 500_000, 20) for d in NINE if d != "it.10" for m in DIRECT])
+    return _simulate(spark, [(d, m, 1, 500_000, 20) for d in NINE for m in DIRECT])
 
 
 @query("exp1_memory")
