@@ -196,6 +196,8 @@ def column_block_closure_pruned(arcs: DataFrame, src: str = "src", dst: str = "d
     options = options or ClosureOptions()
     if options.on_discard == "save":
         raise ValueError("partial updates of a shed block must be forgotten when predecessor lists are kept")
+    if options.partitioning == "dynamic":
+        raise ValueError("the pruned method has static blocks only: it does not shed lists at run time")
     rel = _prepared(arcs, src, dst, val, options)
     full = options.reverse == "full"
     pred = {c: f for c, f in _pred_parts(rel, rel.rows(rel.blocks).select("dst", "src")).items()}
@@ -241,6 +243,8 @@ def row_block_closure(arcs: DataFrame, src: str = "src", dst: str = "dst", val:
     row blocks are independent and run at the same time.
     """
     options = options or ClosureOptions()
+    if options.schedule == "right" and options.partitioning == "dynamic":
+        raise ValueError("the right schedule has static blocks only: it does not shed lists at run time")
     rel = _prepared(arcs, src, dst, val, options)
     if options.schedule == "right":
         return _row_block_right(rel)

@@ -177,3 +177,11 @@ def test_paths_of_every_source(spark, sf, monkeypatch):
     monkeypatch.setattr(queries, "expand_paths", lambda pairs, some: wanted.append((pairs.count(), some.count())) or pairs.selectExpr("src", "dst", "array(src, dst) AS path").limit(0))
     queries.QUERIES["paths_w"](spark, sf).count()
     assert wanted[0][0] == wanted[0][1] > 0
+
+
+def test_dynamic_blocks_are_refused_where_nothing_is_shed(spark):
+    dynamic = dict(partitioning="dynamic", memory_pairs=10, blocks=2)
+    with pytest.raises(ValueError):
+        direct.column_block_closure_pruned(frame(spark, SEVEN), options=O(**dynamic))
+    with pytest.raises(ValueError):
+        direct.row_block_closure(frame(spark, SEVEN), options=O(schedule="right", **dynamic))
