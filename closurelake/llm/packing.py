@@ -21,8 +21,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import as_bytes, batch_of
-from closurelake.llm.tokens import default_path, encoder
+from closurelake.llm.common import batch_of
+from closurelake.llm.tokens import default_path, encoded, encoder
 from closurelake.runtime import materialize, ship_package
 
 CAPACITY = 4096
@@ -100,26 +100,33 @@ def best_fit_rules(counts: dict[int, int], capacity: int = CAPACITY) -> tuple[np
     return np.array(sorted(rules), np.int64).reshape(-1, 4), bins
 
 
+def cut_pieces(sizes: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Row, number, start and length of the pieces of rows of these sizes (1 or more); only longer rows are cut."""
+    count = -(-sizes // capacity)
+    row = np.repeat(np.arange(len(sizes)), count)
+    number = np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count)
+    return row, number, number * capacity, np.minimum(capacity, sizes[row] - number * capacity)
+
+
 def pieces(docs: DataFrame, tokenizer: str | None = None, end_id: int = 1, capacity: int = CAPACITY) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 of every piece, with its rank among its task's pieces of that length."""
     path = tokenizer or default_path()
     ship_package(docs.sparkSession)
 
     def run(batches):
-        enc = encoder(path)
-        end, seen = np.array([end_id], enc.dtype), np.zeros(capacity + 1, np.int64)
-        part = TaskContext.get().partitionId()
-        for b in batches:
-            rows = []
-            for doc_id, ids in zip(b.column(0).to_pylist(), enc.encode(as_bytes(b.column(1))), strict=True):
-                ids = np.concatenate([ids, end]).astype("<u4")
-                for k, at in enumerate(range(0, len(ids), capacity)):
-                    piece = ids[at : at + capacity]
-                    rows.append((doc_id, k, at, len(piece), zlib.crc32(piece), seen[len(piece)]))
-                    seen[len(piece)] += 1
-            if rows:
-                d, k, at, n, crc, rank = zip(*rows, strict=True)
-                yield batch_of({"doc_id": ("long", d), "piece": ("int", k), "start": ("long", at), "length": ("long", n), "ids_crc32": ("long", crc), "part": ("int", [part] * len(d)), "rank": ("long", rank)})
+        enc, seen, part = encoder(path), np.zeros(capacity + 1, np.int64), TaskContext.get().partitionId()
+        for whole in batches:
+            for b, ids, cut in encoded(enc, whole, 1, end_id):
+                doc, piece, at, n = cut_pieces(np.diff(cut), capacity)
+                first = cut[doc] + at
+                wide = memoryview(ids.astype("<u4")).cast("B")
+                crc = [zlib.crc32(wide[4 * x : 4 * (x + k)]) for x, k in zip(first.tolist(), n.tolist(), strict=True)]
+                order = np.argsort(n, kind="stable")
+                firsts = np.searchsorted(n[order], n[order])
+                rank = np.empty(len(n), np.int64)
+                rank[order] = np.arange(len(n)) - firsts
+                yield batch_of({"doc_id": ("long", b.column(0).take(pa.array(doc))), "piece": ("int", piece.astype(np.int32)), "start": ("long", at), "length": ("long", n), "ids_crc32": ("long", crc), "part": ("int", np.full(len(n), part, np.int32)), "rank": ("long", rank + seen[n])})
+                seen += np.bincount(n, minlength=capacity + 1)
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long, part int, rank long")
 
@@ -142,7 +149,8 @@ def place(cut: DataFrame, capacity: int = CAPACITY) -> DataFrame:
             k = np.searchsorted(keys, length << 48 | rank, "right") - 1
             yield pa.RecordBatch.from_arrays([*b.columns[:5], pa.array(rule[k, 2] + rank - rule[k, 1]), pa.array(rule[k, 3])], names=["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"])
 
-    ranked = cut.join(offsets, ["part", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("rank") + F.col("before")).alias("rank"))
+    # a row for each task and length: as many as grow with the input, so they are never broadcast
+    ranked = cut.join(offsets.hint("merge"), ["part", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("rank") + F.col("before")).alias("rank"))
     return ranked.mapInArrow(find, "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
 
 
@@ -157,11 +165,11 @@ def sequences(docs: DataFrame, placed: DataFrame, tokenizer: str | None = None,
 
     def run(batches):
         enc = encoder(path)
-        for b in batches:
-            for doc_id, ids in zip(b.column(0).to_pylist(), enc.encode(as_bytes(b.column(1))), strict=True):
-                ids = np.concatenate([ids, np.array([end_id], enc.dtype)]).astype(np.int32)
-                cut = [ids[at : at + capacity] for at in range(0, len(ids), capacity)]
-                yield pa.RecordBatch.from_arrays([pa.array([doc_id] * len(cut), pa.int64()), pa.array(range(len(cut)), pa.int32()), pa.array([c.tolist() for c in cut], pa.list_(pa.int32()))], names=["doc_id", "piece", "ids"])
+        for whole in batches:
+            for b, ids, cut in encoded(enc, whole, 1, end_id):
+                doc, piece, at, n = cut_pieces(np.diff(cut), capacity)
+                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]), pa.int32()), pa.array(ids.astype(np.int32)))
+                yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(doc)), pa.array(piece.astype(np.int32)), lists], names=["doc_id", "piece", "ids"])
 
     cut = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, piece int, ids array<int>")
     joined = cut.join(placed.select("doc_id", "piece", "sequence_id", "offset"), ["doc_id", "piece"])

@@ -22,8 +22,8 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import as_bytes, batch_of
-from closurelake.llm.tokens import default_path, encoder
+from closurelake.llm.common import batch_of
+from closurelake.llm.tokens import default_path, encoded, encoder
 from closurelake.runtime import materialize, scratch, ship_package, shuffle_width
 
 BLOCK = 1 << 16
@@ -134,10 +134,6 @@ class TokenFile:
         return got[start - first * self.block :][:n]
 
 
-def _crc(ids: np.ndarray, before: int = 0) -> int:
-    return zlib.crc32(ids.astype("<u4"), before)
-
-
 def write_token_files(docs: DataFrame, base: str, tokenizer: str | None = None, end_id: int = 1, planes: str = "bit", block: int = BLOCK) -> DataFrame:
     """Encode all documents into token files under the URI ``base``; the manifest: part, file, documents, ids.
 
@@ -153,21 +149,15 @@ def write_token_files(docs: DataFrame, base: str, tokenizer: str | None = None,
 
     def encode(batches):
         enc = encoder(path)
-        end = np.array([end_id], enc.dtype)
-        for b in batches:
-            names = b.column(0)
-            part = np.searchsorted(borders, names.fill_null(np.iinfo(np.int64).min).to_numpy(zero_copy_only=False), "left").astype(np.int32)
-            texts = as_bytes(b.column(1))
-            out, crc, size, at = [], [], 0, 0
-            for ids in enc.encode(texts):
-                ids = np.concatenate([ids, end])
-                out.append(ids.tobytes())
-                crc.append(_crc(ids))
-                size += len(out[-1])
-                if size > 8 << 20 or at + len(out) == len(texts):
-                    n = len(out)
-                    yield batch_of({"part": ("int", part[at : at + n]), "doc_id": ("long", names[at : at + n]), "crc": ("long", crc), "ids": ("binary", out)})
-                    out, crc, size, at = [], [], 0, at + n
+        width = enc.dtype.itemsize
+        for whole in batches:
+            for b, ids, cut in encoded(enc, whole, 1, end_id):
+                names = b.column(0)
+                part = np.searchsorted(borders, names.fill_null(np.iinfo(np.int64).min).to_numpy(zero_copy_only=False), "left").astype(np.int32)
+                wide = memoryview(ids.astype("<u4")).cast("B")
+                crc = [zlib.crc32(wide[4 * a : 4 * z]) for a, z in zip(cut.tolist(), cut.tolist()[1:], strict=False)]
+                data = pa.Array.from_buffers(pa.large_binary(), b.num_rows, [None, pa.py_buffer(cut * width), pa.py_buffer(ids)]).cast(pa.binary())
+                yield batch_of({"part": ("int", part), "doc_id": ("long", names), "crc": ("long", crc), "ids": ("binary", data)})
 
     def write(batches):
         enc = encoder(path)
@@ -185,8 +175,8 @@ def write_token_files(docs: DataFrame, base: str, tokenizer: str | None = None,
             sink.close()
             yield batch_of({"part": ("int", [part]), "file": ("string", [name]), "documents": ("long", [len(writer.docs)]), "ids": ("long", [writer.ids])})
 
-    encoded = keyed.mapInArrow(encode, "part int, doc_id long, crc long, ids binary")
-    dealt = encoded.repartitionById(parts, F.col("part")).sortWithinPartitions("part", "doc_id", "crc")
+    made = keyed.mapInArrow(encode, "part int, doc_id long, crc long, ids binary")
+    dealt = made.repartitionById(parts, F.col("part")).sortWithinPartitions("part", "doc_id", "crc")
     return materialize(dealt.mapInArrow(write, "part int, file string, documents long, ids long"), "token-manifest")
 
 

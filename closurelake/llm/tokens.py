@@ -1,27 +1,31 @@
 """Token ids of whole texts by the tokenizers library, with each distinct word encoded once a worker.
 
 A tokenizer that drops white space and never joins characters across it encodes a text to the concatenation of its
-words' ids. For such a tokenizer the words are looked up in a bounded cache; words not in it are encoded many at a
-time, joined by a digit that stands between them as a pre-token of its own. Other tokenizers encode whole texts.
+words' ids. For such a tokenizer Arrow splits a batch into words and numbers the distinct ones; only these are looked up
+in a bounded table, words not in it are encoded many at a time, joined by a digit that stands between them as a
+pre-token of its own, and the ids of all words are gathered at once. Other tokenizers encode whole texts.
 """
 
 from __future__ import annotations
 
 import json
 import os
-import re
 import unicodedata
+from itertools import repeat
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
-from closurelake.llm.common import LOWER
+from closurelake.llm.common import LOWER, SPACES, buffers, slices
 
-CACHE_WORDS = 500_000
-CHUNK_BYTES = 1 << 20
+TABLE_WORDS = 1_000_000
+TABLE_IDS = 16_000_000
+SLICE_BYTES = 8 << 20
 _JOINED = 256
 _MARK = "0"
-#: A stop or comma between a letter or digit and white space is a pre-token of its own.
-_STOPS = re.compile(rb"[.,](?<=[a-z0-9].)(?=[ \t-\r]|$)").sub
+_LOWER = np.frombuffer(LOWER, np.uint8)
+_STOP, _WORD, _SPACE = (np.isin(np.arange(256), list(x)) for x in (b".,", b"abcdefghijklmnopqrstuvwxyz0123456789", SPACES))
 _ENCODERS: dict[str, WordEncoder] = {}
 
 
@@ -44,71 +48,138 @@ class WordEncoder:
         self.ascii, self.letters = Tokenizer(self.full.model), Tokenizer(self.full.model)
         self.ascii.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
         self.letters.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
-        self.words: dict[bytes, bytes] = {}
         (self.mark,) = self.full.encode(_MARK, add_special_tokens=False).ids
-
-    def _joined(self, tokenizer, texts: list[str]) -> list[bytes]:
-        out: list[bytes] = []
-        groups = [texts[i : i + _JOINED] for i in range(0, len(texts), _JOINED)]
-        width = self.dtype.itemsize
-        for group, e in zip(groups, tokenizer.encode_batch_fast([f" {_MARK} ".join(g) for g in groups], add_special_tokens=False), strict=True):
-            ids = np.array(e.ids, self.dtype)
-            cut = np.flatnonzero(ids == self.mark)
+        self._clear()
+
+    def _clear(self) -> None:
+        """Word to row; a row has its ids at flat[start : start + length]. Row 0 is the empty word."""
+        self.rows: dict[str, int] = {"": 0}
+        self.start, self.length = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64)
+        self.flat, self.used = np.zeros(1 << 18, self.dtype), 0
+
+    def _put(self, words: list[str], lengths: np.ndarray, ids: np.ndarray) -> None:
+        first, n = len(self.rows), len(words)
+        while first + n > len(self.start):
+            self.start, self.length = np.resize(self.start, 2 * len(self.start)), np.resize(self.length, 2 * len(self.length))
+        while self.used + len(ids) > len(self.flat):
+            self.flat = np.resize(self.flat, 2 * len(self.flat))
+        self.start[first : first + n] = self.used + np.cumsum(lengths) - lengths
+        self.length[first : first + n] = lengths
+        self.flat[self.used : self.used + len(ids)] = ids
+        self.used += len(ids)
+        self.rows.update(zip(words, range(first, first + n), strict=True))
+
+    def _joined(self, tokenizer, words: list[str], texts: list[str]) -> None:
+        """Encode words many at a time; ``texts``: what the tokenizer gets for them."""
+        groups = [slice(i, i + _JOINED) for i in range(0, len(texts), _JOINED)]
+        for g, e in zip(groups, tokenizer.encode_batch_fast([f" {_MARK} ".join(texts[g]) for g in groups], add_special_tokens=False), strict=True):
+            ids, group = np.array(e.ids, self.dtype), words[g]
+            is_mark = ids == self.mark
+            cut = np.flatnonzero(is_mark)
             if len(cut) != len(group) - 1:  # a word made the mark itself
-                out += self._alone(group)
-                continue
-            raw = ids.tobytes()
-            out += [raw[a * width : b * width] for a, b in zip([0, *(cut + 1).tolist()], [*cut.tolist(), len(ids)], strict=True)]
-        return out
-
-    def _alone(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, self.dtype).tobytes() for e in self.full.encode_batch_fast(texts, add_special_tokens=False)]
-
-    def _learn(self, new: list[bytes]) -> None:
-        """Encode words that the cache lacks. Lower-case letters alone are one pre-token, which needs no normalizer."""
-        plain, letters, other, rest = [], [], [], []
+                self._alone(group)
+            else:
+                self._put(group, np.diff(cut, prepend=-1, append=len(ids)) - 1, ids[~is_mark])
+
+    def _alone(self, words: list[str]) -> None:
+        for w, e in zip(words, self.full.encode_batch_fast(words, add_special_tokens=False), strict=True):
+            self._put([w], np.array([len(e.ids)]), np.array(e.ids, self.dtype))
+
+    def _learn(self, new: list[str]) -> None:
+        """Encode words that the table lacks. Lower-case letters alone are one pre-token, which needs no normalizer."""
+        plain, letters, other, rest = [], ([], []), [], []
         for w in new:
             if w.isalpha():
-                plain.append((w, w.decode()))
-                continue
-            s = w.decode()
-            low = s.lower()
-            if low.isalpha() and "\u03a3" not in s and unicodedata.is_normalized("NFC", s) and unicodedata.is_normalized("NFC", low):
-                letters.append((w, low))
-            elif b"0" in w:
-                rest.append((w, s))
-            else:
-                other.append((w, s))
-        for group, encode in ((plain, lambda x: self._joined(self.ascii, x)), (letters, lambda x: self._joined(self.letters, x)), (other, lambda x: self._joined(self.full, x)), (rest, self._alone)):
-            if group:
-                keys, texts = zip(*group, strict=True)
-                self.words.update(zip(keys, encode(list(texts)), strict=True))
-
-    def encode(self, texts: list[bytes]):
-        """Yield each text's ids as an array of ``dtype``."""
+                if w.isascii():
+                    plain.append(w)
+                    continue
+                low = w.lower()
+                if low.isalpha() and "Σ" not in w and unicodedata.is_normalized("NFC", w) and unicodedata.is_normalized("NFC", low):
+                    letters[0].append(w)
+                    letters[1].append(low)
+                    continue
+            (rest if _MARK in w else other).append(w)
+        for tokenizer, words, texts in ((self.ascii, plain, plain), (self.letters, *letters), (self.full, other, other)):
+            self._joined(tokenizer, words, texts)
+        self._alone(rest)
+
+    def _rows_of(self, words: list[str]) -> np.ndarray:
+        if len(self.rows) > TABLE_WORDS or self.used > TABLE_IDS:
+            self._clear()
+        at = np.fromiter(map(self.rows.get, words, repeat(-1)), np.int64, len(words))
+        new = np.flatnonzero(at < 0)
+        if len(new):
+            unknown = [words[i] for i in new.tolist()]
+            self._learn(unknown)
+            at[new] = np.fromiter(map(self.rows.__getitem__, unknown), np.int64, len(unknown))
+        return at
+
+    def _gather(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of these rows one after another, and each row's number of ids."""
+        n = self.length[rows]
+        ends = np.cumsum(n)
+        total = int(ends[-1]) if len(ends) else 0
+        return self.flat[np.repeat(self.start[rows] - (ends - n), n) + np.arange(total)], n
+
+    def _whole(self, texts: list[str], end: int | None) -> tuple[np.ndarray, np.ndarray]:
+        found = []
+        for i in range(0, len(texts), 64):
+            found += [np.array(e.ids if end is None else [*e.ids, end], self.dtype) for e in self.full.encode_batch_fast(texts[i : i + 64], add_special_tokens=False)]
+        return np.concatenate(found) if found else np.zeros(0, self.dtype), np.cumsum([0, *map(len, found)])
+
+    def _by_word(self, column: pa.Array, end: int | None) -> tuple[np.ndarray, np.ndarray]:
+        words = pc.ascii_split_whitespace(_apart(column))
+        coded = words.flatten().dictionary_encode()
+        rows = self._rows_of(coded.dictionary.to_pylist())[coded.indices.to_numpy()]
+        ids, n = self._gather(rows)
+        upto = np.concatenate([[0], np.cumsum(n)])[words.offsets.to_numpy() - words.offsets[0].as_py()]
+        if end is None:
+            return ids, upto
+        docs = len(column)
+        bounds = upto + np.arange(docs + 1)
+        out = np.empty(len(ids) + docs, self.dtype)
+        own = np.ones(len(out), np.bool_)
+        own[bounds[1:] - 1] = False
+        out[own], out[bounds[1:] - 1] = ids, end
+        return out, bounds
+
+    def encode(self, column: pa.Array, end: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all texts one after another, each followed by ``end``, and the n+1 borders of the texts in them. Null: empty."""
+        column = pc.fill_null(column.cast(pa.string()), "")
         if not self.by_word:
-            for i in range(0, len(texts), 64):
-                for e in self.full.encode_batch_fast([x.decode() for x in texts[i : i + 64]], add_special_tokens=False):
-                    yield np.array(e.ids, self.dtype)
-            return
-        at = 0
-        while at < len(texts):
-            chunk, size = [], 0
-            while at < len(texts) and (not chunk or size + len(texts[at]) <= CHUNK_BYTES):
-                t = texts[at]
-                chunk.append(None if b"<|" in t else _STOPS(rb" \g<0>", t.translate(LOWER)).split())  # a special token's string may be in it
-                size += len(t)
-                at += 1
-            if len(self.words) > CACHE_WORDS:
-                self.words.clear()
-            new = set().union(*(c for c in chunk if c)).difference(self.words)
-            if new:
-                self._learn(list(new))
-            for k, words in enumerate(chunk):
-                if words is None:
-                    yield np.frombuffer(self._alone([texts[at - len(chunk) + k].decode()])[0], self.dtype)
-                else:
-                    yield np.frombuffer(b"".join(map(self.words.__getitem__, words)), self.dtype)
+            return self._whole(column.to_pylist(), end)
+        special = pc.match_substring(column, "<|")  # a special token's string may be in it
+        if not pc.any(special).as_py():
+            return self._by_word(column, end)
+        runs = np.flatnonzero(np.diff(special.to_numpy(zero_copy_only=False), prepend=not special[0].as_py()))
+        parts, bounds, at = [], [np.zeros(1, np.int64)], 0
+        for a, b in zip(runs.tolist(), [*runs.tolist()[1:], len(column)], strict=True):
+            run = column.slice(a, b - a)
+            ids, cut = self._whole(run.to_pylist(), end) if special[a].as_py() else self._by_word(run, end)
+            parts.append(ids)
+            bounds.append(cut[1:] + at)
+            at += len(ids)
+        return np.concatenate(parts), np.concatenate(bounds)
+
+
+def _apart(column: pa.Array) -> pa.Array:
+    """The texts with A-Z lower-cased and a space before each stop or comma that ends a word of its own."""
+    raw, bounds = buffers(column)
+    if not len(raw):
+        return column.cast(pa.large_string())
+    low = _LOWER[raw]
+    at = np.flatnonzero(_STOP[low])
+    last = np.zeros(len(raw) + 1, np.bool_)
+    last[bounds] = True  # a text begins here
+    at = at[(at > 0) & ~last[at]]
+    at = at[_WORD[low[at - 1]] & (last[at + 1] | _SPACE[low[np.minimum(at + 1, len(low) - 1)]])]
+    return pa.LargeStringArray.from_buffers(len(column), pa.py_buffer(bounds + np.searchsorted(at, bounds)), pa.py_buffer(np.insert(low, at, 32)))
+
+
+def encoded(encoder: WordEncoder, batch: pa.RecordBatch, text: int, end: int):
+    """Yield (rows, ids, borders) for runs of rows of bounded size."""
+    for part in slices(batch, text, SLICE_BYTES):
+        yield part, *encoder.encode(part.column(text), end)
 
 
 def encoder(path: str) -> WordEncoder:

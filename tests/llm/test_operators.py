@@ -235,8 +235,17 @@ def test_word_encoder_equals_the_tokenizer():
     rng = random.Random(1)
     alphabet = "aAéÉ.,'\"0 1\n\t́ΣσςßİıK ﬃ<|>ǅ中"
     texts = ["<|endoftext|> a<|startoftext|>b. <|EndOfText|>", "don't. it's, I'LL 3.5, ½ １２", ""] + ["".join(rng.choice(alphabet) for _ in range(50)) for _ in range(500)]
-    got = [x.tolist() + [1] for x in tokens.encoder(tokens.default_path()).encode([t.encode() for t in texts])]
-    assert got == encode(texts)
+    import pyarrow as pa
+
+    def check(texts):
+        ids, cut = tokens.encoder(tokens.default_path()).encode(pa.array(texts, pa.string()), 1)
+        assert [ids[a:b].tolist() for a, b in zip(cut.tolist(), cut.tolist()[1:])] == encode(texts)
+
+    check(texts)
+    check(["x.", ".y", ",", "", None, "a, b. c.d. e.,", "z."])  # stops at the borders of texts
+    check([])
+    check(["", None])
+    check([" ".join(f"w{i}{t}" for t in ("", ".", ",", ",.")) for i in range(3000)])
 
 
 @pytest.mark.parametrize("planes", ["bit", "byte"])
