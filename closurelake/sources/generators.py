@@ -9,9 +9,11 @@ from __future__ import annotations
 import math
 import random
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from closurelake.runtime import shuffle_width
+
 
 def random_graph(v: int, degree: float, length: float | None, seed: int, orient: str = "out") -> list[tuple[int, int]]:
     """Degree uniform in 0..2*degree; arc length a ceiled exponential (None: uniform ends), either way round the circle."""
@@ -47,11 +49,20 @@ DATABASES = {
 }
 
 
-def database(name: str, seed: int) -> tuple[int, list[tuple[int, int]]]:
+#: Of seeds 1 to 40 (trees of branching 1: 1 to 400), the three whose numbers of arcs and of closure pairs are
+#: nearest to the published ones. h.1 stays far off with all of them: its closures have some 6 thousand pairs.
+SEEDS = {
+    "u.1": (13, 16, 7), "u.10": (26, 32, 37), "h.1": (10, 7, 12), "h.10": (24, 30, 5), "m.1": (6, 2, 15),
+    "m.10": (33, 37, 18), "t.1": (398, 114, 173), "t.10": (14, 7, 35), "it.1": (398, 114, 173), "it.10": (14, 7, 35),
+}
+
+
+def database(name: str, seed: int, orient: str = "out", scale: int = 1) -> tuple[int, list[tuple[int, int]]]:
+    """A database of the experiments; ``orient="in"`` draws in-degrees, ``scale`` multiplies the nodes."""
     n, d, length = DATABASES[name]
     if name.startswith(("t", "it")):
-        return random_tree(n, d, seed, name.startswith("it"))
-    return n, random_graph(n, d, length, seed)
+        return random_tree(n * scale, d, seed, name.startswith("it"))
+    return n * scale, random_graph(n * scale, d, length, seed, orient)
 
 
 def _hash(*columns):
@@ -63,13 +74,31 @@ def _hash(*columns):
     return x
 
 
-def random_arcs(nodes: DataFrame, node: str, v, degree: int, length: int, seed: int = 1) -> DataFrame:
-    """Arcs of a random graph over ``nodes`` (0..v-1): degree uniform in 0..2*degree, lengths uniform in 1..2*length-1."""
+def random_arcs(nodes: DataFrame, node: str, v, degree: int, length: int, seed: int = 1, law: str = "uniform", orient: str = "out") -> DataFrame:
+    """Arcs of a random graph over ``nodes`` (0..v-1): degree uniform in 0..2*degree, of out- or in-arcs (``orient``).
+
+    ``law`` of the lengths: "exponential", a ceiled exponential of mean ``length``, or "uniform" in 1..2*length-1.
+    """
     n = F.col(node)
     each = nodes.select(n.alias("src"), F.explode(F.sequence(F.lit(1), F.lit(2 * degree))).alias("k")).where(F.col("k") <= _hash(F.col("src"), F.lit(seed)) % (2 * degree + 1))
     draw = _hash(F.col("src"), F.col("k"), F.lit(seed + 1))
-    step = (draw % (2 * length - 1) + 1) * F.when(_hash(F.col("src"), F.col("k"), F.lit(seed + 2)) % 2 == 0, 1).otherwise(-1)
-    return each.select("src", ((F.col("src") + step + 2 * v) % v).alias("dst")).distinct()
+    size = draw % (2 * length - 1) + 1 if law == "uniform" else F.ceil(-length * F.log((draw + 1) / F.lit(2147483648.0)))
+    step = size * F.when(_hash(F.col("src"), F.col("k"), F.lit(seed + 2)) % 2 == 0, 1).otherwise(-1)
+    ends = F.col("src"), F.pmod(F.col("src") + step, F.lit(v)).cast("bigint")
+    return each.select(*(e.alias(k) for e, k in zip(ends if orient == "out" else ends[::-1], ("src", "dst"), strict=True))).distinct()
+
+
+def tree_arcs(spark: SparkSession, expanded: int, branching: int, seed: int = 1, inverted: bool = False) -> DataFrame:
+    """A random tree of any size as a plan: nodes 0, 1, ... breadth-first, the first ``expanded`` of which have 1 to
+    2*branching-1 children each; the number of a child is a running sum, made range by range and not in one window."""
+    width = max(1, min(expanded, shuffle_width(spark)))
+    each = spark.range(0, expanded, 1, width).select("id", F.floor(F.col("id") * width / expanded).alias("part"), (_hash(F.col("id"), F.lit(seed)) % (2 * branching - 1) + 1).alias("n"))
+    sums = each.groupBy("part").agg(F.sum("n").alias("s"))  # a row a range
+    before = sums.select("part", F.coalesce(F.sum("s").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    inside = F.sum("n").over(Window.partitionBy("part").orderBy("id")) - F.col("n")
+    placed = each.join(F.broadcast(before), "part").select("id", "n", (inside + F.col("before") + 1).alias("first"))
+    arcs = placed.select(F.col("id").alias("src"), F.explode(F.sequence("first", F.col("first") + F.col("n") - 1)).alias("dst"))
+    return arcs.select(F.col("dst").alias("src"), F.col("src").alias("dst")) if inverted else arcs
 
 
 def sized_range(spark: SparkSession, v: int) -> DataFrame:
