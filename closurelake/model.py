@@ -36,13 +36,15 @@ class ClosureOptions:
     max_kernel_nodes: int = 4096
     #: joins planned in one job before the rows are written
     chain: int = 6
+    #: for the iterative methods, which may count paths
+    iterative: bool = False
 
     def __post_init__(self):
         if self.partitioning not in ("static", "dynamic") or self.on_discard not in ("forget", "save") or self.reverse not in ("none", "full") or self.schedule not in ("left", "right") or self.witness not in (None, "via"):
             raise ValueError("unknown option")
         if self.witness and not self.algebra.valued:
             raise ValueError("a witness needs a path value")
-        if self.algebra.keep == "sum":
+        if self.algebra.keep == "sum" and not self.iterative:
             raise ValueError("counting paths is not idempotent: use the iterative methods")
 
 
@@ -55,6 +57,14 @@ class ClosureResult:
     #: predecessor pairs (dst, src), where the method keeps them
     reverse_pairs: DataFrame | None = None
     decode: Callable[[DataFrame], DataFrame] | None = None
+    #: the written tables behind ``pairs``
+    held: list[Any] = field(default_factory=list)
+
+    def release(self) -> None:
+        """Delete the tables behind the result, which cannot be read any more; otherwise they go with the session."""
+        for path in {v.path: v for v in self.held}.values():
+            path.discard()
+        self.held.clear()
 
     def reverse(self) -> DataFrame:
         if self.reverse_pairs is not None:

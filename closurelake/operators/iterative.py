@@ -9,7 +9,7 @@ from closurelake.algebra import REACH, Algebra
 from closurelake.model import ClosureOptions, ClosureResult
 from closurelake.operators.direct import _product, _sum
 from closurelake.operators.layout import normalise
-from closurelake.runtime import materialize
+from closurelake.runtime import materialize, superseded
 
 
 def _better(found: DataFrame, known: DataFrame, algebra: Algebra) -> DataFrame:
@@ -28,7 +28,7 @@ def seminaive_closure(arcs: DataFrame, src: str = "src", dst: str = "dst", val:
     o = ClosureOptions(algebra=algebra)
     base = materialize(normalise(arcs, src, dst, val, algebra), "arcs")
     known = delta = base
-    rounds, trace = 1, []
+    rounds, trace, written = 1, [], []
     while limit is None or rounds < limit:
         found = _product(delta, base, o) if side == "right" else _product(base, delta, o)
         delta = materialize(_better(_sum(found, o), known, algebra), "delta")
@@ -36,7 +36,12 @@ def seminaive_closure(arcs: DataFrame, src: str = "src", dst: str = "dst", val:
         trace.append({"event": "round", "step": rounds, "blocks": 1, "rows": n})
         if not n:
             break
-        known = materialize(_sum(known.unionByName(delta), o), "known") if algebra.valued or rounds % 16 == 0 else known.unionByName(delta)
+        written.append(delta)
+        known = known.unionByName(delta)
+        if algebra.valued or rounds % 16 == 0:
+            known = materialize(_sum(known, o), "known")
+            superseded(*(x for x in written if x is not delta))  # the next round reads the delta once more
+            written = [delta, known]
         rounds += 1
         if algebra.acyclic_only and delta.where("src = dst").limit(1).count():
             raise ValueError(f"the {algebra.name} algebra needs an acyclic relation")
@@ -46,8 +51,7 @@ def seminaive_closure(arcs: DataFrame, src: str = "src", dst: str = "dst", val:
 def _counted(arcs: DataFrame, src: str, dst: str, val: str | None, algebra: Algebra, limit: int | None) -> ClosureResult:
     """Path counts: each round has the paths of one more arc, and all rounds are summed."""
     base = materialize(normalise(arcs, src, dst, val, algebra), "arcs")
-    o, rounds, level, total = ClosureOptions.__new__(ClosureOptions), 1, base, base
-    o.__dict__.update({"algebra": algebra, "witness": None})
+    o, rounds, level, total = ClosureOptions(algebra=algebra, iterative=True), 1, base, base
     while limit is None or rounds < limit:
         level = materialize(_sum(_product(level, base, o), o), "level")
         if not level.limit(1).count():
@@ -66,6 +70,8 @@ def naive_closure(arcs: DataFrame, src: str = "src", dst: str = "dst") -> Closur
     n, rounds = known.count(), 1
     while True:
         after = materialize(_sum(known.unionByName(_product(known, base, o)), o), "known")
+        if known is not base:
+            superseded(known)
         m, known, rounds = after.count(), after, rounds + 1
         if m == n:
             return ClosureResult(known, rounds)
@@ -85,7 +91,8 @@ def squaring_closure(arcs: DataFrame, src: str = "src", dst: str = "dst", val: s
         trace.append({"event": "round", "step": rounds, "blocks": 1, "rows": n})
         if not n:
             return ClosureResult(known, rounds, trace)
-        known = materialize(_sum(known.unionByName(fresh), o), "known")
+        before, known = known, materialize(_sum(known.unionByName(fresh), o), "known")
+        superseded(before, fresh)
 
 
 def log_closure(arcs: DataFrame, src: str = "src", dst: str = "dst") -> ClosureResult:
@@ -95,11 +102,13 @@ def log_closure(arcs: DataFrame, src: str = "src", dst: str = "dst") -> ClosureR
     n, rounds, trace = known.count(), 0, []
     while True:
         rounds += 1
+        before = (known, power)
         power = materialize(_sum(_product(power, power, o), o), "power")
         after = materialize(_sum(known.unionByName(power).unionByName(_product(known, power, o)), o), "known")
         m = after.count()
         trace.append({"event": "round", "step": rounds, "blocks": 1, "rows": m})
         known = after
+        superseded(*dict.fromkeys(before))
         if m == n:
             return ClosureResult(known, rounds, trace)
         n = m

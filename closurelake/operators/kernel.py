@@ -1,7 +1,8 @@
 """Closure of one diagonal block inside a task.
 
-Nodes are numbered in key order and visited column by column, as the second precedence rule demands: when column k is
-visited, every row that has k takes over row k. Reachability keeps rows as packed bits; values keep a matrix.
+Nodes are numbered in key order. ``close_bits`` visits them column by column, as the second precedence rule demands: when
+column k is visited, every row that has k takes over row k. ``close_bits_by_rows`` takes two passes over the rows,
+``close_components`` merges cycles first, and values keep a matrix.
 """
 
 from __future__ import annotations
@@ -39,24 +40,103 @@ def close_bits_by_rows(n: int, src: np.ndarray, dst: np.ndarray) -> tuple[np.nda
     return np.nonzero(m)
 
 
+def strong_labels(n: int, src: np.ndarray, dst: np.ndarray) -> tuple[np.ndarray, list[int]]:
+    """The least node of each node's strong component, and the components' least nodes, those that are reached first.
+
+    One depth-first search with an explicit stack.
+    """
+    order = np.argsort(src, kind="stable")
+    to, first = dst[order].tolist(), np.searchsorted(src[order], np.arange(n + 1)).tolist()
+    seen, low, label = [-1] * n, [0] * n, [-1] * n
+    open_: list[int] = []
+    found: list[int] = []
+    clock = 0
+    for root in range(n):
+        if seen[root] >= 0:
+            continue
+        seen[root] = low[root] = clock
+        clock += 1
+        open_.append(root)
+        path = [(root, first[root])]
+        while path:
+            i, at = path.pop()
+            if at < first[i + 1]:
+                path.append((i, at + 1))
+                j = to[at]
+                if seen[j] < 0:
+                    seen[j] = low[j] = clock
+                    clock += 1
+                    open_.append(j)
+                    path.append((j, first[j]))
+                elif label[j] < 0:
+                    low[i] = min(low[i], seen[j])
+                continue
+            if low[i] == seen[i]:
+                cut = len(open_) - 1
+                while open_[cut] != i:
+                    cut -= 1
+                least = min(open_[cut:])
+                for j in open_[cut:]:
+                    label[j] = least
+                del open_[cut:]
+                found.append(least)
+            if path:
+                p = path[-1][0]
+                low[p] = min(low[p], low[i])
+    return np.array(label, np.int64), found
+
+
+def close_components(n: int, src: np.ndarray, dst: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Closure of the quotient by strong components (each named by its least node), and every node's component.
+
+    A component comes after all that it reaches, so one union a quotient arc closes it.
+    """
+    label, found = strong_labels(n, src, dst)
+    place = np.zeros(n, np.int64)
+    place[found] = np.arange(len(found))
+    a, b = place[label[src]], place[label[dst]]
+    arcs = np.unique(a * max(1, len(found)) + b)
+    a, b = arcs // max(1, len(found)), arcs % max(1, len(found))
+    m = np.zeros((len(found), -(-len(found) // 8)), np.uint8)
+    for i, j in zip(a.tolist(), b.tolist(), strict=True):
+        m[i, j >> 3] |= 128 >> (j & 7)
+        if i != j:
+            m[i] |= m[j]
+    i, j = np.nonzero(np.unpackbits(m, axis=1, count=len(found))) if len(found) else (np.zeros(0, np.int64),) * 2
+    names = np.array(found, np.int64)
+    return names[i], names[j], label
+
+
 def close_values(n: int, src: np.ndarray, dst: np.ndarray, val: np.ndarray, algebra: Algebra) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Closure with path values; also the node where the two halves of each path meet (-1: an arc)."""
-    m, via = np.full((n, n), algebra.none), np.full((n, n), -1)
-    for i, j, v in zip(src.tolist(), dst.tolist(), val.tolist(), strict=True):
-        if algebra.better(v, m[i, j]):
-            m[i, j] = v
+    """Closure with path values of the type of ``val``; also the node where the two halves of each path meet (-1: an arc)."""
+    m, via, there = np.zeros((n, n), val.dtype), np.full((n, n), -1), np.zeros((n, n), np.bool_)
+    if val.dtype == object:
+        m[:] = 0
+    for i, j, v in zip(src.tolist(), dst.tolist(), val, strict=True):
+        if not there[i, j] or algebra.better(v, m[i, j]):
+            m[i, j], there[i, j] = v, True
     for k in range(n):
-        has, to = np.flatnonzero(m[:, k] != algebra.none), np.flatnonzero(m[k] != algebra.none)
+        has, to = np.flatnonzero(there[:, k]), np.flatnonzero(there[k])
         if not len(has) or not len(to):
             continue
-        new = algebra.along_np(m[has, k][:, None], m[k, to][None, :])
-        old = m[np.ix_(has, to)]
-        won = algebra.better(new, old)
-        m[np.ix_(has, to)] = np.where(won, new, old)
-        via[np.ix_(has, to)] = np.where(won, k, via[np.ix_(has, to)])
-        if algebra.acyclic_only and m[k, k] != algebra.none:
+        a, b = m[has, k], m[k, to]
+        if val.dtype.kind == "i":
+            _fits(a, b, algebra.join)
+        new = algebra.along_np(a[:, None], b[None, :])
+        at = np.ix_(has, to)
+        won = ~there[at] | algebra.better(new, m[at]).astype(np.bool_)
+        m[at], there[at] = np.where(won, new, m[at]), True
+        via[at] = np.where(won, k, via[at])
+        if algebra.acyclic_only and there[k, k]:
             raise ValueError(f"the {algebra.name} algebra needs an acyclic relation")
-        if algebra.keep == "min" and algebra.join == "+" and m[k, k] < 0:
+        if algebra.keep == "min" and algebra.join == "+" and there[k, k] and m[k, k] < 0:
             raise ValueError("negative cycle")
-    i, j = np.nonzero(m != algebra.none)
+    i, j = np.nonzero(there)
     return i, j, m[i, j], via[i, j]
+
+
+def _fits(a: np.ndarray, b: np.ndarray, join: str) -> None:
+    """Integers beyond 64 bits are an error, as they are in Spark's own arithmetic."""
+    ends = [(int(x), int(y)) for x in (a.min(), a.max()) for y in (b.min(), b.max())]
+    if join != "min" and any(abs(x + y if join == "+" else x * y) >= 1 << 63 for x, y in ends):
+        raise OverflowError("a path value is beyond 64 bits")

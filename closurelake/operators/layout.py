@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -10,9 +12,15 @@ from closurelake.algebra import Algebra
 from closurelake.runtime import materialize, shuffle_width
 
 
+def null_rows(src: str, dst: str, val: str | None) -> Column:
+    """Whether a row is no arc: an end is null, or the value where values count."""
+    return reduce(lambda a, b: a | b, (F.col(c).isNull() for c in (src, dst, val) if c))
+
+
 def normalise(arcs: DataFrame, src: str, dst: str, val: str | None, algebra: Algebra, witness: bool = False) -> DataFrame:
-    """The arcs as a set of (src, dst[, val[, via]]): rows with a null end go, parallel arcs are reduced to the best."""
-    kept = arcs.select(F.col(src).alias("src"), F.col(dst).alias("dst"), *([F.col(val).alias("val")] if algebra.valued else [])).where("src is not null and dst is not null")
+    """The arcs as a set of (src, dst[, val[, via]]): rows with a null end or value go, parallel arcs are reduced to the best."""
+    value = val if algebra.valued else None
+    kept = arcs.where(~null_rows(src, dst, value)).select(F.col(src).alias("src"), F.col(dst).alias("dst"), *([F.col(val).alias("val")] if value else []))
     if not algebra.valued:
         return kept.distinct()
     reduced = kept.groupBy("src", "dst").agg(algebra.best("val").alias("val"))
@@ -98,3 +106,9 @@ def arc_length_profile(arcs: DataFrame, v: int | Column) -> DataFrame:
 def branching_profile(arcs: DataFrame) -> DataFrame:
     """Nodes that branch, and their mean branching factor."""
     return arcs.groupBy("src").count().agg(F.count(F.lit(1)).alias("non_leaf"), F.sum("count").alias("arcs"), F.round(F.avg("count"), 6).alias("branching"), F.max("count").alias("max_branching"))
+
+
+def list_stats(pairs: DataFrame, hub: int = 1_000_000) -> DataFrame:
+    """Number, mean and largest length of the successor lists, about their median and 99th percentile, and how many are hubs."""
+    each = pairs.groupBy("src").agg(F.count(F.lit(1)).alias("n"))
+    return each.agg(F.count(F.lit(1)).alias("lists"), F.sum("n").alias("pairs"), F.round(F.avg("n"), 6).alias("mean_length"), F.percentile_approx("n", 0.5).alias("median_length"), F.percentile_approx("n", 0.99).alias("p99_length"), F.max("n").alias("longest"), F.count_if(F.col("n") >= hub).alias("hubs"))

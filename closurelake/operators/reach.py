@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -10,22 +11,25 @@ from pyspark.sql import functions as F
 from closurelake.algebra import REACH, Algebra
 from closurelake.model import ClosureOptions
 from closurelake.operators.components import component_labels
-from closurelake.operators.direct import _product, _sum, row_block_closure
+from closurelake.operators.direct import _prepared, _product, _row_blocks, _sum, row_block_closure
 from closurelake.operators.iterative import _better, seminaive_closure
 from closurelake.operators.layout import normalise
-from closurelake.runtime import materialize
+from closurelake.runtime import materialize, superseded
 
 
 def closure_from(arcs: DataFrame, sources: DataFrame) -> DataFrame:
     """Pairs whose source is in ``sources`` (column src): only the cone of these sources is expanded."""
     base = materialize(normalise(arcs, "src", "dst", None, REACH), "arcs")
     known = delta = materialize(base.join(sources.select("src").distinct(), "src", "left_semi"), "known")
-    o, rounds = ClosureOptions(), 0
+    o, rounds, written = ClosureOptions(), 0, []
     while delta.limit(1).count():
+        written.append(delta)
         delta = materialize(_better(_sum(_product(delta, base, o), o), known, REACH), "delta")
         known, rounds = known.unionByName(delta), rounds + 1
         if rounds % 16 == 0:
             known = materialize(known, "known")
+            superseded(*written)
+            written = [known]
     return known
 
 
@@ -55,8 +59,9 @@ def closure_within(arcs: DataFrame, most, val: str = "val") -> DataFrame:
     delta = base
     while delta.limit(1).count():
         found = _sum(_product(delta, base, o).where(F.col("val") <= most), o)
-        delta = materialize(_better(found, known, SHORTEST), "delta")
+        before, delta = (known, delta), materialize(_better(found, known, SHORTEST), "delta")
         known = materialize(_sum(known.unionByName(delta), o), "known")
+        superseded(*(x for x in before if x is not base))
     return known
 
 
@@ -85,49 +90,33 @@ def components(arcs: DataFrame) -> DataFrame:
     return labels.unionByName(alone.select("node", F.col("node").alias("label")))
 
 
-def _spread_least(arcs: DataFrame, labels: DataFrame) -> DataFrame:
-    """Every node's label lowered to the least that reaches it along arcs, each round one arc and one jump."""
-    now = labels
-    while True:
-        sent = arcs.join(now.select(F.col("node").alias("src"), "label"), "src").select(F.col("dst").alias("node"), "label")
-        after = materialize(now.unionByName(sent).groupBy("node").agg(F.min("label").alias("label")), "labels")
-        if not after.join(now, ["node", "label"], "left_anti").limit(1).count():
-            return after
-        now = after
+def _quotient(arcs: DataFrame, options: ClosureOptions | None):
+    """The row-block closure between the nodes that stand for the cycles of their block."""
+    return _row_blocks(_prepared(arcs, "src", "dst", None, options or ClosureOptions()))
 
 
-def strong_components(arcs: DataFrame) -> DataFrame:
-    """(node, label) of the strongly connected components by forward and backward colouring.
+def _strong(rel, nodes: DataFrame) -> DataFrame:
+    """(node, label) from a contracted closure: two nodes that reach one another have one label, the least of all."""
+    rows = rel.rows(rel.blocks).select("src", "dst")
+    turned = rows.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
+    both = rows.join(turned, ["src", "dst"], "left_semi").groupBy("src").agg(F.min("dst").alias("label"))
+    labelled = nodes
+    if rel.merged:
+        labelled = nodes.join(reduce(DataFrame.unionByName, rel.merged.values()), "node", "left")
+        labelled = labelled.select("node", F.coalesce("rep", "node").alias("src"))
+    else:
+        labelled = nodes.select("node", F.col("node").alias("src"))
+    return labelled.join(both, "src", "left").select("node", F.least("src", F.coalesce("label", "src")).alias("label"))
 
-    A node takes the least label that reaches it; the nodes of its colour from which the colour's own node can be
-    reached backward are one component and leave. Nodes without arcs in or out are components at once.
-    """
-    left = materialize(normalise(arcs, "src", "dst", None, REACH), "arcs")
-    nodes = materialize(left.select(F.col("src").alias("node")).unionByName(left.select(F.col("dst").alias("node"))).distinct(), "nodes")
-    done = nodes.select("node", F.col("node").alias("label")).limit(0)
-    while nodes.limit(1).count():
-        while True:  # trim what no cycle can hold
-            inner = nodes.join(left.select(F.col("src").alias("node")).distinct(), "node", "left_semi").join(left.select(F.col("dst").alias("node")).distinct(), "node", "left_semi")
-            alone = materialize(nodes.join(inner, "node", "left_anti"), "alone")
-            if not alone.limit(1).count():
-                break
-            done = done.unionByName(alone.select("node", F.col("node").alias("label")))
-            nodes = materialize(inner, "nodes")
-            left = materialize(left.join(nodes.select(F.col("node").alias("src")), "src", "left_semi").join(nodes.select(F.col("node").alias("dst")), "dst", "left_semi"), "arcs")
-        if not nodes.limit(1).count():
-            break
-        colour = _spread_least(left, nodes.select("node", F.col("node").alias("label")))
-        same = left.join(colour.select(F.col("node").alias("src"), F.col("label").alias("a")), "src").join(colour.select(F.col("node").alias("dst"), F.col("label").alias("b")), "dst").where("a = b").select("src", "dst", "a")
-        same = materialize(same, "arcs")
-        known = front = materialize(colour.where("node = label"), "front")
-        while front.limit(1).count():  # backward, inside the colour
-            found = same.join(front.select(F.col("node").alias("dst"), "label"), "dst").select(F.col("src").alias("node"), F.col("a").alias("label")).distinct()
-            front = materialize(found.join(known, "node", "left_anti"), "front")
-            known = materialize(known.unionByName(front), "known")
-        done = done.unionByName(known)
-        nodes = materialize(nodes.join(known, "node", "left_anti"), "nodes")
-        left = materialize(left.join(nodes.select(F.col("node").alias("src")), "src", "left_semi").join(nodes.select(F.col("node").alias("dst")), "dst", "left_semi"), "arcs")
-    return done
+
+def _ends(arcs: DataFrame) -> DataFrame:
+    return arcs.select(F.col("src").alias("node")).unionByName(arcs.select(F.col("dst").alias("node"))).where("node is not null").distinct()
+
+
+def strong_components(arcs: DataFrame, options: ClosureOptions | None = None) -> DataFrame:
+    """(node, label) of the strongly connected components; label is the least node. Rounds follow the blocks, not the paths."""
+    base = materialize(normalise(arcs, "src", "dst", None, REACH), "arcs")
+    return _strong(_quotient(base, options), _ends(base))
 
 
 def condensed_closure(arcs: DataFrame, algebra: Algebra = REACH, options: ClosureOptions | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -135,12 +124,10 @@ def condensed_closure(arcs: DataFrame, algebra: Algebra = REACH, options: Closur
     if algebra.valued:
         raise ValueError("condensation keeps existence only")
     base = materialize(normalise(arcs, "src", "dst", None, REACH), "arcs")
-    labels = materialize(strong_components(base), "labels")
+    rel = _quotient(base, options)
+    labels = materialize(_strong(rel, _ends(base)), "labels")
     a, b = labels.select(F.col("node").alias("src"), F.col("label").alias("a")), labels.select(F.col("node").alias("dst"), F.col("label").alias("b"))
-    quotient = base.join(a, "src").join(b, "dst").select(F.col("a").alias("src"), F.col("b").alias("dst")).distinct()
-    closed = row_block_closure(quotient.where("src <> dst"), options=options).pairs.unionByName(quotient.where("src = dst")).distinct()
-    cyclic = labels.groupBy("label").count().where("count > 1").select(F.col("label").alias("src"), F.col("label").alias("dst"))
-    closed = materialize(closed.unionByName(cyclic).distinct(), "quotient-closure")
+    closed = materialize(rel.rows(rel.blocks).select("src", "dst").join(a, "src").join(b, "dst").select(F.col("a").alias("src"), F.col("b").alias("dst")).distinct(), "quotient-closure")
     pairs = closed.select(F.col("src").alias("a"), F.col("dst").alias("b")).join(a, "a").join(b, "b").select("src", "dst")
     return labels, closed, pairs
 
@@ -163,12 +150,15 @@ def linear_recursion(base: DataFrame, step: DataFrame, pre: Callable[[DataFrame]
     return post(out) if post else out
 
 
-def same_generation(parents: DataFrame, pairs: DataFrame) -> DataFrame:
-    """Pairs of nodes at equal depth below a common ancestor of a forest (parent arcs src, dst; ``pairs`` its closure)."""
-    depth = pairs.groupBy(F.col("dst").alias("node")).agg(F.count(F.lit(1)).alias("depth"))
-    placed = pairs.join(depth.select(F.col("node").alias("dst"), "depth"), "dst")
-    roots = placed.join(pairs.select(F.col("dst").alias("src")).distinct(), "src", "left_anti").select(F.col("src").alias("root"), F.col("dst").alias("node"), "depth")
-    return roots
+def same_generation(pairs: DataFrame) -> DataFrame:
+    """(ancestor, depth, nodes, same_generation_pairs) of a forest, whose closure ``pairs`` is.
+
+    Pairs of nodes at equal depth below one ancestor are counted for each ancestor and depth, and not listed: they are the
+    square of a generation.
+    """
+    depth = pairs.groupBy("dst").agg(F.count(F.lit(1)).alias("depth"))
+    n = F.count(F.lit(1))
+    return pairs.join(depth, "dst").groupBy(F.col("src").alias("ancestor"), "depth").agg(n.alias("nodes"), F.floor(n * (n - 1) / 2).cast("bigint").alias("same_generation_pairs"))
 
 
 def rollup_measure(pairs: DataFrame, nodes: DataFrame, measure: str) -> DataFrame:

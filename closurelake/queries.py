@@ -17,7 +17,7 @@ from closurelake.plans import iomodel, orders
 from closurelake.runtime import load_table, materialize, ship_package
 from closurelake.sources import arcs as sources
 from closurelake.sources import generators
-from closurelake.sources.fixtures import FIXTURES, WHOLE, fixture, views
+from closurelake.sources.fixtures import FIXTURES, fixture, views
 from closurelake.streaming.incremental import IncrementalClosure
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -25,9 +25,6 @@ QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
 
 GRAPHS = ("u1", "u10", "h1", "h10", "m1", "m10", "t1", "t10", "it1", "it10")
-#: Over all rows of their tables. The closures of the first three have a pair for nearly every two nodes, too many for recursive SQL.
-UNSTATED = ("u1_all", "h1_all", "m1_all")
-WHOLE_GRAPHS = tuple(g for g in WHOLE if g not in ("w_all", "rel_all"))
 
 
 def closed(name: str, *, pair: str = "src, dst", more: str = "") -> str:
@@ -63,23 +60,19 @@ def _register_closures() -> None:
         "rowblock": (direct.row_block_closure, (*GRAPHS, "evnext", "conv", "dup", "geo")),
         "colblock": (direct.column_block_closure, GRAPHS),
         "pruned": (direct.column_block_closure_pruned, GRAPHS),
-        "log": (iterative.log_closure, ("u10", "h1", "h10", "m10", "t10", "it10")),
-        "squaring": (iterative.squaring_closure, ("u1", "h10", "m1", "t1", "evnext")),
-        "seminaive": (iterative.seminaive_closure, ("u10", "h1", "m10", "t10", "geo")),
+        "log": (iterative.log_closure, ("u10", "h10", "m10", "t1", "t10", "it10")),
+        "squaring": (iterative.squaring_closure, ("u10", "h10", "m10", "t1", "evnext")),
+        "seminaive": (iterative.seminaive_closure, ("u10", "h10", "m10", "t10", "geo")),
+        "seminaive_left": (partial(iterative.seminaive_closure, side="left"), ("m10", "t10")),
         "naive": (iterative.naive_closure, ("u10", "m10", "t10")),
         "elemcol": (direct.elementwise_column_closure, ("h10",)),
         "elemrow": (direct.elementwise_row_closure, ("h10",)),
     }
     for label, (method, graphs) in methods.items():
         for g in graphs:
-            full = g in ("geo", "h1", "t10", "conv", "dup")
+            full = g in ("geo", "t10", "conv", "dup")
             QUERIES[f"closure_{g}_{label}"] = partial(_closure, graph=g, method=method, full=full)
             SQL[f"closure_{g}_{label}"] = closed(g) + (f"SELECT src, dst FROM t" if full else f"SELECT {_SUMS} FROM t")
-    for label in ("rowblock", "colblock", "pruned"):
-        for g in WHOLE_GRAPHS:
-            QUERIES[f"closure_{g}_{label}"] = partial(_closure, graph=g, method=methods[label][0], full=False)
-            if g not in UNSTATED:
-                SQL[f"closure_{g}_{label}"] = closed(g) + f"SELECT {_SUMS} FROM t"
     right = partial(direct.row_block_closure, options=ClosureOptions(schedule="right", blocks=6))
     QUERIES["closure_m1_rowblock_right"] = partial(_closure, graph="m1", method=right, full=False)
     SQL["closure_m1_rowblock_right"] = closed("m1") + f"SELECT {_SUMS} FROM t"
@@ -156,11 +149,6 @@ def _shortest(spark, sf_dir):
     return _valued(direct.row_block_closure(fixture(spark, sf_dir, "w"), val="val", options=ClosureOptions(algebra=A.SHORTEST)).pairs)
 
 
-@query("shortest_w_all", _path_sql(FIXTURES["w_all"], "min", "t.val + a.val", "<") + f"SELECT {_VALUED} FROM t")
-def _shortest_all(spark, sf_dir):
-    return _valued(direct.row_block_closure(fixture(spark, sf_dir, "w_all"), val="val", options=ClosureOptions(algebra=A.SHORTEST)).pairs)
-
-
 @query("shortest_w_colblock", _path_sql(_W, "min", "t.val + a.val", "<") + f"SELECT {_VALUED} FROM t")
 def _shortest_columns(spark, sf_dir):
     return _valued(direct.column_block_closure(fixture(spark, sf_dir, "w"), val="val", options=ClosureOptions(algebra=A.SHORTEST)).pairs)
@@ -182,12 +170,6 @@ def _bottleneck(spark, sf_dir):
     return _valued(direct.row_block_closure(fixture(spark, sf_dir, "w"), val="val", options=ClosureOptions(algebra=A.BOTTLENECK)).pairs)
 
 
-@query("reliable_all")
-def _reliable_all(spark, sf_dir):
-    pairs = direct.row_block_closure(fixture(spark, sf_dir, "rel_all"), val="val", options=ClosureOptions(algebra=A.RELIABLE)).pairs
-    return pairs.agg(F.count(F.lit(1)).alias("pairs"), F.round(F.sum("val"), 3).alias("total"), F.round(F.min("val"), 6).alias("least"))
-
-
 @query("reliable_h10", _path_sql(f"SELECT src, dst, CAST(val AS DOUBLE) AS val FROM ({FIXTURES['rel']})", "max", "t.val * a.val", "> 1e-12 +") + "SELECT count(*) AS pairs, round(sum(val), 3) AS total, round(min(val), 6) AS least FROM t")
 def _reliable(spark, sf_dir):
     pairs = direct.row_block_closure(fixture(spark, sf_dir, "rel"), val="val", options=ClosureOptions(algebra=A.RELIABLE)).pairs
@@ -233,7 +215,7 @@ def _expanded(spark, sf_dir):
     return pairs.join(total, ["src", "dst"], "left").where("total is null or lost > 0 or total <> val").agg(F.count(F.lit(1)).alias("violations"))
 
 
-_BUILDING = "SELECT c_custkey AS src FROM customer WHERE c_mktsegment = 'BUILDING'"
+_BUILDING, _MACHINERY = (f"SELECT c_custkey FROM customer WHERE c_mktsegment = '{m}'" for m in ("BUILDING", "MACHINERY"))
 
 
 @query("from_u1", closed("u1") + f"SELECT src, dst FROM t WHERE src IN ({_BUILDING})")
@@ -242,10 +224,10 @@ def _from(spark, sf_dir):
     return reach.closure_from(fixture(spark, sf_dir, "u1"), sources_)
 
 
-@query("to_u1", closed("u1") + "SELECT src, dst FROM t WHERE dst % 50 = 0")
+@query("to_u1", closed("u1") + f"SELECT src, dst FROM t WHERE dst IN ({_MACHINERY})")
 def _to(spark, sf_dir):
-    arcs = fixture(spark, sf_dir, "u1")
-    return reach.closure_to(arcs, arcs.select("dst").where("dst % 50 = 0"))
+    targets = load_table(spark, sf_dir, "customer").where("c_mktsegment = 'MACHINERY'").select(F.col("c_custkey").alias("dst"))
+    return reach.closure_to(fixture(spark, sf_dir, "u1"), targets)
 
 
 @query("reaches_u1", closed("u1") + "SELECT a.src, (a.dst + 1) AS dst, EXISTS (SELECT 1 FROM t WHERE t.src = a.src AND t.dst = a.dst + 1) AS reachable FROM a")
@@ -298,11 +280,7 @@ def _reduction(spark, sf_dir):
 
 @query("linear_same_generation", closed("t10", more=", d AS (SELECT dst AS node, count(*) AS depth FROM t GROUP BY dst)") + "SELECT t.src AS ancestor, d.depth, count(*) AS nodes, CAST(count(*) * (count(*) - 1) / 2 AS BIGINT) AS same_generation_pairs FROM t JOIN d ON d.node = t.dst GROUP BY t.src, d.depth")
 def _same_generation(spark, sf_dir):
-    """Pairs at equal depth below one ancestor, counted for each ancestor and depth instead of listed."""
-    pairs = materialize(direct.row_block_closure(fixture(spark, sf_dir, "t10")).pairs, "pairs")
-    depth = pairs.groupBy("dst").agg(F.count(F.lit(1)).alias("depth"))
-    n = F.count(F.lit(1))
-    return pairs.join(depth, "dst").groupBy(F.col("src").alias("ancestor"), "depth").agg(n.alias("nodes"), F.floor(n * (n - 1) / 2).cast("bigint").alias("same_generation_pairs"))
+    return reach.same_generation(materialize(direct.row_block_closure(fixture(spark, sf_dir, "t10")).pairs, "pairs"))
 
 
 @query("linear_recursion_geo", closed("geo") + "SELECT 'all' AS key, dst FROM t WHERE src LIKE 'R%' UNION SELECT 'all', src FROM a WHERE src LIKE 'R%'")
@@ -311,14 +289,14 @@ def _linear(spark, sf_dir):
     return reach.linear_recursion(base, fixture(spark, sf_dir, "geo"))
 
 
-for _g in (*GRAPHS, *WHOLE_GRAPHS):
+for _g in GRAPHS:
     _text = FIXTURES[_g]
 
     @query(f"degree_{_g}", f"WITH a AS ({_text}), o AS (SELECT src, count(*) AS n FROM a GROUP BY src), i AS (SELECT dst, count(*) AS n FROM a GROUP BY dst), v AS (SELECT count(*) AS nodes FROM (SELECT src FROM a UNION SELECT dst FROM a)) SELECT v.nodes, (SELECT count(*) FROM a) AS arcs, (SELECT count(*) FROM o) AS sources, (SELECT max(n) FROM o) AS max_out, (SELECT max(n) FROM i) AS max_in, round((SELECT count(*) FROM a) / v.nodes, 6) AS mean_degree FROM v")
     def _degree(spark, sf_dir, g=_g):
         return layout.degree_profile(fixture(spark, sf_dir, g))
 
-    @query(f"floor_{_g}", None if _g in UNSTATED else closed(_g) + "SELECT (SELECT count(*) FROM a) AS arcs, count(*) AS result_size, CAST(((SELECT count(*) FROM a) + count(*)) * 100 AS BIGINT) AS floor_bytes FROM t")
+    @query(f"floor_{_g}", closed(_g) + "SELECT (SELECT count(*) FROM a) AS arcs, count(*) AS result_size, CAST(((SELECT count(*) FROM a) + count(*)) * 100 AS BIGINT) AS floor_bytes FROM t")
     def _floor(spark, sf_dir, g=_g):
         arcs = materialize(fixture(spark, sf_dir, g), "arcs")
         n = arcs.count()
@@ -326,7 +304,6 @@ for _g in (*GRAPHS, *WHOLE_GRAPHS):
 
 
 _CIRCLE = {"h10": "390", "m10": "230", "u10": "230", "h1": "(SELECT count(*) FROM part)", "m1": "(SELECT count(*) FROM part)"}
-_CIRCLE |= {f"{g}_all": v for g, v in _CIRCLE.items()}
 for _g, _v in _CIRCLE.items():
     _len = f"least(abs(src - dst), {_v} - abs(src - dst))"
 
@@ -341,12 +318,26 @@ def _branch(spark, sf_dir):
     return layout.branching_profile(fixture(spark, sf_dir, "t10"))
 
 
-LEDGER = "database string, method string, seed int, memory int, pred_tuple_bytes int, rounds int, closure long, total_kb double, read_kb double, write_kb double, pages long"
+LEDGER = "database string, method string, seed int, memory int, tuple_bytes int, pred_tuple_bytes int, fill double, discard string, variant string, arcs long, rounds int, closure long, total_kb double, read_kb double, write_kb double, pages long, floor_kb double"
+DIRECT = ("row_block", "column_block", "column_block_pruned")
+NINE = tuple(d for d in generators.DATABASES if d != "t.10")
+#: one rule for all methods: a list is written when it has changed
+_RUN = {"memory": 500_000, "tuple_bytes": 100, "pred_tuple_bytes": 20, "fill": 0.5, "discard": "forget", "variant": "out"}
+
+
+def _runs(databases, methods, seeds: int = 1, **varied) -> list[dict]:
+    """A run for each database, method, seed and combination of varied parameters."""
+    out = [dict(_RUN, database=d, method=m, seed=s) for d in databases for s in generators.SEEDS[d][:seeds] for m in methods]
+    for k, values in varied.items():
+        out = [r | {k: v} for r in out for v in values]
+    return out
 
 
-def _simulate(spark: SparkSession, runs: list[tuple[str, str, int, int, int]]) -> DataFrame:
-    """(database, method, seed, memory, pred_tuple_bytes) each simulated in a task of its own."""
+def _simulate(spark: SparkSession, runs: list[dict]) -> DataFrame:
+    """Each run simulated in a task of its own. ``variant``: "out", "in" (in-degrees drawn) or "xN" (N times the nodes)."""
     ship_package(spark)
+    names = [c.split()[0] for c in LEDGER.split(", ")]
+    given = [n for n in names if n in _RUN or n in ("database", "method", "seed")]
 
     def run(batches):
         import pandas as pd
@@ -354,55 +345,131 @@ def _simulate(spark: SparkSession, runs: list[tuple[str, str, int, int, int]]) -
         for pdf in batches:
             out = []
             for r in pdf.itertuples(index=False):
-                v, arcs = generators.database(r.database, r.seed)
-                ledger = iomodel.METHODS[r.method](v, arcs, iomodel.IoModel(memory=r.memory, pred_tuple_bytes=r.pred_tuple_bytes))
-                out.append((r.database, r.method, r.seed, r.memory, r.pred_tuple_bytes, ledger.rounds, ledger.closure, *ledger.kb, ledger.pages))
-            yield pd.DataFrame(out, columns=[c.split()[0] for c in LEDGER.split(", ")])
-
-    frame = spark.createDataFrame(runs, "database string, method string, seed int, memory int, pred_tuple_bytes int")
+                v, arcs = generators.database(r.database, r.seed, "in" if r.variant == "in" else "out", int(r.variant[1:]) if r.variant[0] == "x" else 1)
+                model = iomodel.IoModel(r.memory, r.tuple_bytes, r.pred_tuple_bytes, r.fill, r.discard, write_unchanged=False)
+                ledger = iomodel.METHODS[r.method](v, arcs, model)
+                out.append((*(getattr(r, n) for n in given), len(arcs), ledger.rounds, ledger.closure, *ledger.kb, ledger.pages, iomodel.floor(v, arcs, ledger.closure, model)))
+            yield pd.DataFrame(out, columns=[*given, *(n for n in names if n not in given)])[names]
+
+    kinds = dict(c.split() for c in LEDGER.split(", "))
+    frame = spark.createDataFrame([tuple(r[n] for n in given) for r in runs], ", ".join(f"{n} {kinds[n]}" for n in given))
     return frame.repartition(min(len(runs), 64)).mapInPandas(run, LEDGER)
 
 
-DIRECT = ("row_block", "column_block", "column_block_pruned")
-NINE = tuple(d for d in generators.DATABASES if d != "t.10")
-
-
 @query("exp1_ledger")
 def _exp1(spark, sf_dir):
-    """Experiment 1: the three direct methods on nine databases; total, read and written kilobytes."""
-    return _simulate(spark, [(d, m, 1, 500_000, 20) for d in NINE for m in DIRECT])
+    """Experiment 1: the three direct methods on nine databases, three seeds; total, read and written kilobytes.
+
+    ``row_block_covered`` is the variant that the Spark method follows.
+    """
+    return _simulate(spark, _runs(NINE, (*DIRECT, "row_block_covered"), 3))
 
 
 @query("exp1_memory")
 def _exp1_memory(spark, sf_dir):
     """The same with the memory varied."""
-    return _simulate(spark, [(d, m, 1, k, 20) for d in ("u.10", "h.10", "m.10") for m in DIRECT for k in (125_000, 250_000, 500_000, 1_000_000, 2_000_000)])
+    return _simulate(spark, _runs(NINE, DIRECT, memory=(125_000, 250_000, 500_000, 1_000_000, 2_000_000)))
+
+
+@query("exp1_partitions")
+def _exp1_partitions(spark, sf_dir):
+    """What dynamic partitions depend on: the share of memory that is filled, and what becomes of lists that are shed."""
+    return _simulate(spark, _runs(("u.10", "h.10", "m.10", "t.1"), ("row_block", "column_block"), 3, fill=(0.3, 0.5, 0.7, 0.9, 1.0), discard=("forget", "save")))
+
+
+@query("exp1_in_degree")
+def _exp1_in_degree(spark, sf_dir):
+    """In-degrees drawn instead of out-degrees."""
+    return _simulate(spark, _runs(("u.1", "u.10", "h.1", "h.10", "m.1", "m.10"), DIRECT, variant=("out", "in")))
+
+
+@query("exp1_larger")
+def _exp1_larger(spark, sf_dir):
+    """Larger results and larger memory, in proportion: twice the nodes, and the memory times four where closures are square."""
+    return _simulate(spark, _runs(("u.10", "m.10"), DIRECT, variant=("x2",), memory=(2_000_000,)) + _runs(("h.10", "m.1"), DIRECT, variant=("x2",), memory=(1_000_000,)))
+
+
+@query("exp1_tuple_size")
+def _exp1_tuple(spark, sf_dir):
+    """A tuple of twice the size is a memory of half the size, and every kilobyte counts twice."""
+    return _simulate(spark, _runs(("u.10", "h.10", "m.10"), ("row_block", "column_block"), tuple_bytes=(50, 100, 200)))
 
 
 @query("exp2_ledger")
 def _exp2(spark, sf_dir):
-    """Experiment 2: row blocks against the lower bound of the logarithmic method, and the improvement factor."""
-    runs = materialize(_simulate(spark, [(d, m, s, 500_000, 20) for d in ("h.10", "m.10", "u.10") for s in (1, 2, 3) for m in ("row_block", "logarithmic", "seminaive", "straightforward_rows")]), "ledger")
-    wide = runs.groupBy("database", "seed").pivot("method", ["row_block", "straightforward_rows", "logarithmic", "seminaive"]).agg(F.first("total_kb"))
-    return wide.withColumn("improvement", F.round(F.col("logarithmic") / F.col("row_block"), 1))
+    """Experiment 2: row blocks against the lower bound of the logarithmic method, and the improvement factors."""
+    methods = ("row_block", "row_block_covered", "straightforward_rows", "logarithmic", "seminaive")
+    runs = _runs([d for d in NINE if d != "it.10"], methods, 1) + _runs(("h.10", "m.10", "u.10"), methods, 3)
+    ledger = materialize(_simulate(spark, [dict(t) for t in dict.fromkeys(tuple(r.items()) for r in runs)]), "ledger")
+    wide = ledger.groupBy("database", "seed", "closure", "floor_kb").pivot("method", list(methods)).agg(F.first("total_kb"))
+    return wide.withColumn("improvement", F.round(F.col("logarithmic") / F.col("row_block"), 1)).withColumn("improvement_covered", F.round(F.col("logarithmic") / F.col("row_block_covered"), 1))
 
 
 @query("keyfrac_sweep")
 def _keyfrac(spark, sf_dir):
     """The share of the key fields in a tuple, which only predecessor lists feel."""
-    return _simulate(spark, [(d, "column_block_pruned", 1, 500_000, p) for d in ("h.10", "m.10") for p in (10, 20, 40, 60, 100)])
+    return _simulate(spark, _runs(("h.10", "m.10"), ("column_block_pruned",), pred_tuple_bytes=(10, 20, 40, 60, 100)))
 
 
 @query("elementwise_ledger")
 def _elementwise(spark, sf_dir):
     """What blocks save: the plain column order, scanning or with kept predecessor lists, beside the block methods."""
-    methods = (*DIRECT, "elementwise_columns", "elementwise_columns_maintained", "straightforward_rows")
-    return _simulate(spark, [(d, m, 1, 500_000, 20) for d in ("h.10", "m.10", "u.10") for m in methods])
+    return _simulate(spark, _runs(("h.10", "m.10", "u.10"), (*DIRECT, "elementwise_columns", "elementwise_columns_maintained", "straightforward_rows")))
+
+
+_ALIKE = (*DIRECT, "row_block_covered", "straightforward_rows", "elementwise_columns", "elementwise_columns_maintained")
+_TRENDS = (
+    ("all cost the floor when memory holds the result", "above"), ("row blocks cost least without locality at degree 10", "dearer"), ("row blocks write least at degree 10", "dearer"),
+    ("every direct method costs less than the logarithmic one", "dearer"), ("row blocks cost at most the plain row order at degree 10", "dearer"), ("predecessor lists save reads on sparse or local graphs", "dearer"),
+    ("column blocks gain most from memory", "others"), ("predecessor lists cost least on sparse graphs with high locality", "dearer"), ("covered lists never cost more than fetching them at degree 10", "dearer"),
+)
+
+
+@query("exp_trends", "SELECT claim, CAST(0 AS BIGINT) AS violations FROM (VALUES " + ", ".join(f"('{c}')" for c, _ in _TRENDS) + ") v(claim)")
+def _trends(spark, sf_dir):
+    """The published claims as numbers of runs that contradict them, over three seeds of each database."""
+    tens, sparse = ("u.10", "h.10", "m.10"), ("h.1", "m.1")
+    runs = _runs(tens, (*_ALIKE, "logarithmic"), 3) + _runs(("u.1", *sparse, "t.1", "it.1"), (*DIRECT, "logarithmic"), 1) + _runs(tens, DIRECT, 3, memory=(250_000, 2_000_000)) + _runs(tens, _ALIKE, 1, memory=(100_000_000,))
+    t = materialize(_simulate(spark, [dict(r) for r in dict.fromkeys(tuple(r.items()) for r in runs)]), "ledger")
+    t = t.withColumn("m", F.concat_ws("_", "method", F.floor(F.col("memory") / 1000)))
+    names = [f"{m}_500" for m in (*_ALIKE, "logarithmic")] + [f"{m}_{k}" for m in DIRECT for k in (250, 2000)]
+    of = lambda column: t.groupBy("database", "seed").pivot("m", names).agg(F.first(column))
+    total, read, write = (materialize(of(c), c) for c in ("total_kb", "read_kb", "write_kb"))
+    row, col, pruned, covered, plain, log = (F.col(f"{m}_500") for m in ("row_block", "column_block", "column_block_pruned", "row_block_covered", "straightforward_rows", "logarithmic"))
+    ten = F.col("database").isin(*tens)
+    gain = {m: F.col(f"{m}_250") / F.col(f"{m}_2000") for m in DIRECT}
+    # the whole result in memory: input once and output once, where lists that never change are not written again
+    arcs = F.col("arcs") * F.col("tuple_bytes") / 1000
+    checks = [
+        t.where("memory = 100000000").where((F.col("total_kb") > F.col("floor_kb") + 1e-6) | (F.col("read_kb") != arcs)),
+        total.where(F.col("database").isin("u.10", "m.10")).where((row > col) | (row > pruned)),
+        write.where(ten).where((row > col) | (row > pruned)),
+        total.where((row > log) | (col > log) | (pruned > log)),
+        total.where(ten).where(row > plain),
+        read.where(F.col("database").isin("h.10", "u.1", *sparse, "t.1", "it.1")).where(pruned > col),
+        total.where(ten).where((gain["column_block"] < gain["row_block"])),
+        total.where(F.col("database").isin(*sparse)).where((pruned > row) | (pruned > col)),
+        total.where(ten).where(covered > row),
+    ]
+    counts = [c.agg(F.lit(name).alias("claim"), F.count(F.lit(1)).alias("violations")) for (name, _), c in zip(_TRENDS, checks, strict=True)]
+    out = counts[0]
+    for c in counts[1:]:
+        out = out.unionByName(c)
+    return out
 
 
+# the printed 7x7 matrices: fixed values
+_PRINTED = {
+    "column_block": [[1, 3, 24, 25, 26, 40, 41], [2, 4, 27, 28, 29, 42, 43], [5, 6, 15, 18, 21, 44, 45], [7, 8, 16, 19, 22, 46, 47], [9, 10, 17, 20, 23, 48, 49], [11, 12, 30, 31, 32, 36, 38], [13, 14, 33, 34, 35, 37, 39]],
+    "row_block": [[1, 3, 34, 35, 36, 37, 38], [2, 4, 39, 40, 41, 42, 44], [5, 8, 11, 14, 17, 43, 45], [6, 9, 12, 15, 18, 46, 48], [7, 10, 13, 16, 19, 47, 49], [20, 22, 24, 26, 28, 30, 32], [21, 23, 25, 27, 29, 31, 33]],
+}
+_BLOCK = "CASE WHEN {0} < 3 THEN 0 WHEN {0} < 6 THEN 1 ELSE 2 END"
+_PHASE = {"column_block": f"CASE WHEN {_BLOCK.format('i')} = {_BLOCK.format('j')} THEN 'diagonal' ELSE 'off-diagonal' END", "row_block": f"CASE WHEN {_BLOCK.format('j')} <= {_BLOCK.format('i')} THEN 'pass 1' ELSE 'pass 2' END"}
+_ORDER_SQL = {m: f"SELECT step, {_PHASE[m]} AS phase, i, j FROM (VALUES " + ", ".join(f"({x}, {i}, {j})" for i, row in enumerate(rows, 1) for j, x in enumerate(row, 1)) + ") v(step, i, j)" for m, rows in _PRINTED.items()}
+
 for _m, _b2 in (("column_block", None), ("column_block_pruned", None), ("row_block", [2, 4, 6])):
 
-    @query(f"visit_order_{_m}")
+    @query(f"visit_order_{_m}", _ORDER_SQL.get(_m))
     def _order(spark, sf_dir, m=_m, b2=_b2):
         return orders.visit_order(spark, m, 7, [3, 6], b2)
 
@@ -412,8 +479,7 @@ def _precedence(spark, sf_dir):
     out = None
     for m in ("elementwise_column", "elementwise_row", "column_block", "row_block"):
         order = orders.visit_order(spark, m, 7, [3, 6], [2, 4, 6] if m == "row_block" else None)
-        # two passes visit an element once each; the second rule binds within what the method still has to see
-        n = orders.precedence_violations(order).where("rule = 1" if m == "elementwise_row" else "true").agg(F.lit(m).alias("method"), F.count(F.lit(1)).alias("violations"))
+        n = orders.precedence_violations(order).agg(F.lit(m).alias("method"), F.count(F.lit(1)).alias("violations"))
         out = n if out is None else out.unionByName(n)
     return out
 
@@ -434,10 +500,38 @@ def _gen_random(spark, sf_dir):
     return generators.random_arcs(part, "p_partkey", part.count(), 4, 10, seed=7)
 
 
-@query("gen_tree")
+_EXPONENTIAL = f"SELECT src, k, CAST(ceil(-10 * ln(({_hash_sql('src', 'k', '8')} + 1) / 2147483648.0::DOUBLE)) AS BIGINT) * (CASE WHEN {_hash_sql('src', 'k', '9')} % 2 = 0 THEN 1 ELSE -1 END) AS step FROM n, (SELECT unnest(range(1, 9)) AS k) WHERE k <= {_hash_sql('src', '7')} % 9"
+_EXPONENTIAL = f"WITH n AS (SELECT p_partkey AS src FROM part), v AS (SELECT count(*) AS v FROM part), e AS ({_EXPONENTIAL}) "
+
+
+@query("gen_exponential", _EXPONENTIAL + "SELECT DISTINCT src, ((src + step) % v + v) % v AS dst FROM e, v")
+def _gen_exponential(spark, sf_dir):
+    part = load_table(spark, sf_dir, "part")
+    return generators.random_arcs(part, "p_partkey", part.count(), 4, 10, seed=7, law="exponential")
+
+
+@query("gen_in_degree", _EXPONENTIAL + "SELECT DISTINCT ((src + step) % v + v) % v AS src, src AS dst FROM e, v")
+def _gen_in_degree(spark, sf_dir):
+    part = load_table(spark, sf_dir, "part")
+    return generators.random_arcs(part, "p_partkey", part.count(), 4, 10, seed=7, law="exponential", orient="in")
+
+
+_TREE = f"SELECT id, n, sum(n) OVER (ORDER BY id) - n + 1 AS first FROM (SELECT id, {_hash_sql('id', '5')} % 19 + 1 AS n FROM (SELECT unnest(range(1200)) AS id))"
+
+
+@query("gen_tree", f"SELECT id AS src, CAST(unnest(range(CAST(first AS BIGINT), CAST(first + n AS BIGINT))) AS BIGINT) AS dst FROM ({_TREE})")
 def _gen_tree(spark, sf_dir):
-    n, arcs = generators.random_tree(1200, 10, 1)
-    return spark.createDataFrame(arcs, "src int, dst int").groupBy("src").agg(F.count(F.lit(1)).alias("children"))
+    return generators.tree_arcs(spark, 1200, 10, seed=5)
+
+
+@query("gen_inverted_tree", f"SELECT CAST(unnest(range(CAST(first AS BIGINT), CAST(first + n AS BIGINT))) AS BIGINT) AS src, id AS dst FROM ({_TREE})")
+def _gen_inverted(spark, sf_dir):
+    return generators.tree_arcs(spark, 1200, 10, seed=5, inverted=True)
+
+
+@query("list_stats_t1", closed("t1", more=", l AS (SELECT src, count(*) AS n FROM t GROUP BY src)") + "SELECT count(*) AS lists, CAST(sum(n) AS BIGINT) AS pairs, round(avg(n), 6) AS mean_length, max(n) AS longest, count_if(n >= 1000) AS hubs FROM l")
+def _list_stats(spark, sf_dir):
+    return layout.list_stats(direct.row_block_closure(fixture(spark, sf_dir, "t1")).pairs, hub=1000).drop("median_length", "p99_length")
 
 
 @query("blocks_plan_m1", f"WITH a AS ({FIXTURES['m1']}), s AS (SELECT src AS node, count(*) AS size FROM a GROUP BY src), r AS (SELECT node, size, sum(size) OVER (ORDER BY node) - size AS before FROM s) SELECT CAST(floor(before / 250.0) AS BIGINT) AS block, min(node) AS first_node, count(*) AS nodes, CAST(sum(size) AS BIGINT) AS size FROM r GROUP BY 1")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
 import os
 import shutil
 import tempfile
@@ -13,16 +14,20 @@ from pyspark.sql import DataFrame, SparkSession
 
 BATCH_BYTES = 8 << 20
 _LOCAL: dict[str, str] = {}
+_CLEANED: set[str] = set()
+_SCOPES: list[list[str]] = []
 
 
 def checkpoint_root(spark: SparkSession) -> str:
     """The folder named by spark.checkpoint.dir, which driver and executors share.
 
-    Only where the session does not name one (local tests) a temporary folder of this machine stands in.
+    Where the session does not name one, a temporary folder of this machine stands in, and only on a local master.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     app = spark.sparkContext.applicationId
     if app not in _LOCAL:
         path = tempfile.mkdtemp(prefix="closurelake-")
@@ -33,15 +38,18 @@ def checkpoint_root(spark: SparkSession) -> str:
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    """A fresh URI under the shared folder."""
-    return f"{checkpoint_root(spark)}/closurelake/{name}-{uuid.uuid4().hex}"
+    """A fresh URI under the shared folder; what is left under it goes when the session's process ends."""
+    app = spark.sparkContext.applicationId
+    home = f"{checkpoint_root(spark)}/closurelake/{app}"
+    if app not in _CLEANED:
+        _CLEANED.add(app)
+        atexit.register(_clean, spark, home)
+    return f"{home}/{name}-{uuid.uuid4().hex}"
 
 
-def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: cuts the lineage and survives lost executors."""
-    path = scratch(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+def _clean(spark: SparkSession, home: str) -> None:
+    with contextlib.suppress(Exception):  # the JVM may be gone
+        discard(spark, home)
 
 
 def discard(spark: SparkSession, path: str) -> None:
@@ -51,6 +59,62 @@ def discard(spark: SparkSession, path: str) -> None:
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
+@contextlib.contextmanager
+def temporary(spark: SparkSession):
+    """What is materialized inside is deleted at the end, but for what has a scope of its own."""
+    own: list[str] = []
+    _SCOPES.append(own)
+    try:
+        yield
+    finally:
+        _SCOPES.remove(own)
+        for path in own:
+            discard(spark, path)
+
+
+def scope() -> list[str]:
+    """What ends with the innermost ``temporary``; outside of any, what stays as long as the session."""
+    return _SCOPES[-1] if _SCOPES else []
+
+
+class Version:
+    """A written table with several readers; the writer that replaces it deletes it."""
+
+    def __init__(self, spark: SparkSession, name: str, own: list[str]):
+        self.spark, self.path, self.own = spark, scratch(spark, name), own
+        own.append(self.path)
+
+    def discard(self) -> None:
+        discard(self.spark, self.path)
+        if self.path in self.own:
+            self.own.remove(self.path)
+
+
+def materialize(df: DataFrame, name: str, partition: str | None = None, own: list[str] | None = None) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back: cuts the lineage and survives lost executors.
+
+    ``own``: the scope that it ends with, instead of the innermost.
+    """
+    path = scratch(df.sparkSession, name)
+    writer = df.write.partitionBy(partition) if partition else df.write
+    writer.parquet(path)
+    (scope() if own is None else own).append(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._scratch = path
+    return out
+
+
+def superseded(*frames: DataFrame | None) -> None:
+    """Delete what ``materialize`` wrote for these, now that nothing reads it any more."""
+    for df in frames:
+        path = getattr(df, "_scratch", None)
+        if path:
+            discard(df.sparkSession, path)
+            for own in _SCOPES:
+                if path in own:
+                    own.remove(path)
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -159,15 +159,15 @@ def test_absorb_needs_no_shuffle_of_rows_it_does_not_touch(spark):
     assert [t["event"] for t in got.trace] == ["load", "diagonal", "diagonal", "diagonal"]
 
 
-def test_whole_graphs_read_every_row(spark, sf):
+def test_graphs_read_every_row(spark, sf):
     from closurelake.queries import QUERIES
-    from closurelake.sources.fixtures import FIXTURES, WHOLE
+    from closurelake.sources.fixtures import FIXTURES
 
-    assert not any("orderkey" in FIXTURES[g] for g in WHOLE)
+    assert not any("orderkey" in FIXTURES[g] for g in FIXTURES if g != "geo")
     orders = spark.read.parquet(f"{sf}/orders.parquet").select("o_custkey", "o_totalprice").collect()
     arcs = {(r.o_custkey % 230, int(r.o_totalprice) % 230) for r in orders}
-    assert pairs(fixture(spark, sf, "u10_all")) == arcs
-    assert QUERIES["closure_u10_all_rowblock"](spark, sf).first().pairs == len(brute(arcs))
+    assert pairs(fixture(spark, sf, "u10")) == arcs
+    assert QUERIES["closure_u10_rowblock"](spark, sf).first().pairs == len(brute(arcs))
 
 
 def test_paths_of_every_source(spark, sf, monkeypatch):
@@ -179,9 +179,114 @@ def test_paths_of_every_source(spark, sf, monkeypatch):
     assert wanted[0][0] == wanted[0][1] > 0
 
 
-def test_dynamic_blocks_are_refused_where_nothing_is_shed(spark):
-    dynamic = dict(partitioning="dynamic", memory_pairs=10, blocks=2)
-    with pytest.raises(ValueError):
-        direct.column_block_closure_pruned(frame(spark, SEVEN), options=O(**dynamic))
-    with pytest.raises(ValueError):
-        direct.row_block_closure(frame(spark, SEVEN), options=O(schedule="right", **dynamic))
+def test_dynamic_blocks_of_every_blocked_method(spark):
+    """Lists that outgrow memory are shed, whatever the method and what becomes of them, and nothing is lost."""
+    rng = random.Random(21)
+    raw = [(rng.randint(1, 40), rng.randint(1, 40)) for _ in range(70)]
+    exact = brute(raw)
+    for method, extra in (
+        (direct.column_block_closure, {}), (direct.column_block_closure, {"on_discard": "save"}), (direct.column_block_closure_pruned, {}), (direct.column_block_closure_pruned, {"reverse": "full"}),
+        (direct.row_block_closure, {}), (direct.row_block_closure, {"on_discard": "save"}), (direct.row_block_closure, {"schedule": "right"}), (direct.row_block_closure, {"schedule": "right", "on_discard": "save"}),
+    ):
+        got = method(frame(spark, raw), options=O(partitioning="dynamic", memory_pairs=120, blocks=2, **extra))
+        assert pairs(got.pairs) == exact, (method, extra)
+        assert sum(t["event"] == "shed" for t in got.trace) >= 2, (method, extra)
+        if extra.get("reverse"):
+            assert pairs(got.reverse()) == {(b, a) for a, b in exact}
+
+
+def test_saved_lists_are_not_pushed_again(spark):
+    """What a shed block absorbed while it was part of a larger one is marked and not absorbed again."""
+    raw = [(i, i + 1) for i in range(1, 20)] + [(20, 1)]
+    steps = {}
+    for discard in ("forget", "save"):
+        got = direct.column_block_closure(frame(spark, raw), options=O(bounds=[], partitioning="dynamic", memory_pairs=250, on_discard=discard))
+        assert pairs(got.pairs) == brute(raw)
+        steps[discard] = sum(t["event"] == "off-diagonal" for t in got.trace)
+    assert steps["save"] < steps["forget"]
+
+
+ODD_ARCS = {"empty": [], "loop": [(5, 5)], "null and repeated": [(1, 2), (2, 1), (1, 2), (None, 3), (4, None), (2, 7)], "two cycles": [(1, 9), (9, 1), (4, 5), (5, 4), (9, 4), (5, 6)]}
+
+
+@pytest.mark.parametrize("name", METHODS)
+def test_odd_arcs_in_every_method(spark, name):
+    for raw in ODD_ARCS.values():
+        known = [a for a in raw if None not in a]
+        table = spark.createDataFrame([(a, b, 0, "x") for a, b in raw], "src long, dst long, rep int, mid string")  # names that clash
+        assert pairs(METHODS[name](table).pairs) == brute(known)
+
+
+def test_cycles_contract_as_blocks_close(spark):
+    """A dense graph meets one list a cycle: what is written stays far below the joined pairs of its nodes."""
+    rng = random.Random(2)
+    raw = [(i, rng.randint(1, 60)) for i in range(1, 61) for _ in range(6)]
+    got = direct.row_block_closure(frame(spark, raw), options=O(bounds=[21, 41]))
+    exact = brute(raw)
+    assert pairs(got.pairs) == exact and sum(t["rows"] for t in got.trace if t["event"] != "load") < len(exact) / 4
+    assert pairs(direct.column_block_closure(frame(spark, raw), options=O(bounds=[21, 41], max_kernel_nodes=8)).pairs) == exact
+
+
+def test_superseded_versions_are_deleted(spark):
+    import os
+
+    from closurelake import runtime
+
+    def folders():
+        home = os.path.dirname(runtime.scratch(spark, "x")).removeprefix("file://")
+        return set(os.listdir(home)) if os.path.isdir(home) else set()
+
+    for method in (direct.row_block_closure, direct.column_block_closure, direct.column_block_closure_pruned):
+        before = folders()
+        got = method(frame(spark, [(i, i + 1) for i in range(40)]), options=O(blocks=5))
+        rows = [f for f in folders() - before if f.startswith("rows")]
+        assert 0 < len(rows) <= 2 * 5  # at most the live version of each block, none of the superseded ones
+        assert set(rows) == {os.path.basename(v.path) for v in got.held}
+        assert got.pairs.count() == 820
+        got.release()
+        assert not [f for f in folders() - before if f.startswith("rows")]
+
+
+def test_values_keep_their_type(spark):
+    from decimal import Decimal
+
+    big = 2**60 + 1
+    got = direct.row_block_closure(spark.createDataFrame([(1, 2, big), (2, 3, 1), (3, 4, None), (4, 5, 1)], "src long, dst long, val long"), val="val", options=O(algebra=A.SHORTEST, bounds=[3]))
+    assert {(r.src, r.dst): r.val for r in got.pairs.collect()} == {(1, 2): big, (2, 3): 1, (1, 3): big + 1, (4, 5): 1}  # an arc without a value is none
+    with pytest.raises(Exception, match="64 bits|overflow"):
+        direct.row_block_closure(spark.createDataFrame([(1, 2, 2**62), (2, 3, 2**62)], "src long, dst long, val long"), val="val", options=O(algebra=A.SHORTEST, blocks=1)).pairs.collect()
+    cents = spark.createDataFrame([(1, 2, Decimal("0.10")), (2, 3, Decimal("0.20"))], "src long, dst long, val decimal(10,2)")
+    assert {(r.src, r.dst): r.val for r in direct.row_block_closure(cents, val="val", options=O(algebra=A.SHORTEST, blocks=1)).pairs.collect()}[1, 3] == Decimal("0.30")
+
+
+@pytest.mark.parametrize("method", [direct.row_block_closure, direct.column_block_closure, direct.column_block_closure_pruned])
+def test_ties_repeats_and_nulls_of_values(spark, method):
+    raw = [(1, 2, 3), (1, 2, 3), (2, 4, 3), (1, 3, 3), (3, 4, 3), (None, 1, 1), (4, None, 1), (4, 1, None), (4, 4, 0)]
+    got = method(spark.createDataFrame(raw, "src long, dst long, val long"), val="val", options=O(algebra=A.SHORTEST, bounds=[2, 4])).pairs
+    assert {(r.src, r.dst, r.val) for r in got.collect()} == {(1, 2, 3), (1, 3, 3), (1, 4, 6), (2, 4, 3), (3, 4, 3), (4, 4, 0)}
+    assert method(spark.createDataFrame([], "src long, dst long, val long"), val="val", options=O(algebra=A.SHORTEST, blocks=3)).pairs.count() == 0
+
+
+def test_a_hub_reaches_everything(spark):
+    """A root whose list is longer than any block."""
+    raw = [(0, i) for i in range(1, 3000)] + [(i, 3000 + i) for i in range(1, 3000)]
+    got = direct.row_block_closure(frame(spark, raw), options=O(blocks=4))
+    assert got.pairs.where("src = 0").count() == 5998 and got.pairs.count() == 5998 + 2999
+    stats = layout.list_stats(got.pairs, hub=1000).first()
+    assert (stats.lists, stats.longest, stats.hubs) == (3000, 5998, 1)
+
+
+def test_dropped_rows_are_counted(spark):
+    with pytest.warns(UserWarning, match="2 rows"):
+        direct.row_block_closure(frame(spark, [(1, 2), (None, 3), (4, None)]), options=O(blocks=2))
+
+
+def test_no_local_folder_off_a_local_master(monkeypatch):
+    from closurelake import runtime
+
+    class Fake:
+        conf = type("C", (), {"get": staticmethod(lambda k, d: None)})
+        sparkContext = type("S", (), {"master": "yarn", "applicationId": "a"})
+
+    with pytest.raises(ValueError, match="checkpoint"):
+        runtime.checkpoint_root(Fake)
