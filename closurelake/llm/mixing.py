@@ -1,18 +1,19 @@
 """Mixing sources to target weights with a multivariate-hypergeometric splitting tree.
 
-Sizes are words. Every source's documents stand in a pseudo-random order of a hash, cut into blocks of about
-``block_words`` words; the mix takes the source's order from its start, as often as its target asks for, and ends at
-the exact word. All taken blocks are dealt to the output shards by a binary tree: a node splits its exact quota of
-blocks of every source between its halves by a multivariate-hypergeometric draw (seeded by the node, so any task can
-follow the path to any shard), and a leaf's quota is a disjoint range of the source's permuted block numbers. Inside a
-shard the rows are shuffled by a hash. Reruns agree.
-
-Only the sources' totals (one row a source) reach the driver. Documents find their decision by comparing themselves
-with the border document of their source, so nothing wider than ids and sizes is shuffled to decide.
-
-Defined cases: null text has size 0; a null source is a source, the last; a null doc_id is below every other in ties of
-the hash; rows equal in doc_id and size share what is taken at the border evenly; an empty table gives no rows; other
-columns are carried by ``mix`` and ignored by ``takes``.
+Sizes are words. A source's documents are dealt by a hash to blocks of about ``block_words`` words, and its blocks have
+places in a pseudo-random permutation. A target asks for a number of blocks (whole passes over the source, and the first
+places of one more, the last of them cut at the exact word): the source's quota. A binary tree deals all quotas to the
+output shards: a node splits its exact quotas between its halves by a multivariate-hypergeometric draw, seeded by the
+node, so that any task can follow the path to any shard, and a leaf's quota is a disjoint range of the source's places.
+A document is taken as often as the tree has a leaf for its block; inside a shard rows are shuffled by a hash. Reruns
+agree.
+
+Only a row a source reaches the driver. Documents find their decision by comparing themselves with the border document
+of their source, so nothing wider than ids and sizes is shuffled to decide, and a source of any size is summed in parts.
+
+Defined cases: null text has size 0 and is not taken by ``takes``; a null source is a source, the last; a null doc_id is
+below every other in ties of the hash; rows equal in doc_id and size share what is taken at the border evenly; an empty
+table gives no rows; other columns are carried by ``mix`` and ignored by ``takes``.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import free_words, mix64, slices, word_counts
+from closurelake.llm.common import batch_of, free_words, mix64, slices, word_counts
 from closurelake.operators.skew import join_groups
 from closurelake.runtime import materialize, ship_package, shuffle_width
 
@@ -35,7 +36,9 @@ BLOCK_WORDS = 1 << 16
 SHARD_BLOCKS = 64
 SEED = 7
 _LOWEST = -(1 << 63)
-PLAN = "k string, sid int, n long, source_size long, target double, passes long, blocks long, edge_h double, edge_id long, edge_size long, part long, drawn long"
+NODES = 1 << 14  # nodes of the tree that a task keeps
+STRIDE = 4096  # places that are summed together first
+PLAN = "k string, sid int, n long, source_size long, target double, passes long, blocks long, edge_place long, edge_h double, edge_id long, edge_size long, part long, drawn long"
 
 
 def targets(sizes: list[int], weights: list[float], share: float = SHARE, most: float = MOST) -> list[float]:
@@ -69,6 +72,8 @@ class SplittingTree:
     def left(self, low: int, high: int, quota: np.ndarray) -> np.ndarray:
         """What the left half of shards [low, high) gets of ``quota``."""
         if (low, high) not in self.drawn:
+            if len(self.drawn) >= NODES:
+                self.drawn.clear()
             n = self.blocks_before((low + high) // 2) - self.blocks_before(low)
             rng = np.random.default_rng([self.seed, low, high])
             got, rest, ask = np.zeros_like(quota), int(quota.sum()), n
@@ -149,8 +154,23 @@ def _place():
     return F.shiftrightunsigned(F.xxhash64(F.col("doc_id").cast("long"), F.col("source").cast("string"), F.lit(SEED)), 11) * F.lit(2.0**-53)
 
 
+def _placed(rows: DataFrame) -> DataFrame:
+    """Append ``place``, where the block of a document stands among its source's; columns h, blocks and sid."""
+
+    def run(batches):
+        for b in batches:
+            h, n, sid = (b.column(b.schema.get_field_index(c)).to_numpy() for c in ("h", "blocks", "sid"))
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(places(h, n, sid.astype(np.int64)))], names=[*b.schema.names, "place"])
+
+    return rows.mapInArrow(run, type(rows.schema)(rows.schema.fields[:]).add("place", "long"))
+
+
+def places(h: np.ndarray, blocks: np.ndarray, sid: np.ndarray) -> np.ndarray:
+    return permuted(np.minimum(np.floor(h * blocks).astype(np.int64), blocks - 1), blocks, sid) if len(h) else np.zeros(0, np.int64)
+
+
 def plan(narrow: DataFrame, weights: tuple = WEIGHTS, share: float = SHARE, most: float = MOST, block_words: int = BLOCK_WORDS, shard_blocks: int = SHARD_BLOCKS) -> tuple[list[tuple], SplittingTree]:
-    """A tuple a source, see ``PLAN``: k, sid, n, source_size, target, passes, blocks, border (h, id, size), part, taken blocks."""
+    """A tuple a source, see ``PLAN``: k, sid, n, source_size, target, passes, blocks, border (place, h, id, size), part, drawn blocks."""
     spark = narrow.sparkSession
     totals = sorted((tuple(r) for r in narrow.groupBy("k").agg(F.sum("size"), F.count(F.lit(1))).collect()), key=lambda r: (r[0] == "n", r[0]))
     goal = targets([r[1] for r in totals], [weights[i % len(weights)] for i in range(len(totals))], share, most)
@@ -160,58 +180,83 @@ def plan(narrow: DataFrame, weights: tuple = WEIGHTS, share: float = SHARE, most
         rows.append((k, sid, n, size, t, passes, rest, max(1, round(size / block_words))))
     known = spark.createDataFrame(rows, "k string, sid int, n long, source_size long, target double, passes long, rest long, blocks long")
     total = sum(r[2] for r in totals)
-    placed = join_groups(narrow, known.select("k", "n", "rest", "blocks"), "k", total, "n").withColumn("block", F.floor(F.col("h") * F.col("blocks")))
-    by_block = materialize(placed.where("rest > 0").groupBy("k", "rest", "block").agg(F.sum("size").alias("size")), "block-sizes")
-    upto = F.sum("size").over(Window.partitionBy("k").orderBy("block"))
-    border = by_block.withColumn("upto", upto).where("upto >= rest and upto - size < rest").select("k", "block", (F.col("upto") - F.col("size")).alias("before"))
-    inside = placed.where("rest > 0").join(F.broadcast(border), ["k", "block"])  # a row a source
-    ties = inside.groupBy("k", "block", "before", "rest", "h", F.coalesce("doc_id", F.lit(_LOWEST)).alias("id"), "size").agg(F.count(F.lit(1)).alias("same"))
-    run = F.sum(F.col("size") * F.col("same")).over(Window.partitionBy("k").orderBy("h", "id", "size").rowsBetween(Window.unboundedPreceding, 0)) + F.col("before")
-    edge = ties.withColumn("upto", run).where("upto >= rest and upto - size * same < rest")
-    edges = {r.k: r for r in edge.select("k", "block", "h", "id", "size", F.floor((F.col("rest") - F.col("upto") + F.col("size") * F.col("same")) / F.col("same")).cast("long").alias("part")).collect()}
+    asked = known.where("rest > 0").select("k", "n", "sid", "rest", "blocks")
+    placed = _placed(join_groups(narrow.where("size > 0"), asked, "k", total, "n", outer=False))
+    by_place = materialize(placed.groupBy("k", "rest", "place").agg(F.sum("size").alias("size")), "block-sizes")
+
+    def border(sums: DataFrame, by: str, order: str, rest: str) -> DataFrame:
+        upto = F.sum("size").over(Window.partitionBy(*by.split()).orderBy(order))
+        return sums.withColumn("upto", upto).where(f"upto >= {rest} and upto - size < {rest}")
+
+    # first the stride of places that the quota ends in, then the place, then the document
+    strides = by_place.groupBy("k", "rest", F.floor(F.col("place") / STRIDE).alias("stride")).agg(F.sum("size").alias("size"))
+    stride = border(strides, "k", "stride", "rest").select("k", "stride", (F.col("rest") - F.col("upto") + F.col("size")).alias("left"))
+    inner = by_place.withColumn("stride", F.floor(F.col("place") / STRIDE)).join(F.broadcast(stride), ["k", "stride"])  # a row a source
+    place = border(inner, "k", "place", "left").select("k", "place", (F.col("left") - F.col("upto") + F.col("size")).alias("left"))
+    inside = placed.join(F.broadcast(place), ["k", "place"])
+    ties = inside.groupBy("k", "place", "left", "h", F.coalesce("doc_id", F.lit(_LOWEST)).alias("id"), "size").agg(F.count(F.lit(1)).alias("same"))
+    run = F.sum(F.col("size") * F.col("same")).over(Window.partitionBy("k").orderBy("h", "id", "size").rowsBetween(Window.unboundedPreceding, 0))
+    edge = ties.withColumn("upto", run).where("upto >= left and upto - size * same < left")
+    edges = {r.k: r for r in edge.select("k", "place", "h", "id", "size", F.floor((F.col("left") - F.col("upto") + F.col("size") * F.col("same")) / F.col("same")).cast("long").alias("part")).collect()}
     full, quota = [], []
     for r in rows:
         e = edges.get(r[0])
-        drawn = r[5] * r[7] + (e.block + 1 if e else 0)
+        drawn = r[5] * r[7] + (e.place + 1 if e else 0)
         quota.append(drawn)
-        full.append((*r[:6], r[7], e.h if e else -1.0, e.id if e else _LOWEST, e.size if e else -1, e.part if e else 0, drawn))
+        full.append((*r[:6], r[7], e.place if e else -1, e.h if e else -1.0, e.id if e else _LOWEST, e.size if e else -1, e.part if e else 0, drawn))
     return full, SplittingTree(quota, max(1, math.ceil(sum(quota) / shard_blocks)))
 
 
-def _more():
-    """Words taken beyond the whole passes."""
-    own = F.struct(F.col("h"), F.coalesce(F.col("doc_id").cast("long"), F.lit(_LOWEST)), F.col("size"))
-    edge = F.struct(F.col("edge_h"), F.col("edge_id"), F.col("edge_size"))
-    return F.when(own < edge, F.col("size")).when(own == edge, F.col("part")).otherwise(F.lit(0).cast("long"))
-
-
-def _with_shards(rows: DataFrame, tree: SplittingTree) -> DataFrame:
-    """Append ``shard`` to rows whose columns sid, block, drawn name a taken block; null where drawn is null."""
-    shared = rows.sparkSession.sparkContext.broadcast(tree)
-
-    def run(batches):
-        t = shared.value
-        for b in batches:
-            sid, block, drawn = (b.column(b.schema.get_field_index(c)).to_numpy(zero_copy_only=False) for c in ("__sid", "__block", "__drawn"))
-            ok = block >= 0
-            shard = np.zeros(len(ok), np.int64)
-            if ok.any():
-                shard[ok] = t.shard_of(sid[ok].astype(np.int64), permuted(block[ok], drawn[ok], sid[ok]))
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(shard, pa.int64(), mask=~ok)], names=[*b.schema.names, "__shard"])
-
-    schema = type(rows.schema)(rows.schema.fields[:]).add("__shard", "long")
-    return rows.mapInArrow(run, schema)
+class Dealer:
+    """What the mix takes of each document, and the shards where it goes."""
+
+    def __init__(self, sources: list[tuple], tree: SplittingTree):
+        self.tree, self.number = tree, {r[0]: i for i, r in enumerate(sources)}
+        columns = list(zip(*sources, strict=True))[5:] if sources else [()] * 8
+        self.passes, self.blocks, self.edge_place, self.edge_h, self.edge_id, self.edge_size, self.part, self.drawn = (np.array(c) for c in columns)
+
+    def draws(self, sid: np.ndarray, h: np.ndarray, ids: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(place, words): where each document's block stands, and the words taken of it beyond whole passes.
+
+        A place that the quota reaches in its last pass is taken once more, its last one up to the border document.
+        """
+        place = places(h, self.blocks[sid], sid)
+        reached = place + self.passes[sid] * self.blocks[sid] < self.drawn[sid]
+        last = reached & (place == self.edge_place[sid])
+        tie = h == self.edge_h[sid]
+        before = (h < self.edge_h[sid]) | (tie & ((ids < self.edge_id[sid]) | ((ids == self.edge_id[sid]) & (size < self.edge_size[sid]))))
+        own = tie & (ids == self.edge_id[sid]) & (size == self.edge_size[sid])
+        return place, np.where(reached & (~last | before), size, np.where(last & own, self.part[sid], 0))
+
+    def shards(self, sid: np.ndarray, place: np.ndarray, turn: np.ndarray) -> np.ndarray:
+        """The leaf that holds the place in this pass."""
+        at = np.minimum(place + turn * self.blocks[sid], np.maximum(self.drawn[sid] - 1, 0))
+        out = np.zeros(len(sid), np.int64)
+        some = self.drawn[sid] > 0
+        out[some] = self.tree.shard_of(sid[some], at[some])
+        return out
 
 
 def takes(docs: DataFrame, **options) -> DataFrame:
     """doc_id, size, source_size, target, taken, and the shard of the document's first taken block."""
     narrow = materialize(sizes(docs), "sizes")
     sources, tree = plan(narrow, **options)
-    total = narrow.count()
-    joined = join_groups(narrow, narrow.sparkSession.createDataFrame(sources, PLAN), "k", total, "n")
-    taken = joined.select("doc_id", "size", "source_size", "target", (F.col("passes") * F.col("size") + _more()).alias("taken"), F.col("sid").alias("__sid"), F.col("drawn").alias("__drawn"), F.floor(F.col("h") * F.col("blocks")).alias("__block"))
-    held = _with_shards(taken.withColumn("__block", F.when(F.col("taken") > 0, F.col("__block")).otherwise(F.lit(-1).cast("long"))), tree)
-    return held.select("doc_id", "size", "source_size", "target", "taken", F.col("__shard").alias("shard"))
+    shared = docs.sparkSession.sparkContext.broadcast(Dealer(sources, tree))
+    size_of, target_of = [r[3] for r in sources], [r[4] for r in sources]
+
+    def run(batches):
+        dealer = shared.value
+        for b in batches:
+            sid = np.array([dealer.number[k] for k in b.column(1).to_pylist()], np.int64)
+            h, size, ids = b.column(2).to_numpy(), b.column(3).to_numpy(), b.column(0).fill_null(_LOWEST).to_numpy()
+            if not len(sid):
+                continue
+            place, more = dealer.draws(sid, h, ids, size)
+            taken = dealer.passes[sid] * size + more
+            shard = dealer.shards(sid, place, np.where(dealer.passes[sid] > 0, 0, dealer.passes[sid]))
+            yield batch_of({"doc_id": ("long", b.column(0)), "size": ("long", size), "source_size": ("long", np.array(size_of)[sid]), "target": ("double", np.array(target_of)[sid]), "taken": ("long", taken), "shard": ("long", pa.array(shard, pa.int64(), mask=taken == 0))})
+
+    return narrow.mapInArrow(run, "doc_id long, size long, source_size long, target double, taken long, shard long")
 
 
 def mix(docs: DataFrame, **options) -> DataFrame:
@@ -219,33 +264,26 @@ def mix(docs: DataFrame, **options) -> DataFrame:
 
     The plan (a row a source, as on the driver) goes to every task, so texts move once, to their shards.
     """
-    sources, tree = plan(materialize(sizes(docs), "sizes"), **options)
-    shared = docs.sparkSession.sparkContext.broadcast((sources, tree))
+    shared = docs.sparkSession.sparkContext.broadcast(Dealer(*plan(materialize(sizes(docs), "sizes"), **options)))
     columns = len(docs.columns)
     text = [c.lower() for c in docs.columns].index("text")
 
     def deal(batches):
         free_words()
-        rows, t = shared.value
-        number = {r[0]: i for i, r in enumerate(rows)}
-        passes, blocks, edge_h, edge_id, edge_size, part, drawn = (np.array(c) for c in list(zip(*rows, strict=True))[5:]) if rows else [np.zeros(0)] * 7
+        dealer = shared.value
         for whole in batches:
             for b in slices(whole, text):
                 own, h, names = b.columns[columns:]
-                s = np.array([number[k] for k in own.to_pylist()])
+                s = np.array([dealer.number[k] for k in own.to_pylist()], np.int64)
                 h, name = h.to_numpy(), names.fill_null(_LOWEST).to_numpy()
                 size = word_counts(b.column(text).cast(pa.string()))
-                tie = h == edge_h[s]
-                before = (h < edge_h[s]) | (tie & ((name < edge_id[s]) | ((name == edge_id[s]) & (size < edge_size[s]))))
-                more = np.where(before, size, np.where(tie & (name == edge_id[s]) & (size == edge_size[s]), part[s], 0))
-                copies = np.where(size == 0, 1, passes[s] + (2 * more >= size))
+                place, more = dealer.draws(s, h, name, size)
+                copies = np.where(size == 0, 1, dealer.passes[s] + (2 * more >= size))
                 at = np.repeat(np.arange(len(s)), copies)
                 if not len(at):
                     continue
                 copy = np.arange(len(at)) - np.repeat(np.cumsum(copies) - copies, copies)
-                s, total = s[at], np.maximum(drawn[s[at]], 1)
-                block = np.minimum(copy * blocks[s] + np.floor(h[at] * blocks[s]).astype(np.int64), total - 1)
-                shard = np.where(drawn[s] > 0, t.shard_of(s, np.where(drawn[s] > 0, permuted(block, total, s), 0)), 0)
+                shard = dealer.shards(s[at], place[at], copy)
                 order = mix64(h[at].view(np.uint64) + copy.astype(np.uint64)).view(np.int64)
                 yield pa.RecordBatch.from_arrays([*(c.take(pa.array(at)) for c in b.columns[:columns]), pa.array(shard), pa.array(order)], names=[*hidden.values(), "__shard", "__order"])
 

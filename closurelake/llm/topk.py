@@ -1,34 +1,41 @@
 """Exact top-k by inner product over vector-approximation files.
 
-The index holds every vector in blocks: exact integers, and beside them the number of the cell that each component
-falls into (``CELLS`` cells of equal width a dimension and block). For a block the cells bound every inner product
-from both sides with one matrix product. A query's candidates are the vectors whose upper bound reaches the k-th
-largest lower bound or the k-th exact score so far; their exact vectors are read in the order of upper bounds until
-the k-th score exceeds the next bound. Each task keeps the best k of its blocks for every query, and these are merged.
-Queries go out in rounds of at most ``query_bytes``, each of which reads the index once.
+The index has two parts. Approximations: a row a block of vectors, with the number of the cell that each component falls
+into (``CELLS`` cells of equal width a dimension and block), their ids, and the name of the block's exact file. Exact
+vectors: a file of integers a block, in the shared folder, of which only rows that are needed are read, by range.
+
+For a block the cells bound every inner product from both sides with one matrix product. A query's candidates are the
+vectors whose upper bound reaches the k-th largest lower bound or the k-th exact score so far; their exact vectors are
+read in the order of upper bounds until the k-th score exceeds the next bound. Each task keeps the best k of its blocks
+for every query, and these are merged. Queries go out in rounds of at most ``query_bytes``, each of which scans the
+approximations once.
 
 Defined cases: a row takes no part if its vec_id or vector is null or a component is null or not finite; vectors of
 different lengths are never compared; rows with the query's vec_id are its own; a vec_id asks once, with the first of
-its vectors in order of their values; an empty table gives no rows; other columns are ignored.
+its vectors in order of their values; components and scores beyond 62 bits are an error; an empty table gives no rows;
+other columns are ignored.
 """
 
 from __future__ import annotations
 
 import math
+import uuid
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import pyarrow.fs
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from closurelake.llm.common import batch_of
-from closurelake.runtime import materialize, ship_package
+from closurelake.runtime import materialize, scratch, ship_package
 
 BLOCK = 4096
 CELLS = 32
 SCALE = 256.0
-_INDEX = "dim int, n int, ids binary, exact binary, cells binary, low binary, step binary"
+READ = 4096  # vectors with no more bytes between them are read at once
+_INDEX = "dim int, n int, ids binary, file string, cells binary, low binary, step binary"
 
 
 def whole_vectors(column: pa.Array) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -43,10 +50,42 @@ def whole_vectors(column: pa.Array) -> list[tuple[np.ndarray, np.ndarray]]:
         at = np.flatnonzero(there & (n == d))
         x = flat[first[at][:, None] + np.arange(d)]
         fine = np.isfinite(x).all(1)
-        out.append((at[fine], np.floor(x[fine] * SCALE).astype(np.int64)))
+        whole = np.floor(x[fine] * SCALE)
+        if whole.size and d * float(np.abs(whole).max()) ** 2 >= 2.0**62:
+            raise OverflowError("inner products beyond 62 bits")
+        out.append((at[fine], whole.astype(np.int64)))
     return out
 
 
+class ExactRows:
+    """The exact vectors of a block of ``n`` in its file: each is read at most once, and only if it is asked for."""
+
+    def __init__(self, store, path: str, n: int, d: int):
+        self.store, self.path, self.width, self.source = store, path, 8 * d, None
+        self.held, self.there = np.zeros((n, d), np.int64), np.zeros(n, np.bool_)
+
+    @property
+    def read(self) -> int:
+        return int(self.there.sum())
+
+    def rows(self, at: np.ndarray) -> np.ndarray:
+        """The vectors at these places: new ones that stand near one another by one read."""
+        new = np.sort(at[~self.there[at]])
+        if len(new) and self.width:
+            if self.source is None:
+                self.source = self.store.open_input_file(self.path)
+            cuts = np.flatnonzero(np.diff(new) * self.width > READ) + 1
+            for a, b in zip([0, *cuts.tolist()], [*cuts.tolist(), len(new)], strict=True):
+                low, high = int(new[a]), int(new[b - 1]) + 1
+                self.held[low:high] = np.frombuffer(self.source.read_at((high - low) * self.width, low * self.width), "<i8").reshape(high - low, -1)
+                self.there[low:high] = True
+        return self.held[at]
+
+    def close(self) -> None:
+        if self.source is not None:
+            self.source.close()
+
+
 def approximate(x: np.ndarray, cells: int = CELLS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Cell numbers, and the lowest value and width of the cells of each dimension."""
     low = x.min(0) if len(x) else np.zeros(x.shape[1], np.int64)
@@ -54,8 +93,11 @@ def approximate(x: np.ndarray, cells: int = CELLS) -> tuple[np.ndarray, np.ndarr
     return ((x - low) // step).astype(np.uint8), low, step
 
 
-def build_index(vectors: DataFrame, id_column: str = "vec_id", vector: str = "embedding", block: int = BLOCK) -> DataFrame:
-    """A row a block of vectors of one length."""
+def build_index(vectors: DataFrame, base: str, id_column: str = "vec_id", vector: str = "embedding", block: int = BLOCK) -> DataFrame:
+    """A row a block of vectors of one length; their exact values go to files under the URI ``base``.
+
+    A file is named in the index only if its task has ended well, so those of repeated attempts are never read.
+    """
 
     def run(batches):
         held: dict[int, list[tuple[np.ndarray, np.ndarray]]] = {}
@@ -66,7 +108,12 @@ def build_index(vectors: DataFrame, id_column: str = "vec_id", vector: str = "em
             for i in range(0, end, block):
                 own = x[i : min(end, i + block)]
                 cells, low, step = approximate(own)
-                yield batch_of({"dim": ("int", [d]), "n": ("int", [len(own)]), "ids": ("binary", [ids[i : i + len(own)].tobytes()]), "exact": ("binary", [own.tobytes()]), "cells": ("binary", [cells.tobytes()]), "low": ("binary", [low.tobytes()]), "step": ("binary", [step.tobytes()])})
+                store, root = pa.fs.FileSystem.from_uri(base)
+                store.create_dir(root, recursive=True)
+                name = f"{uuid.uuid4().hex}.vectors"
+                with store.open_output_stream(f"{root}/{name}") as sink:
+                    sink.write(own.astype("<i8").tobytes())
+                yield batch_of({"dim": ("int", [d]), "n": ("int", [len(own)]), "ids": ("binary", [ids[i : i + len(own)].tobytes()]), "file": ("string", [name]), "cells": ("binary", [cells.tobytes()]), "low": ("binary", [low.tobytes()]), "step": ("binary", [step.tobytes()])})
             held[d] = [(ids[end:], x[end:])]
 
         for b in batches:
@@ -100,7 +147,7 @@ class Best:
         self.score[q], self.id[q] = s[order], i[order]
 
 
-def search_block(best: Best, own: np.ndarray, q: np.ndarray, ids: np.ndarray, exact: np.ndarray, cells: np.ndarray, low: np.ndarray, step: np.ndarray) -> None:
+def search_block(best: Best, own: np.ndarray, q: np.ndarray, ids: np.ndarray, exact: ExactRows, cells: np.ndarray, low: np.ndarray, step: np.ndarray) -> None:
     """Advance ``best`` by one block: bounds from cells, then exact vectors in order of upper bound."""
     k, qf = best.k, q.astype(np.float64)
     width = np.abs(qf) @ (step - 1).astype(np.float64)
@@ -117,13 +164,14 @@ def search_block(best: Best, own: np.ndarray, q: np.ndarray, ids: np.ndarray, ex
             if i and best.score[r, k - 1] > upper[r, at[i]] + slack:
                 break
             part = at[i : i + 256]
-            best.merge(r, exact[part] @ q[r], ids[part])
+            best.merge(r, exact.rows(part) @ q[r], ids[part])
 
 
 def top_k(vectors: DataFrame, is_query: Column, k: int = 5, id_column: str = "vec_id", vector: str = "embedding", query_bytes: int = 16 << 20) -> DataFrame:
     """query_id, rank, id and score of each query's k highest inner products, ties to the smaller id."""
     spark = vectors.sparkSession
-    index = build_index(vectors, id_column, vector)
+    base = scratch(spark, "vectors")
+    index = build_index(vectors, base, id_column, vector)
 
     def scaled(batches):
         for b in batches:
@@ -146,17 +194,20 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 5, id_column: str = "ve
 
         def run(batches, shared=shared):
             best: dict[int, Best] = {}
+            store, root = pa.fs.FileSystem.from_uri(base)
             for b in batches:
-                for d, n, *parts in zip(*(b.column(i).to_pylist() for i in range(7)), strict=True):
+                for d, n, ids, name, *parts in zip(*(b.column(i).to_pylist() for i in range(7)), strict=True):
                     if d not in shared.value:
                         continue
                     own, q = shared.value[d]
                     state = best.setdefault(d, Best(len(own), k))
-                    ids, exact, cells, low, step = (np.frombuffer(p, t) for p, t in zip(parts, ("<i8", "<i8", "u1", "<i8", "<i8"), strict=True))
+                    ids, cells, low, step = (np.frombuffer(p, t) for p, t in zip((ids, *parts), ("<i8", "u1", "<i8", "<i8"), strict=True))
+                    exact = ExactRows(store, f"{root}/{name}", n, d)
                     for i in range(0, len(own), 512):
                         view = Best(0, k)
                         view.score, view.id = state.score[i : i + 512], state.id[i : i + 512]
-                        search_block(view, own[i : i + 512], q[i : i + 512], ids, exact.reshape(n, d), cells.reshape(n, d), low, step)
+                        search_block(view, own[i : i + 512], q[i : i + 512], ids, exact, cells.reshape(n, d), low, step)
+                    exact.close()
             for d, state in best.items():
                 at = np.argwhere(state.id < np.iinfo(np.int64).max)
                 if len(at):

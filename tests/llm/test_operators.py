@@ -157,6 +157,41 @@ def test_splitting_tree_is_exact_and_disjoint():
         assert sorted(mixing.permuted(np.arange(n), np.full(n, n), np.full(n, 5))) == list(range(n))
 
 
+def slow_takes(rows, words, block_words, shard_blocks):
+    """The mix one document at a time: blocks in the order of their places until the quota is full, then dealt from explicit leaves."""
+    from pyspark.sql import SparkSession
+
+    spark = SparkSession.getActiveSession()
+    h = {}
+    table = docs(spark, rows).select(F.col("doc_id"), F.col("source"), mixing._place().alias("h"), F.col("text"))
+    every = [(r.doc_id, r.source, r.h, words(r.text)) for r in table.collect()]
+    sources = sorted({r[1] for r in every}, key=lambda s: (s is None, s or ""))
+    size_of = [sum(r[3] for r in every if r[1] == s) for s in sources]
+    goal = mixing.targets(size_of, [(5, 2, 1)[i % 3] for i in range(len(sources))])
+    low = -(1 << 63)
+    found, quota = [], []
+    for sid, s in enumerate(sources):
+        own = [r for r in every if r[1] == s]
+        passes, rest = divmod(round(goal[sid]), size_of[sid]) if size_of[sid] else (0, 0)
+        blocks = max(1, round(size_of[sid] / block_words))
+        place = lambda r: int(mixing.permuted(np.array([min(int(r[2] * blocks), blocks - 1)]), np.array([blocks]), np.array([sid]))[0])  # noqa: B023, E731
+        groups = collections.defaultdict(list)
+        for r in own:
+            groups[place(r), r[2], low if r[0] is None else r[0], r[3]].append(r)
+        left, end = rest, -1
+        for key in sorted(groups):
+            n, share = len(groups[key]), key[3]
+            got = share if left >= n * share else left // n if share else 0
+            if share and left > 0:
+                end = key[0]
+            left = max(0, left - n * share)
+            found += [(r[0], r[3], size_of[sid], round(goal[sid], 6), passes * r[3] + got, sid, key[0]) for r in groups[key]]
+        quota.append(passes * blocks + end + 1)
+    tree = mixing.SplittingTree(quota, max(1, math.ceil(sum(quota) / shard_blocks)))
+    ends = np.cumsum(tree.leaves(), axis=0)
+    return [(*f[:5], int(np.searchsorted(ends[:, f[5]], f[6], "right")) if f[4] else None) for f in found]
+
+
 def test_mixing(spark):
     rng = random.Random(6)
     rows = ODD + [(100 + i, "w " * rng.randint(0, 60), rng.choice(["a", "b", "c", None])) for i in range(200)]
@@ -170,6 +205,7 @@ def test_mixing(spark):
     for r in a:
         by[r.target, r.source_size][0] += r.taken
     assert all(abs(v[0] - t) <= 1 for (t, _), v in by.items())
+    assert collections.Counter((r.doc_id, r["size"], r.source_size, round(r.target, 6), r.taken, r.shard) for r in a) == collections.Counter(slow_takes(rows, words, 50, 4))
     mixed = mixing.mix(docs(spark, rows), block_words=50, shard_blocks=4)
     assert mixed.columns == docs(spark, rows).columns and mixed.count() > len(rows) / 2
     assert mixing.takes(docs(spark, [])).count() == 0 and mixing.mix(docs(spark, [])).count() == 0
@@ -302,6 +338,28 @@ def test_top_k(spark):
     assert topk.top_k(vectors(spark, []), F.col("vec_id") % 50 == 0).count() == 0
 
 
+def test_exact_vectors_are_read_only_where_bounds_leave_a_doubt(tmp_path):
+    import pyarrow.fs
+
+    rng = np.random.default_rng(4)
+    x = rng.integers(-40, 40, (4096, 16))
+    x[7] = 120 * np.sign(x[9])
+    (tmp_path / "v").write_bytes(x.astype("<i8").tobytes())
+    ids, q = np.arange(4096), np.stack([x[9], x[50]])
+    exact = topk.ExactRows(pyarrow.fs.LocalFileSystem(), str(tmp_path / "v"), 4096, 16)
+    monkey, topk.READ = topk.READ, 0
+    try:
+        best = topk.Best(2, 5)
+        topk.search_block(best, np.array([9, 50]), q, ids, exact, *topk.approximate(x))
+    finally:
+        topk.READ = monkey
+        exact.close()
+    for r, own in enumerate((9, 50)):
+        scores = sorted((-int(x[i] @ q[r]), i) for i in range(4096) if i != own)[:5]
+        assert list(zip((-best.score[r]).tolist(), best.id[r].tolist(), strict=True)) == scores
+    assert 10 <= exact.read < 2 * 4096 / 4
+
+
 def pages(spark, rows):
     return spark.createDataFrame([(i, u, h, "x") for i, u, h in rows], "page_id long, url string, html string, digest string")
 
