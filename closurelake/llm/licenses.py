@@ -4,10 +4,11 @@ Paragraphs (lines between blank lines, and each line on its own) are described b
 trigrams. A multinomial logistic regression tells licence families from one another and from ``unknown``. It is
 trained here on variants of the family templates below (words dropped, names and years filled in, text around them)
 against paragraphs that no template explains, and its confidence is calibrated by a temperature fitted on variants
-held out. All families are compared with every paragraph, and each one that is confirmed is reported: by an SPDX
+held out; pieces of templates are ``unknown``, whose confidence counts how often the comparison misses a family. All families are compared with every paragraph, and each one that is confirmed is reported: by an SPDX
 identifier or by its name and version in one of the usual wordings (share 1), or by the share of a template's word
-bigrams found in the paragraph, in order, of at least ``confirm``. The second way takes the best of families that differ
-in a few words only, and none whose distinguishing words differ. A paragraph without any of them is ``unknown``.
+bigrams found in the paragraph, in order, of at least ``confirm``. The second way is only for
+families that the classifier gives the chance of a confirmed one, takes the likeliest of families that differ in a few
+words only, and none whose distinguishing words differ. A name that the text denies does not count. A paragraph without any of them is ``unknown``.
 
 Only paragraphs with a word of the trade (a word that starts like licen, copyright, permission ..., or the short name of
 a licence) are compared: every template and every name has one, so no confirmed match is lost.
@@ -41,7 +42,12 @@ TEMPLATES: dict[str, tuple[str, ...]] = {
     "GPL-3.0": ("This work is licensed under the GNU General Public License, version 3", "SPDX-License-Identifier: GPL-3.0-only"),
     "LGPL-3.0": ("This library is licensed under the GNU Lesser General Public License, version 3", "SPDX-License-Identifier: LGPL-3.0-only"),
     "AGPL-3.0": ("This program is licensed under the GNU Affero General Public License, version 3", "SPDX-License-Identifier: AGPL-3.0-only"),
-    "BSD-3-Clause": ("Released under the BSD 3-Clause License", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met", "SPDX-License-Identifier: BSD-3-Clause"),
+    "BSD-3-Clause": ("Released under the BSD 3-Clause License", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. 3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission", "SPDX-License-Identifier: BSD-3-Clause"),
+    "BSD-2-Clause": ("Released under the BSD 2-Clause License", "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. THIS SOFTWARE IS PROVIDED", "SPDX-License-Identifier: BSD-2-Clause"),
+    "LGPL-2.1": ("This library is licensed under the GNU Lesser General Public License, version 2.1", "SPDX-License-Identifier: LGPL-2.1-only"),
+    "ISC": ("Released under the ISC License", "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies", "SPDX-License-Identifier: ISC"),
+    "EPL-2.0": ("This program and the accompanying materials are made available under the terms of the Eclipse Public License 2.0", "SPDX-License-Identifier: EPL-2.0"),
+    "Unlicense": ("This is free and unencumbered software released into the public domain", "SPDX-License-Identifier: Unlicense"),
     "MPL-2.0": ("This Source Code Form is subject to the terms of the Mozilla Public License, version 2.0", "SPDX-License-Identifier: MPL-2.0"),
     "CC-BY-4.0": ("Licensed under CC BY 4.0", "This work is licensed under a Creative Commons Attribution 4.0 International License"),
     "CC-BY-SA-4.0": ("Licensed under CC BY-SA 4.0", "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License"),
@@ -55,7 +61,7 @@ OTHERS = (
     "copyright law differs between countries", "the software license market grew in version 2 of the report", "without warranty claims may be refused", "released under pressure from the public",
     "redistribution of income is debated", "license plates of the general public", "this work is published in version 3", "licensed teachers may apply", "the foundation gave its permission", "rights are reserved for members only",
 )
-_TRADE = re.compile(r"licen[cs]|copyright|permission|redistribut|public domain|spdx|creative commons|\bcc[ -]?(?:by|0|zero)\b|gpl|\bapache|\bmpl\b|\bbsd\b", re.IGNORECASE)
+_TRADE = re.compile(r"licen[cs]|copyright|permission|redistribut|public domain|spdx|creative commons|\bcc[ -]?(?:by|0|zero)\b|gpl|\bapache|\bmpl\b|\bbsd\b|\bepl\b|\bisc\b|unencumbered|unlicense", re.IGNORECASE)
 
 
 def _gnu(name: str, short: str, version: str) -> str:
@@ -76,6 +82,11 @@ NAMES = {
     "LGPL-3.0": _gnu("lesser general public", "lgpl", "3"),
     "AGPL-3.0": _gnu("affero general public", "agpl", "3"),
     "BSD-3-Clause": r"\b(?:bsd 3 clause|3 clause bsd|three clause bsd|bsd three clause|new bsd licen[cs]e|modified bsd licen[cs]e|revised bsd licen[cs]e)\b",
+    "BSD-2-Clause": r"\b(?:bsd 2 clause|2 clause bsd|two clause bsd|bsd two clause|simplified bsd licen[cs]e|freebsd licen[cs]e)\b",
+    "LGPL-2.1": _gnu("lesser general public", "lgpl", r"2\.1"),
+    "ISC": r"\bisc licen[cs]ed? |\bopensource org licenses isc ",
+    "EPL-2.0": r"\beclipse public licen[cs]e (?:epl )?(?: ?version |v )?2(?:\.0)? |\bepl (?:version |v )?2(?:\.0)? ",
+    "Unlicense": r"\bthe unlicense |\bunlicense org ",
     "MPL-2.0": r"\bmozilla public licen[cs]e (?:mpl )?(?:version |v )?2(?:\.0)? |\bmpl (?:version |v )?2(?:\.0)? |\bmplv 2(?:\.0)? ",
     "CC-BY-4.0": _cc("", ""),
     "CC-BY-SA-4.0": _cc(" share ?alike", " sa"),
@@ -88,7 +99,9 @@ _IDS = {f.lower(): f for f in NAMES if f != "proprietary"} | {f"{f.lower()}{x}":
 _EXPRESSION = re.compile(r"(?:spdx-license-identifier|\blicen[cs]es?)[\"']?\s*[:=]\s*[\"'(]*([\w.+-]+[)\"']*(?:\s+(?:or|and|with)\s+\(*[\w.+-]+[)\"']*)*)", re.IGNORECASE)
 _BARE_ID = re.compile(r"(?<![\w.-])(?:" + "|".join(sorted((re.escape(x) for x in _IDS if x != "mit"), key=len, reverse=True)) + r")(?![\w+-])", re.IGNORECASE)
 #: Families that differ from one another in a few words, and these words.
-_GROUPS = {f: "gnu" if "GPL" in f else "cc" if f.startswith("CC-") else f for f in NAMES}
+_GROUPS = {f: "gnu" if "GPL" in f else "cc" if f.startswith("CC-") else "bsd" if f.startswith("BSD-") else f for f in NAMES}
+#: A name behind one of these words, at most three words before it, names no licence of the text.
+_DENIED = re.compile(r"\b(?:not|never|no longer|isn t|aren t)(?: \w+){0,3} $")
 _TELLING = (("lesser", "lgpl", "library"), ("affero", "agpl"), ("sa", "sharealike", "alike"), ("nc", "noncommercial", "commercial"), ("nd", "noderivatives", "noderivs", "derivatives"))
 _WORD = re.compile(r"[a-z]+|\d+(?:\.\d+)*")
 
@@ -121,6 +134,9 @@ class Classifier:
     bias: np.ndarray
     temperature: float = 1.0
     confirm: float = CONFIRM
+    #: the chance below which a family is not compared, and how often the comparison misses a family that is there
+    least: float = 0.0
+    missed: float = 1.0
 
     def logits(self, words: list[str]) -> np.ndarray:
         g = grams(words)
@@ -139,14 +155,17 @@ class Classifier:
         for family, span in named(paragraph, words).items():
             k = self.families.index(family)
             found[family] = max(float(p[k]), float(self.chances(span)[k])), 1.0
-        groups = {_GROUPS[f] for f in found}
+        groups = {_GROUPS[f] for f in (*found, *denied(words))}
         best: dict[str, tuple[float, float, str]] = {}
         for family, group in _GROUPS.items():
-            if group not in groups and (share := template_share(family, words)) >= self.confirm:
-                best[group] = max(best.get(group, (0.0, 0.0, "")), (share, float(p[self.families.index(family)]), family))
-        found |= {family: (chance, share) for share, chance, family in best.values()}
+            # the classifier chooses among neighbours, the comparison confirms; a paragraph that it calls unknown has none
+            chance = float(p[self.families.index(family)])
+            if group not in groups and chance >= self.least and (share := template_share(family, words)) >= self.confirm:
+                best[group] = max(best.get(group, (0.0, 0.0, "")), (chance, share, family))
+        found |= {family: (chance, share) for chance, share, family in best.values()}
         if not found:
-            return [(UNKNOWN, float(p[self.families.index(UNKNOWN)]), 0.0)]
+            unknown = float(p[self.families.index(UNKNOWN)])
+            return [(UNKNOWN, unknown / (unknown + self.missed * (1 - unknown)), 0.0)]  # given that no family was confirmed
         return sorted(((f, c, s) for f, (c, s) in found.items()), key=lambda x: (-x[2], -x[1], x[0]))
 
     def predict(self, paragraph: str) -> tuple[str, float, float]:
@@ -160,11 +179,22 @@ def named(paragraph: str, words: list[str]) -> dict[str, list[str]]:
     found = {_IDS[x.lower()]: words_of(x) for x in [*ids, *_BARE_ID.findall(paragraph)] if x.lower() in _IDS}
     joined = " ".join(words) + " "
     for family, pattern in _NAMES.items():
-        if family not in found and (m := pattern.search(joined)):
+        if family not in found and (m := next((m for m in pattern.finditer(joined) if not _DENIED.search(joined[: m.start()])), None)):
             found[family] = m[0].split()
     return found
 
 
+def denied(words: list[str]) -> set[str]:
+    """The families that a paragraph names only to deny them."""
+    joined = " ".join(words) + " "
+    out = set()
+    for family, pattern in _NAMES.items():
+        starts = [m.start() for m in pattern.finditer(joined)]
+        if starts and all(_DENIED.search(joined[:a]) for a in starts):
+            out.add(family)
+    return out
+
+
 _BIGRAMS = {f: [list(zip(w, w[1:], strict=False)) for w in map(words_of, ts)] for f, ts in TEMPLATES.items()}
 #: Words that tell a family from its neighbours; a match must have those of its template and no neighbour's.
 _VERSIONS = re.compile(r"\d")
@@ -210,18 +240,23 @@ def train(seed: int = 3, variants: int = VARIANTS, steps: int = 150, ridge: floa
         for _ in range(variants if f != UNKNOWN else variants * 4):
             if f != UNKNOWN:
                 text = _variant(rng.choice(TEMPLATES[f]), rng)
-            elif rng.random() < 0.5:
+            elif (kind := rng.random()) < 0.4:
                 text = _variant(rng.choice(OTHERS), rng)
+            elif kind < 0.7:  # a piece of a template among other words: less than what confirms a family
+                words = rng.choice(TEMPLATES[rng.choice(families[:-1])]).split()
+                n = max(1, int(len(words) * rng.uniform(0.15, 0.5)))
+                at = rng.randrange(len(words) - n + 1)
+                text = " ".join([*rng.choice(OTHERS).split(), *words[at : at + n], *rng.choice(OTHERS).split()])
             else:  # words of the trade in no order
                 text = " ".join(rng.choice(bag) for _ in range(rng.randint(3, 20)))
-            rows.append((grams(words_of(text)), k))
+            rows.append((grams(words_of(text)), k, text))
     rng.shuffle(rows)
     held, fit = rows[::5], [r for i, r in enumerate(rows) if i % 5]
     x = np.zeros((len(fit), BUCKETS), np.float32)
-    for i, (g, _) in enumerate(fit):
+    for i, (g, _, _) in enumerate(fit):
         x[i, g] = 1 / max(1.0, len(g) ** 0.5)
     used = np.flatnonzero(x.any(0))
-    x, y = x[:, used], np.array([k for _, k in fit])
+    x, y = x[:, used], np.array([k for _, k, _ in fit])
     w, b = np.zeros((len(used), len(families))), np.zeros(len(families))
     one = np.eye(len(families))[y]
     for step in range(steps):  # full-batch gradient descent with momentum-free decay
@@ -234,8 +269,8 @@ def train(seed: int = 3, variants: int = VARIANTS, steps: int = 150, ridge: floa
     weights = np.zeros((BUCKETS, len(families)))
     weights[used] = w
     c = Classifier(families, weights, b)
-    z = np.array([weights[g].sum(0) / max(1.0, len(g) ** 0.5) + b for g, _ in held])
-    yh = np.array([k for _, k in held])
+    z = np.array([weights[g].sum(0) / max(1.0, len(g) ** 0.5) + b for g, _, _ in held])
+    yh = np.array([k for _, k, _ in held])
 
     def loss(t: float) -> float:
         s = z / t
@@ -243,6 +278,10 @@ def train(seed: int = 3, variants: int = VARIANTS, steps: int = 150, ridge: floa
         return float((np.log(np.exp(s).sum(1)) - s[np.arange(len(yh)), yh]).mean())
 
     c.temperature = min((0.25 * 1.1**i for i in range(40)), key=loss)
+    # the least chance that a confirmed family of the held-out variants has, and how many of these are not confirmed
+    true = [(c.chances(words_of(t))[k], template_share(families[k], words_of(t)) >= c.confirm or families[k] in named(t, words_of(t))) for _, k, t in held if families[k] != UNKNOWN]
+    c.least = float(np.quantile([p for p, ok in true if ok], 0.005))
+    c.missed = max(1e-3, sum(not ok for _, ok in true) / len(true))
     return c
 
 

@@ -488,6 +488,8 @@ def test_licenses_in_usual_wording(spark):
         ("Creative Commons Attribution-ShareAlike 4.0 International", {"CC-BY-SA-4.0"}), ("CC0 1.0 Universal", {"CC0-1.0"}), ("Code: MIT License;\ntexts: CC BY-SA 4.0", {"MIT", "CC-BY-SA-4.0"}),
         ("Licensed under CC BY-ND 4.0", {"unknown"}), ("Licensed under CC BY-NC-SA 4.0", {"unknown"}), ("GNU General Public License, version 1", {"unknown"}),
         ("Copyright law differs between countries", {"unknown"}), ("Licence fees were raised", {"unknown"}),
+        ("NOT released under the MIT License", {"unknown"}), ("This is not licensed under the GPLv3", {"unknown"}), ("Simplified BSD License", {"BSD-2-Clause"}), ("GNU Lesser General Public License v2.1", {"LGPL-2.1"}), ("Released under the ISC License", {"ISC"}), ("Eclipse Public License 2.0", {"EPL-2.0"}),
+        (licenses.TEMPLATES["BSD-2-Clause"][1], {"BSD-2-Clause"}), (licenses.TEMPLATES["BSD-3-Clause"][2], {"BSD-3-Clause"}), (licenses.TEMPLATES["ISC"][1], {"ISC"}), (licenses.TEMPLATES["Unlicense"][0], {"Unlicense"}),
     ]
     for text, want in usual:
         assert {f for f, _, _ in c.families_of(text.replace("\n", " "))} == want, text
@@ -495,6 +497,28 @@ def test_licenses_in_usual_wording(spark):
     assert {(i, f) for i, (_, want) in enumerate(usual) for f in want} <= got
 
 
+def test_license_chances_are_calibrated():
+    """Of the paragraphs given a chance, about that share is right; a piece of a template is unknown, and said to be so."""
+    c = licenses.train()
+    rng = random.Random(5)
+    texts = [(licenses._variant(rng.choice(ts), rng), f) for f, ts in licenses.TEMPLATES.items() for _ in range(40)] + [(licenses._variant(rng.choice(licenses.OTHERS), rng), "unknown") for _ in range(200)]
+    p = np.array([c.chances(licenses.words_of(t)) for t, _ in texts])
+    right = np.array([c.families[k] == f for k, (_, f) in zip(p.argmax(1), texts, strict=True)])
+    assert right.mean() > 0.95 and abs(p.max(1).mean() - right.mean()) < 0.1
+    for text in ("the terms of the license are met by the following conditions", "you may not use this file on the train"):
+        family, chance, _ = c.predict(text)
+        assert family == "unknown" and chance > 0.5
+
+
+def test_license_recall_on_documents(spark, sf):
+    """Every line of the table that names a licence in words is found with its family."""
+    wanted = {"gnu general public license, version 3": "GPL-3.0", "cc by-nc 4.0": "CC-BY-NC-4.0", "mit license": "MIT", "apache license, version 2.0": "Apache-2.0"}
+    table = spark.read.parquet(f"{sf.replace('0.001', '0.01')}/documents.parquet").select("doc_id", "text")
+    truth = {(r.doc_id, f) for r in table.collect() for n, f in wanted.items() if n in (r.text or "").lower()}
+    got = {(r.doc_id, r.family) for r in licenses.scan(table).collect()}
+    assert len(truth) > 10 and len(truth & got) >= 0.9 * len(truth)
+
+
 def test_rare_toxic_words_are_learnt_whatever_the_number_of_labels(spark):
     rng = random.Random(4)
     counts = {"zorgle": (19_000, 0), "blivet": (39, 0), "common": (4000, 30_000)}
