@@ -65,13 +65,49 @@ def plan_blocks(sizes: DataFrame, memory: int, fill: float = 0.5, node: str = "n
     return placed.groupBy("block").agg(F.min("node").alias("first_node"), F.count(F.lit(1)).alias("nodes"), F.sum("size").alias("size"))
 
 
-def densify(arcs: DataFrame, src: str = "src", dst: str = "dst") -> DataFrame:
-    """(key, node): keys of any orderable type numbered 0, 1, ... in their order, without a global window."""
+def densify(arcs: DataFrame, src: str = "src", dst: str = "dst", order: str = "natural", given: DataFrame | None = None) -> DataFrame:
+    """(key, node): keys of any orderable type numbered 0, 1, ..., without a global window.
+
+    ``order``: "natural", the keys' own; "hash", none; "bfs", by the fewest arcs from a node without arcs into it (nodes on
+    cycles that none reaches come last), which keeps arcs short; "topological", by the most arcs, for acyclic relations;
+    "given", by column ``place`` of ``given`` (key, place).
+    """
     keys = arcs.select(F.col(src).alias("key")).unionByName(arcs.select(F.col(dst).alias("key"))).where("key is not null").distinct()
-    ranged = materialize(keys.repartitionByRange(shuffle_width(arcs.sparkSession), "key").withColumn("part", F.spark_partition_id()), "keys")
+    if order == "natural":
+        placed = keys.withColumn("place", F.lit(0))
+    elif order == "hash":
+        placed = keys.withColumn("place", F.xxhash64("key"))
+    elif order == "given":
+        placed = keys.join(given.select("key", "place"), "key", "left")
+    else:
+        placed = keys.join(_levels(arcs.select(F.col(src).alias("src"), F.col(dst).alias("dst")).dropna().distinct(), order), "key", "left").withColumn("place", F.coalesce("place", F.lit(1 << 62)))
+    ranged = materialize(placed.repartitionByRange(shuffle_width(arcs.sparkSession), "place", "key").withColumn("part", F.spark_partition_id()), "keys")
     before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     offsets = ranged.groupBy("part").agg(F.count(F.lit(1)).alias("n")).select("part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before"))  # a row a partition
-    return ranged.join(F.broadcast(offsets), "part").select("key", (F.row_number().over(Window.partitionBy("part").orderBy("key")) - 1 + F.col("before")).cast("long").alias("node"))
+    return ranged.join(F.broadcast(offsets), "part").select("key", (F.row_number().over(Window.partitionBy("part").orderBy("place", "key")) - 1 + F.col("before")).cast("long").alias("node"))
+
+
+def _levels(arcs: DataFrame, order: str) -> DataFrame:
+    """(key, place): the level of each node, a round a level. "topological": a node leaves when no arc into it is left."""
+    if order not in ("bfs", "topological"):
+        raise ValueError(f"unknown order {order}")
+    left = materialize(arcs.where("src <> dst") if order == "bfs" else arcs, "level-arcs")
+    heads = left.select(F.col("dst").alias("key")).distinct()
+    front = materialize(left.select(F.col("src").alias("key")).distinct().join(heads, "key", "left_anti"), "level")
+    done, level = front.withColumn("place", F.lit(0).cast("long")), 0
+    while front.limit(1).count():
+        level += 1
+        if order == "bfs":
+            front = left.join(front.withColumnRenamed("key", "src"), "src", "left_semi").select(F.col("dst").alias("key")).distinct().join(done, "key", "left_anti")
+        else:
+            rest = materialize(left.join(front.withColumnRenamed("key", "src"), "src", "left_anti"), "level-arcs")
+            front = left.select(F.col("dst").alias("key")).distinct().join(rest.select(F.col("dst").alias("key")), "key", "left_anti")
+            left = rest
+        front = materialize(front, "level")
+        done = done.unionByName(front.withColumn("place", F.lit(level).cast("long")))
+    if order == "topological" and left.limit(1).count():
+        raise ValueError("a topological order needs an acyclic relation")
+    return done
 
 
 def chunked_lists(pairs: DataFrame, node: str = "src", other: str = "dst", chunk: int = 100_000) -> DataFrame:

@@ -10,15 +10,16 @@ from pyspark.sql import functions as F
 
 from closurelake import algebra as A
 from closurelake.functions import sql as sql_functions
+from closurelake.functions.lists import merge_sorted_lists
 from closurelake.model import ClosureOptions
 from closurelake.operators import direct, iterative, layout, reach
 from closurelake.operators.paths import expand_paths
-from closurelake.plans import iomodel, orders
-from closurelake.runtime import load_table, materialize, ship_package
+from closurelake.plans import iomodel, orders, sparkcost
+from closurelake.runtime import load_table, materialize, scratch, ship_package
 from closurelake.sources import arcs as sources
 from closurelake.sources import generators
 from closurelake.sources.fixtures import FIXTURES, fixture, views
-from closurelake.streaming.incremental import IncrementalClosure
+from closurelake.streaming.incremental import IncrementalClosure, count_late, successor_arcs, unique_arcs, windowed_closure
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -103,12 +104,22 @@ def _discard(spark, sf_dir):
     return _differences(a, b)
 
 
+for _label, _method, _options in (
+    ("pruned", direct.column_block_closure_pruned, {}), ("rowblock_save", direct.row_block_closure, {"on_discard": "save"}),
+    ("rowblock_right", direct.row_block_closure, {"schedule": "right"}), ("colblock_save", direct.column_block_closure, {"on_discard": "save"}),
+):
+
+    @query(f"dynamic_{_label}_h10", closed("h10") + f"SELECT {_SUMS} FROM t")
+    def _dynamic(spark, sf_dir, method=_method, options=_options):
+        return summed(method(fixture(spark, sf_dir, "h10"), options=ClosureOptions(partitioning="dynamic", memory_pairs=20_000, blocks=3, **options)).pairs)
+
+
 @query("rowblock_other_second_pass_h10", closed("h10") + f"SELECT {_SUMS} FROM t")
 def _other_pass(spark, sf_dir):
     return summed(direct.row_block_closure(fixture(spark, sf_dir, "h10"), options=ClosureOptions(bounds=[100, 250], bounds_pass2=[50, 120, 300])).pairs)
 
 
-for _g in ("h10", "m10"):
+for _g in ("h10", "m10", "m1"):
 
     @query(f"reverse_{_g}", closed(_g) + f"SELECT {_SUMS} FROM (SELECT dst AS src, src AS dst FROM t) r")
     def _reverse(spark, sf_dir, g=_g):
@@ -120,14 +131,23 @@ def _forward(spark, sf_dir):
     return summed(direct.column_block_closure_pruned(fixture(spark, sf_dir, "h10"), options=ClosureOptions(reverse="none")).pairs)
 
 
-@query("lists_t10", closed("t10") + "SELECT src AS node, CAST(0 AS INT) AS chunk, list_sort(list(dst)) AS list FROM t GROUP BY src")
-def _lists(spark, sf_dir):
-    return direct.row_block_closure(fixture(spark, sf_dir, "t10")).lists()
+for _g in ("t1", "t10"):
+
+    @query(f"lists_{_g}", closed(_g) + "SELECT src AS node, CAST(0 AS INT) AS chunk, list_sort(list(dst)) AS list FROM t GROUP BY src")
+    def _lists(spark, sf_dir, g=_g):
+        return direct.row_block_closure(fixture(spark, sf_dir, g)).lists()
+
+    @query(f"predlists_{_g}", closed(_g) + "SELECT dst AS node, CAST(0 AS INT) AS chunk, list_sort(list(src)) AS list FROM t GROUP BY dst")
+    def _predlists(spark, sf_dir, g=_g):
+        return layout.chunked_lists(direct.row_block_closure(fixture(spark, sf_dir, g)).pairs, "dst", "src")
 
 
-@query("predlists_t10", closed("t10") + "SELECT dst AS node, CAST(0 AS INT) AS chunk, list_sort(list(src)) AS list FROM t GROUP BY dst")
-def _predlists(spark, sf_dir):
-    return layout.chunked_lists(direct.row_block_closure(fixture(spark, sf_dir, "t10")).pairs, "dst", "src")
+@query("merged_lists_t10", closed("t10") + "SELECT a.src, list_sort(list(DISTINCT t.dst)) AS list FROM a JOIN t ON t.src = a.dst GROUP BY a.src")
+def _merged(spark, sf_dir):
+    """What the children of each node reach, merged from their lists."""
+    arcs = fixture(spark, sf_dir, "t10")
+    lists = direct.row_block_closure(arcs).lists().select(F.col("node").alias("dst"), "list")
+    return arcs.join(lists, "dst").groupBy("src").agg(merge_sorted_lists("list").alias("list"))
 
 
 _PATHS = "WITH RECURSIVE a AS ({fixture}), t(src, dst, val) USING KEY (src, dst) AS (SELECT src, dst, val FROM a UNION SELECT n.src, n.dst, {best}(n.val) FROM (SELECT t.src, a.dst, {along} AS val FROM t JOIN a ON t.dst = a.src) n LEFT JOIN recurring.t r ON r.src = n.src AND r.dst = n.dst WHERE r.val IS NULL OR n.val {wins} r.val GROUP BY n.src, n.dst) "
@@ -184,6 +204,25 @@ def _critical(spark, sf_dir):
     return _valued(direct.row_block_closure(fixture(spark, sf_dir, "t1w"), val="val", options=ClosureOptions(algebra=A.CRITICAL)).pairs)
 
 
+_GAP = FIXTURES["evgap"]
+
+
+@query("critical_evnext", _LONGEST.format(fixture=_GAP) + f"SELECT {_VALUED} FROM m")
+def _critical_events(spark, sf_dir):
+    """The longest time from an event to each later one of its user, as the sum of the gaps between."""
+    gaps = load_table(spark, sf_dir, "events").select("user_id", "event_id", F.col("ts").cast("timestamp").alias("ts"))
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    second = lambda c: F.unix_seconds(F.date_trunc("second", c))
+    arcs = gaps.select(F.col("event_id").alias("src"), F.lead("event_id").over(w).alias("dst"), (second(F.lead("ts").over(w)) - second(F.col("ts"))).alias("val")).where("dst is not null")
+    return _valued(direct.row_block_closure(arcs, val="val", options=ClosureOptions(algebra=A.CRITICAL)).pairs)
+
+
+@query("shortest_m1")
+def _routes(spark, sf_dir):
+    """Routes: shortest distances between all parts on the circle, along arcs to nearby ones."""
+    return _valued(direct.row_block_closure(fixture(spark, sf_dir, "m1w"), val="val", options=ClosureOptions(algebra=A.SHORTEST)).pairs)
+
+
 @query("count_paths_t10", closed("t10") + "SELECT count(*) AS pairs, CAST(count(*) AS BIGINT) AS paths FROM t")
 def _paths(spark, sf_dir):
     one = fixture(spark, sf_dir, "t10").withColumn("val", F.lit(1).cast("bigint"))
@@ -687,6 +726,89 @@ def _stream(spark, sf_dir):
     return summed(kept.pairs)
 
 
+def _arrivals(spark, rows: DataFrame, parts: list, start) -> None:
+    """Files that arrive one part after another; ``start`` begins a streaming query over what has arrived and runs it out."""
+    path, state = scratch(spark, "arrivals"), scratch(spark, "stream")
+    for part in parts:
+        rows.where(part).write.mode("append").parquet(path)
+        start(spark.readStream.schema(rows.schema).parquet(path)).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+
+
+@query("stream_late_events", "WITH m AS (SELECT max(ts) - INTERVAL 10 MINUTE AS w FROM events WHERE event_type <> 'error'), l AS (SELECT count(*) AS late FROM events, m WHERE event_type = 'error' AND time_bucket(INTERVAL 1 HOUR, ts, TIMESTAMP '1970-01-01') + INTERVAL 1 HOUR <= w) SELECT (SELECT count(*) FROM events) AS events, (SELECT count(*) FROM events) - late AS counted, late FROM l")
+def _late(spark, sf_dir):
+    """Errors arrive last; those whose hour the watermark has closed by then are dropped and counted."""
+    events, out = load_table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp")), scratch(spark, "window-counts")
+
+    def keep(batch, i):
+        batch.select("window.start", "n").write.mode("append").parquet(out)
+
+    _arrivals(spark, events, ["event_type <> 'error'", "event_type = 'error'"], lambda s: count_late(s, "ts", "10 minutes", "1 hour", []).writeStream.outputMode("update").foreachBatch(keep))
+    counted = spark.read.parquet(out).groupBy("start").agg(F.max("n").alias("n")).agg(F.sum("n").alias("counted"))
+    return counted.crossJoin(events.agg(F.count(F.lit(1)).alias("events"))).select("events", "counted", (F.col("events") - F.col("counted")).alias("late"))  # one row each
+
+
+@query("stream_successors_events", FIXTURES["evnext"])
+def _successors(spark, sf_dir):
+    """The next event of the same user, over two arrivals: the state of a user is the last event."""
+    events, out = load_table(spark, sf_dir, "events").select("user_id", F.col("ts").cast("timestamp").alias("ts"), "event_id"), scratch(spark, "successors")
+    _arrivals(spark, events, ["ts < timestamp'2024-01-15'", "ts >= timestamp'2024-01-15'"], lambda s: successor_arcs(s, "user_id", "ts", "event_id").writeStream.foreachBatch(lambda b, _: b.write.mode("append").parquet(out)))
+    return spark.read.parquet(out).where("not late").select("src", "dst")
+
+
+@query("stream_unique_arcs_events", "SELECT DISTINCT user_id AS src, CAST(json_extract(props, '$.k') AS BIGINT) AS dst FROM events WHERE json_extract(props, '$.k') IS NOT NULL")
+def _unique(spark, sf_dir):
+    """Arcs user to key from a stream, once each."""
+    events, out = load_table(spark, sf_dir, "events").select(F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").alias("src"), F.get_json_object("props", "$.k").cast("bigint").alias("dst")).where("dst is not null"), scratch(spark, "unique-arcs")
+    _arrivals(spark, events, ["ts < timestamp'2024-01-15'", "ts >= timestamp'2024-01-15'"], lambda s: unique_arcs(s, "ts", "60 days").writeStream.foreachBatch(lambda b, _: b.select("src", "dst").write.mode("append").parquet(out)))
+    return spark.read.parquet(out)
+
+
+@query("windowed_closure_events", "SELECT time_bucket(INTERVAL 1 DAY, a.ts, TIMESTAMP '1970-01-01') AS window_start, a.event_id AS src, b.event_id AS dst FROM events a JOIN events b ON a.user_id = b.user_id AND time_bucket(INTERVAL 1 DAY, a.ts, TIMESTAMP '1970-01-01') = time_bucket(INTERVAL 1 DAY, b.ts, TIMESTAMP '1970-01-01') AND (a.ts, a.event_id) < (b.ts, b.event_id)")
+def _windowed(spark, sf_dir):
+    return windowed_closure(load_table(spark, sf_dir, "events"), "user_id", "ts", "event_id", "1 day").withColumn("window_start", F.col("window_start").cast("timestamp_ntz"))
+
+
+@query("deleted_arcs_t10", f"WITH RECURSIVE a AS (SELECT src, dst FROM ({FIXTURES['t10']}) WHERE dst NOT IN (SELECT p_partkey FROM part WHERE p_size > 40)), t AS (SELECT src, dst FROM a UNION SELECT t.src, a.dst FROM t JOIN a ON t.dst = a.src) SELECT src, dst FROM t")
+def _deleted(spark, sf_dir):
+    """Arcs are taken away from a kept closure; only lists that reached them are made anew."""
+    arcs = materialize(fixture(spark, sf_dir, "t10"), "arcs")
+    large = load_table(spark, sf_dir, "part").where("p_size > 40").select(F.col("p_partkey").alias("dst"))
+    kept = IncrementalClosure(spark, arcs)
+    kept.remove(arcs.join(large, "dst", "left_semi"))
+    return kept.pairs.select("src", "dst")
+
+
+@query("stream_closure_arrivals", closed("evnext") + f"SELECT {_SUMS} FROM t")
+def _stream_arrivals(spark, sf_dir):
+    """A streaming query whose batches of arcs keep the closure of all that have arrived."""
+    arcs = materialize(fixture(spark, sf_dir, "evnext").join(load_table(spark, sf_dir, "events").select(F.col("event_id").alias("src"), "event_type"), "src").select("src", "dst", "event_type"), "stream-arcs")
+    kept = IncrementalClosure(spark)
+    _arrivals(spark, arcs, ["event_type in ('view', 'click')", "event_type not in ('view', 'click')"], lambda s: s.select("src", "dst").writeStream.foreachBatch(lambda b, _: kept.add(b)))
+    return summed(kept.pairs)
+
+
+@query("densify_given_orders", "SELECT key, row_number() OVER (ORDER BY place, key) - 1 AS node FROM (SELECT o_orderkey AS key, floor(o_totalprice) AS place FROM orders)")
+def _given(spark, sf_dir):
+    """Orders numbered by their price."""
+    o = load_table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("key"), F.floor("o_totalprice").alias("place"))
+    return layout.densify(o.select(F.col("key").alias("src"), F.col("key").alias("dst")), order="given", given=o)
+
+
+for _o in ("bfs", "topological"):
+
+    @query(f"densify_{_o}_t10", closed("t10", more=", d AS (SELECT dst AS key, count(*) AS level FROM t GROUP BY dst UNION SELECT src, 0 FROM a WHERE src NOT IN (SELECT dst FROM a))") + "SELECT key, row_number() OVER (ORDER BY level, key) - 1 AS node FROM d")
+    def _numbered(spark, sf_dir, o=_o):
+        """In a tree the levels of both orders are the depths."""
+        return layout.densify(fixture(spark, sf_dir, "t10"), order=o)
+
+
+@query("engine_costs_h10")
+def _engine_costs(spark, sf_dir):
+    """Experiment 2 on the engine: what each method reads, writes, shuffles and spills for one graph."""
+    arcs = materialize(fixture(spark, sf_dir, "h10"), "arcs")
+    return sparkcost.compare(spark, arcs, {"row_block": direct.row_block_closure, "column_block": direct.column_block_closure, "column_block_pruned": direct.column_block_closure_pruned, "logarithmic": iterative.log_closure, "squaring": iterative.squaring_closure, "seminaive": iterative.seminaive_closure})
+
+
 @query("udtf_closure_small", "WITH RECURSIVE a AS (SELECT CAST(n_regionkey AS BIGINT) AS src, CAST(n_nationkey AS BIGINT) AS dst FROM nation), t AS (SELECT src, dst FROM a UNION SELECT t.src, a.dst FROM t JOIN a ON t.dst = a.src) SELECT src, dst FROM t")
 def _udtf(spark, sf_dir):
     sql_functions.register(spark)

@@ -27,6 +27,8 @@ FIXTURES: dict[str, str] = {
     "dup": "SELECT src, dst FROM (SELECT min(doc_id) OVER (PARTITION BY md5(text)) AS src, doc_id AS dst FROM documents) q WHERE src < dst",
     "w": f"SELECT {_H10}, min(CAST(floor(l_quantity) AS BIGINT)) AS val FROM lineitem GROUP BY 1, 2",
     "rel": f"SELECT {_H10}, round(1 - min(l_discount), 4) AS val FROM lineitem GROUP BY 1, 2",
+    "evgap": "SELECT src, dst, CAST(date_part('epoch', later) AS BIGINT) - CAST(date_part('epoch', ts) AS BIGINT) AS val FROM (SELECT event_id AS src, ts, lead(event_id) OVER w AS dst, lead(ts) OVER w AS later FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)) q WHERE dst IS NOT NULL",
+    "m1w": "SELECT l_partkey AS src, (l_partkey + (CASE WHEN l_suppkey % 2 = 0 THEN 1 ELSE -1 END) * (CAST(floor(l_quantity) AS BIGINT) % 25) + (SELECT count(*) FROM part)) % (SELECT count(*) FROM part) AS dst, min(CAST(floor(l_quantity) AS BIGINT)) AS val FROM lineitem GROUP BY 1, 2",
     "t1w": f"SELECT {_T1} AS src, p_partkey AS dst, CAST(p_size AS BIGINT) AS val FROM part WHERE p_partkey > 0",
 }
 
