@@ -744,7 +744,9 @@ def _late(spark, sf_dir):
 
     _arrivals(spark, events, ["event_type <> 'error'", "event_type = 'error'"], lambda s: count_late(s, "ts", "10 minutes", "1 hour", []).writeStream.outputMode("update").foreachBatch(keep))
     counted = spark.read.parquet(out).groupBy("start").agg(F.max("n").alias("n")).agg(F.sum("n").alias("counted"))
-    return counted.crossJoin(events.agg(F.count(F.lit(1)).alias("events"))).select("events", "counted", (F.col("events") - F.col("counted")).alias("late"))  # one row each
+    none = F.lit(0).cast("bigint")
+    both = counted.select(none.alias("events"), "counted").unionByName(events.agg(F.count(F.lit(1)).alias("events")).select("events", none.alias("counted")))
+    return both.agg(F.sum("events").alias("events"), F.sum("counted").alias("counted")).withColumn("late", F.col("events") - F.col("counted"))
 
 
 @query("stream_successors_events", FIXTURES["evnext"])
