@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import gc
 import sys
 
@@ -55,7 +57,25 @@ def free_words() -> None:
     kept = sys.modules.get("closurelake.llm.tokens")
     if kept is not None and kept._ENCODERS:
         kept._ENCODERS.clear()
-        gc.collect()
+    trim()
+
+
+def trim() -> None:
+    """Give memory that is not used any more back to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # another C library than GNU's
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def lean(run):
+    """``run`` for a worker that later stages use again: what it held goes back to the system when its task has ended."""
+
+    def inner(batches):
+        yield from run(batches)
+        trim()
+
+    return inner
 
 
 def slices(batch: pa.RecordBatch, column: int, limit: int = 4 << 20):
@@ -89,7 +109,7 @@ _BYTE_CODE = _stream(256, 1 << 20)[_LOWER_LUT]
 _PLACE_CODE = _stream(64, 1 << 30) | np.uint64(1)
 
 
-def word_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, piece: int = 4 << 20) -> np.ndarray:
+def word_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, piece: int = 1 << 20) -> np.ndarray:
     """A 64-bit hash of every word with A-Z lower-cased: a sum of byte codes times place codes, finalised."""
     global _PLACE_CODE
     lengths = ends - starts

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import LOWER, as_bytes, batch_of, free_words
+from closurelake.llm.common import LOWER, as_bytes, batch_of, free_words, lean
 from closurelake.operators.skew import join_groups
 from closurelake.runtime import materialize, ship_package
 
@@ -47,7 +47,7 @@ def digests(docs: DataFrame) -> DataFrame:
             yield batch_of({"doc_id": ("long", b.column(0)), "sha": ("binary", [x[0] for x in both]), "h": ("long", np.array([x[1] for x in both], np.uint64).view(np.int64))})
 
     ship_package(docs.sparkSession)
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, sha binary, h long")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string").alias("text")).mapInArrow(lean(run), "doc_id long, sha binary, h long")
 
 
 def _places(h: np.ndarray, power: int) -> list[np.ndarray]:
@@ -81,7 +81,7 @@ def repeat_filter(hashes: DataFrame, rows: int, max_filter_bytes: int = 64 << 20
             seen += np.bincount(np.frombuffer(x, np.uint16), minlength=1 << SEGMENT).astype(np.int32)
         return pa.Table.from_batches([batch_of({"segment": ("long", [table.column("segment")[0].as_py()]), "bits": ("binary", [np.packbits(seen > 1).tobytes()])})])
 
-    built = hashes.select("h").mapInArrow(local, "segment long, places binary").groupBy("segment").applyInArrow(merge, "segment long, bits binary")
+    built = hashes.select("h").mapInArrow(lean(local), "segment long, places binary").groupBy("segment").applyInArrow(merge, "segment long, bits binary")
     filters = [np.zeros((1 << power) // 8, np.uint8) for _ in range(HASHES)]
     width = (1 << SEGMENT) // 8
     for r in built.toLocalIterator():  # at most max_filter_bytes in all
@@ -127,7 +127,7 @@ def drop_copies(docs: DataFrame, max_filter_bytes: int = 64 << 20) -> DataFrame:
     """The documents without exact copies, all columns kept; only possibly repeated rows are shuffled."""
     rows, filters, probed, groups = _two_passes(docs, max_filter_bytes)
     schema = docs.schema
-    at, tx = docs.columns.index("doc_id"), docs.columns.index("text")
+    at, tx = (([c.lower() for c in docs.columns]).index(c) for c in ("doc_id", "text"))
 
     def flag(batches):
         free_words()
@@ -136,7 +136,7 @@ def drop_copies(docs: DataFrame, max_filter_bytes: int = 64 << 20) -> DataFrame:
             h = np.array([x[1] for x in both], np.uint64)
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array([x[0] for x in both], pa.binary()), pa.array(_probe(filters.value, h))], names=[*b.schema.names, "__sha", "__maybe"])
 
-    flagged = docs.mapInArrow(flag, type(schema)(schema.fields[:]).add("__sha", "binary").add("__maybe", "boolean"))
+    flagged = docs.mapInArrow(lean(flag), type(schema)(schema.fields[:]).add("__sha", "binary").add("__maybe", "boolean"))
     lost = join_groups(probed.where("maybe").select("doc_id", "sha"), groups, "sha", rows, "group_size", outer=False).where(~F.col("doc_id").eqNullSafe(F.col("keep_id"))).select(F.col("doc_id").alias("__id"), F.col("sha").alias("__lost"))
     name = docs.columns[at]
     once = flagged.where("__maybe").dropDuplicates([name, "__sha"])

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import batch_of, free_words, mix64, slices, word_counts
+from closurelake.llm.common import batch_of, free_words, lean, mix64, slices, word_counts
 from closurelake.operators.skew import join_groups
 from closurelake.runtime import materialize, ship_package, shuffle_width
 
@@ -143,7 +143,7 @@ def sizes(docs: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(np.concatenate(count) if count else [], pa.int64())], names=["doc_id", "k", "h", "size"])
 
     ship_package(docs.sparkSession)
-    return docs.select(F.col("doc_id").cast("long"), _key().alias("k"), _place().alias("h"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, k string, h double, size long")
+    return docs.select(F.col("doc_id").cast("long"), _key().alias("k"), _place().alias("h"), F.col("text").cast("string")).mapInArrow(lean(run), "doc_id long, k string, h double, size long")
 
 
 def _key():
@@ -162,7 +162,7 @@ def _placed(rows: DataFrame) -> DataFrame:
             h, n, sid = (b.column(b.schema.get_field_index(c)).to_numpy() for c in ("h", "blocks", "sid"))
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(places(h, n, sid.astype(np.int64)))], names=[*b.schema.names, "place"])
 
-    return rows.mapInArrow(run, type(rows.schema)(rows.schema.fields[:]).add("place", "long"))
+    return rows.mapInArrow(lean(run), type(rows.schema)(rows.schema.fields[:]).add("place", "long"))
 
 
 def places(h: np.ndarray, blocks: np.ndarray, sid: np.ndarray) -> np.ndarray:
@@ -256,7 +256,7 @@ def takes(docs: DataFrame, **options) -> DataFrame:
             shard = dealer.shards(sid, place, np.where(dealer.passes[sid] > 0, 0, dealer.passes[sid]))
             yield batch_of({"doc_id": ("long", b.column(0)), "size": ("long", size), "source_size": ("long", np.array(size_of)[sid]), "target": ("double", np.array(target_of)[sid]), "taken": ("long", taken), "shard": ("long", pa.array(shard, pa.int64(), mask=taken == 0))})
 
-    return narrow.mapInArrow(run, "doc_id long, size long, source_size long, target double, taken long, shard long")
+    return narrow.mapInArrow(lean(run), "doc_id long, size long, source_size long, target double, taken long, shard long")
 
 
 def mix(docs: DataFrame, **options) -> DataFrame:
@@ -290,5 +290,5 @@ def mix(docs: DataFrame, **options) -> DataFrame:
     hidden = {c: f"__d{i}" for i, c in enumerate(docs.columns)}
     rows = docs.select(*(F.col(c).alias(h) for c, h in hidden.items()), _key().alias("__k"), _place().alias("__h"), F.col("doc_id").cast("long").alias("__id"))
     schema = type(rows.schema)(rows.schema.fields[:columns]).add("__shard", "long").add("__order", "long")
-    dealt = rows.mapInArrow(deal, schema).repartition(shuffle_width(docs.sparkSession), "__shard").sortWithinPartitions("__shard", "__order")
+    dealt = rows.mapInArrow(lean(deal), schema).repartition(shuffle_width(docs.sparkSession), "__shard").sortWithinPartitions("__shard", "__order")
     return dealt.select(*(F.col(h).alias(c) for c, h in hidden.items()))

@@ -21,7 +21,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import batch_of
+from closurelake.llm.common import batch_of, lean
 from closurelake.llm.tokens import default_path, encoded, encoder
 from closurelake.runtime import materialize, ship_package
 
@@ -128,7 +128,7 @@ def pieces(docs: DataFrame, tokenizer: str | None = None, end_id: int = 1, capac
                 yield batch_of({"doc_id": ("long", b.column(0).take(pa.array(doc))), "piece": ("int", piece.astype(np.int32)), "start": ("long", at), "length": ("long", n), "ids_crc32": ("long", crc), "part": ("int", np.full(len(n), part, np.int32)), "rank": ("long", rank + seen[n])})
                 seen += np.bincount(n, minlength=capacity + 1)
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long, part int, rank long")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(lean(run), "doc_id long, piece int, start long, length long, ids_crc32 long, part int, rank long")
 
 
 def place(cut: DataFrame, capacity: int = CAPACITY) -> DataFrame:
@@ -151,7 +151,7 @@ def place(cut: DataFrame, capacity: int = CAPACITY) -> DataFrame:
 
     # a row for each task and length: as many as grow with the input, so they are never broadcast
     ranked = cut.join(offsets.hint("merge"), ["part", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("rank") + F.col("before")).alias("rank"))
-    return ranked.mapInArrow(find, "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
+    return ranked.mapInArrow(lean(find), "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
 
 
 def pack(docs: DataFrame, tokenizer: str | None = None, capacity: int = CAPACITY) -> DataFrame:
@@ -171,6 +171,6 @@ def sequences(docs: DataFrame, placed: DataFrame, tokenizer: str | None = None,
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]), pa.int32()), pa.array(ids.astype(np.int32)))
                 yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(doc)), pa.array(piece.astype(np.int32)), lists], names=["doc_id", "piece", "ids"])
 
-    cut = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, piece int, ids array<int>")
+    cut = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(lean(run), "doc_id long, piece int, ids array<int>")
     joined = cut.join(placed.select("doc_id", "piece", "sequence_id", "offset"), ["doc_id", "piece"])
     return joined.groupBy("sequence_id").agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("offset", "ids"))), lambda x: x["ids"])).alias("ids"))

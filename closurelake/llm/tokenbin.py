@@ -22,7 +22,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import batch_of
+from closurelake.llm.common import batch_of, lean
 from closurelake.llm.tokens import default_path, encoded, encoder
 from closurelake.runtime import materialize, scratch, ship_package, shuffle_width
 
@@ -175,9 +175,9 @@ def write_token_files(docs: DataFrame, base: str, tokenizer: str | None = None,
             sink.close()
             yield batch_of({"part": ("int", [part]), "file": ("string", [name]), "documents": ("long", [len(writer.docs)]), "ids": ("long", [writer.ids])})
 
-    made = keyed.mapInArrow(encode, "part int, doc_id long, crc long, ids binary")
+    made = keyed.mapInArrow(lean(encode), "part int, doc_id long, crc long, ids binary")
     dealt = made.repartitionById(parts, F.col("part")).sortWithinPartitions("part", "doc_id", "crc")
-    return materialize(dealt.mapInArrow(write, "part int, file string, documents long, ids long"), "token-manifest")
+    return materialize(dealt.mapInArrow(lean(write), "part int, file string, documents long, ids long"), "token-manifest")
 
 
 def read_token_files(manifest: DataFrame, base: str) -> DataFrame:
@@ -210,7 +210,7 @@ def read_token_files(manifest: DataFrame, base: str) -> DataFrame:
                     yield batch_of({"doc_id": ("long", pa.array(f.doc_ids, pa.int64(), mask=f.null)), "start": ("long", starts + at), "n_tokens": ("long", f.lengths), "ids_crc32": ("long", crc)})
 
     listed = spark.createDataFrame(rows, "file string, before long").repartition(max(1, len(rows)))
-    return listed.mapInArrow(read, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return listed.mapInArrow(lean(read), "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def round_trip(docs: DataFrame, tokenizer: str | None = None, planes: str = "bit") -> DataFrame:

@@ -19,9 +19,9 @@ import pyarrow.compute as pc
 
 from closurelake.llm.common import LOWER, SPACES, buffers, slices
 
-TABLE_WORDS = 1_000_000
-TABLE_IDS = 16_000_000
-SLICE_BYTES = 8 << 20
+TABLE_WORDS = 400_000
+TABLE_IDS = 4_000_000
+SLICE_BYTES = 4 << 20
 _JOINED = 256
 _MARK = "0"
 _LOWER = np.frombuffer(LOWER, np.uint8)

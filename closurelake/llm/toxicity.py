@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closurelake.llm.common import batch_of, free_words
+from closurelake.llm.common import batch_of, free_words, lean
 from closurelake.runtime import materialize, ship_package
 
 THRESHOLD = 0.7
@@ -232,7 +232,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
         yield from flush()
 
     p, n = (F.sum(F.when(F.col("y") == y, F.col("n")).otherwise(0)) for y in (1, 0))
-    counted = materialize(train.mapInArrow(count, "form string, y int, n long").groupBy("form").agg(p.alias("p"), n.alias("n")).where(f"p >= {SUPPORT} or form = ''"), "toxic-forms")
+    counted = materialize(train.mapInArrow(lean(count), "form string, y int, n long").groupBy("form").agg(p.alias("p"), n.alias("n")).where(f"p >= {SUPPORT} or form = ''"), "toxic-forms")
     whole = counted.where("form = ''").first()
     toxic, clean = (whole.p, whole.n) if whole else (0, 0)
     if not toxic or not clean:
@@ -248,7 +248,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
             found = [sorted(wide.value.entries(fold(t or ""))) for t in b.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.list_(pa.string()))], names=["entries"])
 
-    explained = [r.entries for r in train.where("toxic = 1").mapInArrow(occurrences, "entries array<string>").collect()]  # at most max_labelled rows
+    explained = [r.entries for r in train.where("toxic = 1").mapInArrow(lean(occurrences), "entries array<string>").collect()]  # at most max_labelled rows
     lexicon = Lexicon({s: 4.0 for s in SEEDS} | cover(chosen, explained, NEW_DOCUMENTS))
     own = {s: table[s] for s in SEEDS if s in table}
     lexicon.weights |= {s: float(max(0.5, np.log((p + 0.5) / (toxic + 1)) - np.log((n + 0.5) / (clean + 1)))) for s, (p, n) in own.items()}
@@ -259,7 +259,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED)
             x = [heavy.value.features(t) for t in b.column(0).to_pylist()]
             yield batch_of({"a": ("double", [v[0] for v in x]), "b": ("double", [v[1] for v in x]), "y": ("int", b.column(1))})
 
-    seen = train.mapInArrow(measure, "a double, b double, y int").toArrow()  # at most max_labelled rows
+    seen = train.mapInArrow(lean(measure), "a double, b double, y int").toArrow()  # at most max_labelled rows
     a, b, y = (seen.column(c).to_numpy() for c in ("a", "b", "y"))
     lexicon.factors = fit_logistic(np.column_stack([a, b]), (y > 0).astype(float))
     return lexicon
@@ -276,7 +276,7 @@ def score(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
             yield batch_of({"doc_id": ("long", b.column(0)), "score": ("double", s), "predicted": ("int", (s >= THRESHOLD).astype(np.int32))})
 
     ship_package(docs.sparkSession)
-    scored = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, score double, predicted int")
+    scored = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(lean(run), "doc_id long, score double, predicted int")
     return scored.select("doc_id", F.coalesce(_remainder() == 1, F.lit(False)).alias("held_out"), "score", "predicted")
 
 
@@ -292,4 +292,4 @@ def drop_toxic(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
             yield b.filter(pa.array(s < THRESHOLD))
 
     ship_package(docs.sparkSession)
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)
