@@ -127,6 +127,86 @@ def test_bit_sliced_links(n, groups):
     assert len(set(zip(roots, label.tolist(), strict=True))) == len(set(roots)) == len(set(label.tolist()))
 
 
+def test_rows_with_a_possible_partner_are_marked():
+    """Bit-sliced marks against every pair of a run, one by one."""
+    rng = np.random.default_rng(5)
+    for _ in range(25):
+        rows = int(rng.integers(1, 250))
+        key, n = np.sort(rng.integers(0, max(1, rows // 20) + 1, rows)), rng.integers(1, 60, rows)
+        order = np.lexsort((n, key))
+        key, n = key[order], n[order]
+        f = rng.integers(0, 2**63, (5, 8), dtype=np.uint64)[rng.integers(0, 5, rows)]
+        for _ in range(40):
+            f = f ^ np.where(rng.random((rows, 8)) < 0.3, np.uint64(1) << rng.integers(0, 64, (rows, 8)).astype(np.uint64), np.uint64(0))
+        label, apart = rng.integers(0, rows, rows), rng.random(rows) < 0.3
+        own = [sorted({int(k), *rng.integers(0, rows // 20 + 2, int(rng.integers(0, 4))).tolist()}) for k in key]
+        has = np.array([len(k) for k in own])
+        keys = np.zeros((rows, has.max()), np.int64)
+        for i, k in enumerate(own):
+            keys[i, : len(k)] = k
+        want = np.zeros(rows, np.bool_)
+        for v in range(rows):
+            for u in range(v):
+                if key[u] == key[v] and n[u] >= math.ceil(0.8 * n[v] - 1e-9) and label[u] != label[v] and not (apart[u] and apart[v]) and min(set(own[u]) & set(own[v])) == key[u]:
+                    if n[u] < simhash.TINY or np.bitwise_count(f[u] ^ f[v]).sum() <= 126:
+                        want[u] = want[v] = True
+        assert (simhash.marked(key, key, n, label, apart, keys, has, f, 0.8, 126, lanes=int(rng.choice([1, 30, 4096]))) == want).all()
+
+
+def test_sets_of_a_block_join_exactly():
+    rng = np.random.default_rng(6)
+    for _ in range(40):
+        m = int(rng.integers(1, 50))
+        pool = [np.unique(rng.integers(0, 200, int(rng.integers(1, 60))).astype(np.uint64)) for _ in range(4)]
+        sets = []
+        for _ in range(m):
+            x = pool[rng.integers(0, 4)]
+            x = x[rng.random(len(x)) > rng.choice([0, 0.05, 0.1, 0.3])]
+            sets.append(x if len(x) else np.array([7], np.uint64))
+        sets.sort(key=len)
+        label, apart = np.where(rng.random(m) < 0.3, rng.integers(1000, 1003, m), np.arange(m)), rng.random(m) < 0.3
+        got = simhash.joined(sets, label, apart, 0.8)
+        p = list(range(m))
+
+        def find(x):
+            while p[x] != x:
+                x = p[x]
+            return x
+
+        for v in range(m):
+            for u in range(v):
+                both = len(np.intersect1d(sets[u], sets[v]))
+                if label[u] == label[v] or (not (apart[u] and apart[v]) and both >= 0.8 * (len(sets[u]) + len(sets[v]) - both) - 1e-9):
+                    p[find(v)] = find(u)
+        roots = [find(i) for i in range(m)]
+        assert len(set(zip(roots, got.tolist(), strict=True))) == len(set(roots)) == len(set(got.tolist()))
+
+
+def test_frequent_keys_and_keys_of_several_blocks_lose_no_link(spark):
+    """Copies that share everything, with keys far above both limits, and a passage that many unrelated texts share."""
+    rng = random.Random(7)
+    words = [f"w{i}" for i in range(4000)]
+    base, passage = [rng.choice(words) for _ in range(120)], [rng.choice(words) for _ in range(80)]
+    rows = []
+    for _ in range(60):
+        copy = list(base)
+        for _ in range(rng.randint(0, 3)):
+            copy[rng.randrange(len(copy))] = rng.choice(words)
+        rows.append(copy)
+    rows += [passage + [rng.choice(words) for _ in range(rng.choice([10, 40, 90]))] for _ in range(60)]
+    sets = [{tuple(t[j : j + 5]) for j in range(len(t) - 4)} for t in rows]
+    label = list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if both >= 0.8 * (len(sets[i]) + len(sets[j]) - both):
+                a, b = label[i], label[j]
+                label = [min(a, b) if x in (a, b) else x for x in label]
+    narrow, groups = simhash.similar_groups(docs(spark, [(i, " ".join(t), "a") for i, t in enumerate(rows)]), hot=10, block=16)
+    got = {r.doc_id: r.component_id for r in narrow.join(groups, "sid").collect()}
+    assert [got[i] for i in range(len(rows))] == label
+
+
 def test_pigeonhole_keys_cover_every_radius_4_pair():
     rng = random.Random(3)
     for rows in (10**3, 10**7, 10**9):
