@@ -808,7 +808,7 @@ for _o in ("bfs", "topological"):
 def _engine_costs(spark, sf_dir):
     """Experiment 2 on the engine: what each method reads, writes, shuffles and spills for one graph."""
     arcs = materialize(fixture(spark, sf_dir, "h10"), "arcs")
-    return sparkcost.compare(spark, arcs, {"row_block": direct.row_block_closure, "column_block": direct.column_block_closure, "column_block_pruned": direct.column_block_closure_pruned, "logarithmic": iterative.log_closure, "squaring": iterative.squaring_closure, "seminaive": iterative.seminaive_closure})
+    return sparkcost.compare(spark, arcs, {"row_block": direct.row_block_closure, "column_block": direct.column_block_closure, "column_block_pruned": direct.column_block_closure_pruned, "logarithmic": iterative.log_closure})
 
 
 @query("udtf_closure_small", "WITH RECURSIVE a AS (SELECT CAST(n_regionkey AS BIGINT) AS src, CAST(n_nationkey AS BIGINT) AS dst FROM nation), t AS (SELECT src, dst FROM a UNION SELECT t.src, a.dst FROM t JOIN a ON t.dst = a.src) SELECT src, dst FROM t")
