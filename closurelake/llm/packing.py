@@ -108,13 +108,16 @@ def cut_pieces(sizes: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray
     return row, number, number * capacity, np.minimum(capacity, sizes[row] - number * capacity)
 
 
-def pieces(docs: DataFrame, tokenizer: str | None = None, end_id: int = 1, capacity: int = CAPACITY) -> DataFrame:
-    """doc_id, piece, start, length, ids_crc32 of every piece, with its rank among its task's pieces of that length."""
+def pieces(docs: DataFrame, tokenizer: str | None = None, end_id: int = 1, capacity: int = CAPACITY, table: dict | None = None) -> DataFrame:
+    """doc_id, piece, start, length, ids_crc32 of every piece, with its rank among its task's pieces of that length.
+
+    ``table``: the size of a worker's word table, as in ``encoder``: a larger one is faster and holds more memory.
+    """
     path = tokenizer or default_path()
     ship_package(docs.sparkSession)
 
     def run(batches):
-        enc, seen, part = encoder(path), np.zeros(capacity + 1, np.int64), TaskContext.get().partitionId()
+        enc, seen, part = encoder(path, **(table or {})), np.zeros(capacity + 1, np.int64), TaskContext.get().partitionId()
         for whole in batches:
             for b, ids, cut in encoded(enc, whole, 1, end_id):
                 doc, piece, at, n = cut_pieces(np.diff(cut), capacity)
@@ -154,9 +157,9 @@ def place(cut: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     return ranked.mapInArrow(lean(find), "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
 
 
-def pack(docs: DataFrame, tokenizer: str | None = None, capacity: int = CAPACITY) -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str | None = None, capacity: int = CAPACITY, table: dict | None = None) -> DataFrame:
     """Pack all documents; one row a piece."""
-    return place(materialize(pieces(docs, tokenizer, capacity=capacity), "pieces"), capacity)
+    return place(materialize(pieces(docs, tokenizer, capacity=capacity, table=table), "pieces"), capacity)
 
 
 def sequences(docs: DataFrame, placed: DataFrame, tokenizer: str | None = None, end_id: int = 1, capacity: int = CAPACITY) -> DataFrame:

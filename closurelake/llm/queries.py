@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from closurelake.llm import exact_dedup, licenses, lm, mixing, packing, simhash, tokenbin, topk, toxicity, warc
+from closurelake.llm import exact_dedup, licenses, lm, mixing, packing, simhash, tokenbin, tokens, topk, toxicity, warc
 from closurelake.runtime import load_table
 
 
@@ -33,7 +33,7 @@ def op2_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack(load_table(spark, sf_dir, "documents"))
+    return packing.pack(load_table(spark, sf_dir, "documents"), table=tokens.LARGE)
 
 
 def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from closurelake.llm.common import batch_of, lean
-from closurelake.llm.tokens import default_path, encoded, encoder
+from closurelake.llm.tokens import LARGE, default_path, encoded, encoder
 from closurelake.runtime import materialize, scratch, ship_package, shuffle_width
 
 BLOCK = 1 << 16
@@ -148,7 +148,7 @@ def write_token_files(docs: DataFrame, base: str, tokenizer: str | None = None,
     borders = np.array(sorted(set(borders)), np.int64)
 
     def encode(batches):
-        enc = encoder(path)
+        enc = encoder(path, **LARGE)
         width = enc.dtype.itemsize
         for whole in batches:
             for b, ids, cut in encoded(enc, whole, 1, end_id):
@@ -160,7 +160,7 @@ def write_token_files(docs: DataFrame, base: str, tokenizer: str | None = None,
                 yield batch_of({"part": ("int", part), "doc_id": ("long", names), "crc": ("long", crc), "ids": ("binary", data)})
 
     def write(batches):
-        enc = encoder(path)
+        enc = encoder(path, **LARGE)
         files, out = pa.fs.FileSystem.from_uri(base), {}
         files[0].create_dir(files[1], recursive=True)
         for b in batches:

@@ -19,18 +19,19 @@ import pyarrow.compute as pc
 
 from closurelake.llm.common import LOWER, SPACES, buffers, slices
 
-TABLE_WORDS = 400_000
-TABLE_IDS = 4_000_000
-SLICE_BYTES = 4 << 20
+#: words that a worker keeps, and bytes of text that it takes at once; ``LARGE`` where a stage has the worker for itself
+TABLE_WORDS, SLICE_BYTES = 400_000, 4 << 20
+LARGE = {"words": 1_000_000, "limit": 8 << 20}
 _JOINED = 256
 _MARK = "0"
 _LOWER = np.frombuffer(LOWER, np.uint8)
 _STOP, _WORD, _SPACE = (np.isin(np.arange(256), list(x)) for x in (b".,", b"abcdefghijklmnopqrstuvwxyz0123456789", SPACES))
-_ENCODERS: dict[str, WordEncoder] = {}
+_ENCODERS: dict[tuple[str, int, int], WordEncoder] = {}
 
 
 class WordEncoder:
-    def __init__(self, path: str):
+    def __init__(self, path: str, words: int = TABLE_WORDS, limit: int = SLICE_BYTES):
+        self.most, self.limit = words, limit
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer, models, pre_tokenizers
 
@@ -104,7 +105,7 @@ class WordEncoder:
         self._alone(rest)
 
     def _rows_of(self, words: list[str]) -> np.ndarray:
-        if len(self.rows) > TABLE_WORDS or self.used > TABLE_IDS:
+        if len(self.rows) > self.most or self.used > 10 * self.most:
             self._clear()
         at = np.fromiter(map(self.rows.get, words, repeat(-1)), np.int64, len(words))
         new = np.flatnonzero(at < 0)
@@ -178,14 +179,14 @@ def _apart(column: pa.Array) -> pa.Array:
 
 def encoded(encoder: WordEncoder, batch: pa.RecordBatch, text: int, end: int):
     """Yield (rows, ids, borders) for runs of rows of bounded size."""
-    for part in slices(batch, text, SLICE_BYTES):
+    for part in slices(batch, text, encoder.limit):
         yield part, *encoder.encode(part.column(text), end)
 
 
-def encoder(path: str) -> WordEncoder:
-    if path not in _ENCODERS:
-        _ENCODERS[path] = WordEncoder(path)
-    return _ENCODERS[path]
+def encoder(path: str, words: int = TABLE_WORDS, limit: int = SLICE_BYTES) -> WordEncoder:
+    if (path, words, limit) not in _ENCODERS:
+        _ENCODERS[path, words, limit] = WordEncoder(path, words, limit)
+    return _ENCODERS[path, words, limit]
 
 
 def default_path() -> str:
