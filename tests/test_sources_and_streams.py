@@ -160,3 +160,13 @@ def test_routes_by_brute_force(spark):
     for method in (direct.row_block_closure, direct.column_block_closure, direct.column_block_closure_pruned):
         got = method(table, val="val", options=ClosureOptions(algebra=SHORTEST, bounds=[4, 8])).pairs
         assert {(r.src, r.dst): r.val for r in got.collect()} == best
+
+
+def test_gaps_round_to_seconds_as_the_sql_does(spark, tmp_path):
+    """Epoch seconds are rounded, halves to even, before they are subtracted."""
+    from closurelake.queries import QUERIES
+
+    rows = [(1, 7, "2024-01-01 00:00:00.400000"), (2, 7, "2024-01-01 00:00:09.600000"), (3, 7, "2024-01-01 00:00:12.500000"), (4, 7, "2024-01-01 00:00:13.500000")]
+    spark.createDataFrame(rows, "event_id long, user_id long, ts string").withColumn("ts", F.col("ts").cast("timestamp")).write.parquet(str(tmp_path / "events.parquet"))
+    got = QUERIES["critical_evnext"](spark, str(tmp_path)).first()
+    assert (got.pairs, got.total, got.most) == (6, 10 + 2 + 2 + 12 + 4 + 14, 14)
