@@ -130,6 +130,8 @@ def test_selections(spark):
 def test_layout(spark):
     arcs = frame(spark, [(1, 10 * i) for i in range(5)] + [(2, 1)])
     assert {(r.node, r.chunk, tuple(r.list)) for r in layout.chunked_lists(arcs, chunk=3).collect()} == {(1, 0, (0, 10, 20)), (1, 1, (30, 40)), (2, 0, (1,))}
+    long = layout.chunked_lists(spark.range(100_001).selectExpr("1L as src", "id as dst"), chunk=None).collect()  # whole, beyond the size of a chunk
+    assert [(r.node, r.chunk, r.list == list(range(100_001))) for r in long] == [(1, 0, True)]
     assert {(r.key, r.node) for r in layout.densify(spark.createDataFrame([("b", "a"), ("c", None)], "src string, dst string")).collect()} == {("a", 0), ("b", 1), ("c", 2)}
 
 
