@@ -292,3 +292,11 @@ def test_no_local_folder_off_a_local_master(monkeypatch):
 
     with pytest.raises(ValueError, match="checkpoint"):
         runtime.checkpoint_root(Fake)
+
+
+def test_sql_recursion_beyond_sparks_limits(spark):
+    """A path of more than 100 levels, two strides and more, and a cycle."""
+    chain = [(i, i + 1) for i in range(150)]
+    assert pairs(iterative.sql_recursive_closure(spark, frame(spark, chain))) == {(i, j) for i in range(150) for j in range(i + 1, 151)}
+    with pytest.raises(ValueError, match="acyclic"):
+        iterative.sql_recursive_closure(spark, frame(spark, [(1, 2), (2, 1)]))
