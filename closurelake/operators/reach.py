@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -97,13 +96,12 @@ def _quotient(arcs: DataFrame, options: ClosureOptions | None):
 
 def _strong(rel, nodes: DataFrame) -> DataFrame:
     """(node, label) from a contracted closure: two nodes that reach one another have one label, the least of all."""
-    rows = rel.rows(rel.blocks).select("src", "dst")
+    rows = rel.closed().select("src", "dst")
     turned = rows.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
     both = rows.join(turned, ["src", "dst"], "left_semi").groupBy("src").agg(F.min("dst").alias("label"))
-    labelled = nodes
-    if rel.merged:
-        labelled = nodes.join(reduce(DataFrame.unionByName, rel.merged.values()), "node", "left")
-        labelled = labelled.select("node", F.coalesce("rep", "node").alias("src"))
+    members = rel.members()
+    if members is not None:
+        labelled = nodes.join(members, "node", "left").select("node", F.coalesce("rep", "node").alias("src"))
     else:
         labelled = nodes.select("node", F.col("node").alias("src"))
     return labelled.join(both, "src", "left").select("node", F.least("src", F.coalesce("label", "src")).alias("label"))
@@ -127,7 +125,7 @@ def condensed_closure(arcs: DataFrame, algebra: Algebra = REACH, options: Closur
     rel = _quotient(base, options)
     labels = materialize(_strong(rel, _ends(base)), "labels")
     a, b = labels.select(F.col("node").alias("src"), F.col("label").alias("a")), labels.select(F.col("node").alias("dst"), F.col("label").alias("b"))
-    closed = materialize(rel.rows(rel.blocks).select("src", "dst").join(a, "src").join(b, "dst").select(F.col("a").alias("src"), F.col("b").alias("dst")).distinct(), "quotient-closure")
+    closed = materialize(rel.closed().select("src", "dst").join(a, "src").join(b, "dst").select(F.col("a").alias("src"), F.col("b").alias("dst")).distinct(), "quotient-closure")
     pairs = closed.select(F.col("src").alias("a"), F.col("dst").alias("b")).join(a, "a").join(b, "b").select("src", "dst")
     return labels, closed, pairs
 

@@ -1,12 +1,13 @@
 import random
 
+import numpy as np
 import pytest
 
 from closurelake import algebra as A
 from closurelake.model import ClosureOptions as O
-from closurelake.operators import direct, iterative, layout, reach
+from closurelake.operators import contract, direct, iterative, layout, reach
 from closurelake.operators.components import component_labels
-from closurelake.operators.kernel import close_bits, close_bits_by_rows, close_values
+from closurelake.operators.kernel import close_bits, close_bits_by_rows, close_values, strong_nodes
 from closurelake.sources.fixtures import fixture
 from closurelake.streaming.incremental import IncrementalClosure
 
@@ -300,3 +301,29 @@ def test_sql_recursion_beyond_sparks_limits(spark):
     assert pairs(iterative.sql_recursive_closure(spark, frame(spark, chain))) == {(i, j) for i in range(150) for j in range(i + 1, 151)}
     with pytest.raises(ValueError, match="acyclic"):
         iterative.sql_recursive_closure(spark, frame(spark, [(1, 2), (2, 1)]))
+
+
+def test_large_relations_contract_before_their_blocks(spark, monkeypatch):
+    """Cycles across ranges, small components and a rest: the pairs, and their sums without expanded pairs."""
+    monkeypatch.setattr(contract, "SOME_ARCS", 12)
+    far = 900_000
+    arcs = [(far + i, far + (i * 7 + 3) % 30) for i in range(30)] + [(far + i, far + (i + 1) % 30) for i in range(30)] + [(far + 40, far + 2), (far + 3, far + 50), (7, 7), (1, 2), (2, 3)]
+    arcs += [(500 + i, 501 + i) for i in range(15)]
+    result = direct.row_block_closure(frame(spark, arcs), options=O(max_kernel_nodes=10))
+    exact = brute(arcs)
+    assert pairs(result.pairs) == exact
+    assert result.members.count() == 30 and result.quotient.count() == len(exact) - (900 - 1) - 2 * (30 - 1)  # one row for the cycle's 900 pairs, one into it, one out
+    want = (len(exact), sum(a for a, _ in exact), sum(b for _, b in exact), sum((31 * a + b) % 1_000_003 for a, b in exact))
+    assert tuple(contract.sums(result.quotient, result.members).first()) == want
+
+
+@pytest.mark.parametrize("n", [1, 2, 40])
+def test_strong_nodes(n):
+    for seed in range(20):
+        rng = random.Random(f"{n}/{seed}")
+        arcs = [(rng.randrange(n), rng.randrange(n)) for _ in range(n + n // 3)]
+        reach_ = brute(arcs)
+        want = {i: min(j for j in range(n) if i == j or ((i, j) in reach_ and (j, i) in reach_)) for i in range(n)}
+        node, least = strong_nodes(n, *(np.array(x, np.int64) for x in zip(*arcs, strict=True)))
+        got = {i: i for i in range(n)} | dict(zip(node.tolist(), least.tolist(), strict=True))
+        assert got == want
