@@ -23,3 +23,13 @@ def test_precedence(spark):
         assert orders.precedence_violations(orders.visit_order(spark, method, 7, [3, 6], second)).count() == 0
     by_rows = [(n, "", i, j) for n, (i, j) in enumerate(((i, j) for i in range(1, 8) for j in range(1, 8)), 1)]
     assert orders.precedence_violations(spark.createDataFrame(by_rows, "step int, phase string, i int, j int")).count() == 91
+
+
+def test_orders_of_arcs(spark):
+    """Over a full matrix they are the orders of its elements; without some arcs, the same without those."""
+    full = [(i, j) for i in range(1, 8) for j in range(1, 8)]
+    for method in ("column_block", "column_block_pruned", "row_block", "elementwise_column"):
+        want = orders.element_order(method, 7, [3, 6], [2, 4, 6])
+        for arcs in (full, [(i, j) for i, j in full if (i * j) % 3]):
+            got = orders.arc_visits(spark.createDataFrame(arcs, "src long, dst long"), method, [3, 6], [2, 4, 6]).orderBy("step").collect()
+            assert [(r.phase, r.i, r.j) for r in got] == [x for x in want if x[1:] in set(arcs)]
