@@ -5,7 +5,7 @@ import pytest
 
 from closurelake import algebra as A
 from closurelake.model import ClosureOptions as O
-from closurelake.operators import contract, direct, iterative, layout, reach
+from closurelake.operators import contract, direct, forest, iterative, layout, reach
 from closurelake.operators.components import component_labels
 from closurelake.operators.kernel import close_bits, close_bits_by_rows, close_values, strong_nodes
 from closurelake.sources.fixtures import fixture
@@ -327,3 +327,49 @@ def test_strong_nodes(n):
         node, least = strong_nodes(n, *(np.array(x, np.int64) for x in zip(*arcs, strict=True)))
         got = {i: i for i in range(n)} | dict(zip(node.tolist(), least.tolist(), strict=True))
         assert got == want
+
+
+def deep_trees():
+    """Arcs of trees of both ways in no order, a chain, a tree with a loop, one with a diamond, a cycle with a tail; and what goes to trees."""
+    rng = random.Random(5)
+    name = rng.sample(range(1, 900_000), 120)
+    down = [(name[max(0, i - rng.randint(1, 4))], name[i]) for i in range(1, 40)]
+    up = [(name[40 + i], name[40 + max(0, i - rng.randint(1, 9))]) for i in range(1, 30)]
+    chain = [(name[70 + i], name[71 + i]) for i in range(9)]
+    looped = [(name[81 + i // 2], name[81 + i]) for i in range(1, 8)] + [(name[83], name[83])]
+    diamond = [(name[90 + i // 2], name[90 + i]) for i in range(1, 8)] + [(name[93], name[95])]
+    cycle = [(name[100 + i], name[100 + (i + 1) % 4]) for i in range(4)] + [(name[101 + i], name[103 + i]) for i in range(6)]
+    return down + up + chain + looped + diamond + cycle, set(sum(down + up + chain, ()))
+
+
+@pytest.mark.parametrize("method", [direct.row_block_closure, direct.column_block_closure, direct.column_block_closure_pruned])
+def test_trees_are_closed_apart(spark, method):
+    """The pairs, and their sums without listing them, of a relation with trees and others."""
+    arcs, nodes = deep_trees()
+    result = method(frame(spark, arcs + arcs[:3]), options=O(max_kernel_nodes=7))
+    exact = brute(arcs)
+    assert {r.node for r in result.trees.collect()} == nodes
+    assert pairs(result.pairs) == exact and pairs(result.quotient) >= {(a, b) for a, b in exact if a in nodes}
+    of = {(a, b) for a, b in exact if a in nodes}
+    got = forest.sums(result.trees).first()
+    assert tuple(got)[:4] == (len(of), sum(a for a, _ in of), sum(b for _, b in of), sum((31 * a + b) % 1_000_003 for a, b in of))
+
+
+def test_trees_of_text_keys(spark):
+    arcs = [(f"n{i // 3}", f"n{i}") for i in range(1, 30)]
+    result = direct.row_block_closure(spark.createDataFrame(arcs, "src string, dst string"), options=O(max_kernel_nodes=4))
+    assert result.trees.count() == 30 and pairs(result.pairs) == brute(arcs)
+
+
+def test_tours_and_ranks():
+    """Places, sums over the nodes above and ranks by bits, against plain loops."""
+    rng = random.Random(3)
+    above = np.array([-1, -1] + [rng.randrange(max(0, i - 5), i) for i in range(2, 200)])
+    place, stop = forest.tour(above)
+    over = lambda v: [] if above[v] < 0 else [int(above[v]), *over(int(above[v]))]
+    assert sorted(place.tolist()) == list(range(200))
+    for v in range(200):
+        assert {u for u in range(200) if place[u] < place[v] < stop[u]} == set(over(v))
+    assert forest.above_sums(place, stop, np.arange(200)).tolist() == [v + sum(over(v)) for v in range(200)]
+    values, k, t = (np.array([rng.randrange(n) for _ in range(300)]) for n in (64, 301, 64))
+    assert forest.at_least(values, k, t, 6).tolist() == [int((values[:a] >= b).sum()) for a, b in zip(k, t, strict=True)]
