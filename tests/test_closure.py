@@ -373,3 +373,28 @@ def test_tours_and_ranks():
     assert forest.above_sums(place, stop, np.arange(200)).tolist() == [v + sum(over(v)) for v in range(200)]
     values, k, t = (np.array([rng.randrange(n) for _ in range(300)]) for n in (64, 301, 64))
     assert forest.at_least(values, k, t, 6).tolist() == [int((values[:a] >= b).sum()) for a, b in zip(k, t, strict=True)]
+
+
+@pytest.mark.parametrize("algebra", [A.CRITICAL, A.SHORTEST])
+def test_values_of_trees(spark, algebra):
+    """Integer values that add up follow from sums from the root, whatever the sign; their own sums where none is below 0."""
+    rng = random.Random(8)
+    arcs = [(900 - i, 900 - i // 2, rng.randint(-4, 9)) for i in range(1, 40)] + [(i // 2, i, rng.randint(0, 9)) for i in range(1, 40)]
+    data = spark.createDataFrame(arcs + arcs[:1], "src long, dst long, val int")
+    result = direct.row_block_closure(data, val="val", options=O(algebra=algebra, max_kernel_nodes=8))
+    assert result.trees.count() == 80 - 2 + 2
+    want = {}
+    for a, b, v in arcs:
+        want[a, b] = v
+    while True:
+        more = {(a, d): v + w for (a, b), v in want.items() for c, d, w in arcs if b == c and (a, d) not in want}
+        if not more:
+            break
+        want |= more
+    rows = result.pairs.collect()
+    assert len(rows) == len(want) and {(r.src, r.dst): r.val for r in rows} == want and dict(result.pairs.dtypes)["val"] == "int"
+    even = [(a, b, abs(v)) for a, b, v in arcs]
+    trees = direct.row_block_closure(spark.createDataFrame(even, "src long, dst long, val int"), val="val", options=O(algebra=algebra, max_kernel_nodes=8))
+    rows = trees.pairs.collect()
+    got = forest.sums(trees.trees, 31, 7).first()
+    assert (got.pairs, got.total, got.most, got.mix) == (len(rows), sum(r.val for r in rows), max(r.val for r in rows), sum((31 * r.src + 7 * r.dst + r.val) % 1_000_003 for r in rows))
