@@ -355,6 +355,15 @@ def test_trees_are_closed_apart(spark, method):
     assert tuple(got)[:4] == (len(of), sum(a for a, _ in of), sum(b for _, b in of), sum((31 * a + b) % 1_000_003 for a, b in of))
 
 
+def test_squaring_leaves_trees_to_their_tour(spark, monkeypatch):
+    arcs, nodes = deep_trees()
+    monkeypatch.setattr(iterative, "_kernel_nodes", lambda o: 10)
+    result = iterative.squaring_closure(frame(spark, arcs))
+    exact = brute(arcs)
+    assert {r.node for r in result.trees.collect()} == nodes and pairs(result.pairs) == exact
+    assert pairs(result.beside_trees) == {(a, b) for a, b in exact if a not in nodes}
+
+
 def test_trees_of_text_keys(spark):
     arcs = [(f"n{i // 3}", f"n{i}") for i in range(1, 30)]
     result = direct.row_block_closure(spark.createDataFrame(arcs, "src string, dst string"), options=O(max_kernel_nodes=4))
