@@ -317,6 +317,34 @@ def test_large_relations_contract_before_their_blocks(spark, monkeypatch):
     assert tuple(contract.sums(result.quotient, result.members).first()) == want
 
 
+def test_contraction_prunes_only_what_several_tasks_search_again(spark, monkeypatch):
+    """The first round takes all arcs as they are, and a rest for one task is searched as it is; sums between components of several sizes."""
+    monkeypatch.setattr(contract, "SOME_ARCS", 40)
+    written, write = [], contract.materialize
+    monkeypatch.setattr(contract, "materialize", lambda df, name: written.append(name) or write(df, name))
+    far, rng = 999_900, random.Random(3)
+    inside = [(far + g * 40 + i, far + g * 40 + (i + d) % size) for g, size in enumerate((12, 30, 5)) for i in range(size) for d in (1, size - 1)]
+    arcs = [*inside, (far + 3, far + 40), (far + 81, far + 7), (far + 2, 4), (9, far + 83), (4, 4)]
+    rng.shuffle(arcs)
+    own, members = contract.contracted(frame(spark, arcs))
+    assert "cyclic" not in written and members.count() == 47
+    exact = brute(arcs)
+    closed = frame(spark, sorted(brute([tuple(r) for r in own.collect()])))
+    want = (len(exact), sum(a for a, _ in exact), sum(b for _, b in exact), sum((31 * a + b) % 1_000_003 for a, b in exact))
+    assert tuple(contract.sums(closed, members).first()) == want
+
+
+def test_strong_nodes_with_arcs_both_ways():
+    for seed in range(30):
+        rng = random.Random(seed)
+        arcs = [(rng.randrange(25), rng.randrange(25)) for _ in range(20)]
+        arcs += [(b, a) for a, b in arcs[: seed % 12]]
+        reach_ = brute(arcs)
+        node, least = strong_nodes(25, *(np.array(x, np.int64) for x in zip(*arcs, strict=True)))
+        want = {i: min(j for j in range(25) if i == j or ((i, j) in reach_ and (j, i) in reach_)) for i in range(25)}
+        assert {i: i for i in range(25)} | dict(zip(node.tolist(), least.tolist(), strict=True)) == want
+
+
 @pytest.mark.parametrize("n", [1, 2, 40])
 def test_strong_nodes(n):
     for seed in range(20):
