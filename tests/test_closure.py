@@ -345,6 +345,34 @@ def test_strong_nodes_with_arcs_both_ways():
         assert {i: i for i in range(25)} | dict(zip(node.tolist(), least.tolist(), strict=True)) == want
 
 
+def test_repeated_and_opposite_arcs_become_fewer(spark, monkeypatch):
+    """Tasks make chains of what arcs both ways connect, and the closure stays; rows with a null end are counted as before."""
+    rng = random.Random(6)
+    both = [(300 * k + i - 500, 300 * k + (i + d) % 300 - 500) for k in range(3) for i in range(300) for d in (-2, -1, 1, 2) if rng.random() < 0.9]
+    arcs = [*both * 3, (-400, 0), (0, 350), (700, 701), (701, 701), (-900, -900), (None, 4)]
+    data = spark.createDataFrame(rng.sample(arcs, len(arcs)), "src int, dst int")
+    monkeypatch.setattr(contract, "SOME_ARCS", 1500)
+    got = contract.combined(data.dropna(), 0)
+    assert dict(got.dtypes) == {"src": "int", "dst": "int"} and got.count() < len(set(both)) * 0.7
+    monkeypatch.setattr(contract, "COMBINED_ARCS", 100)  # tasks hold too little for all of a range
+    again = contract.combined(data.dropna(), 0)
+    want = direct.row_block_closure(data, options=O(max_kernel_nodes=64))
+    for options in (O(max_kernel_nodes=64, combine=True), O(max_kernel_nodes=64, combine=True, schedule="right", blocks=6)):
+        with pytest.warns(UserWarning, match="1 rows"):
+            result = direct.row_block_closure(data, options=options)
+        assert result.members.count() == want.members.count() >= 900
+        assert contract.sums(result.quotient, result.members).collect() == contract.sums(want.quotient, want.members).collect()
+    assert pairs(direct.column_block_closure(again, options=O(max_kernel_nodes=64)).pairs) == pairs(direct.column_block_closure(got, options=O(max_kernel_nodes=64)).pairs) == pairs(want.pairs)
+
+
+def test_ranges_from_counts(spark):
+    """No more ranges than asked for, whatever the values: negative, at the ends of 64 bits, all the same."""
+    for values in ([-7, -1, 0, 1, 5, 6] * 20, [-(1 << 63), (1 << 63) - 1, 0, 1], [3] * 50, [*range(-500, 500)], []):
+        bounds = layout.counted_bounds(spark.createDataFrame([(v,) for v in values], "n long"), "n", 10, 8)
+        assert bounds == sorted(set(bounds)) and len(bounds) < 8 and all(min(values) < b <= max(values) for b in bounds)
+        assert len(set(values)) < 100 or len(bounds) == 7
+
+
 @pytest.mark.parametrize("n", [1, 2, 40])
 def test_strong_nodes(n):
     for seed in range(20):
