@@ -91,7 +91,7 @@ def components(arcs: DataFrame) -> DataFrame:
 
 def _quotient(arcs: DataFrame, options: ClosureOptions | None):
     """The row-block closure between the nodes that stand for the cycles of their block."""
-    return _row_blocks(_prepared(arcs, "src", "dst", None, options or ClosureOptions()))
+    return _row_blocks(_prepared(arcs, "src", "dst", None, options or ClosureOptions())).finish()
 
 
 def _strong(rel, nodes: DataFrame) -> DataFrame:

@@ -463,3 +463,41 @@ def test_values_of_trees(spark, algebra):
     rows = trees.pairs.collect()
     got = forest.sums(trees.trees, 31, 7).first()
     assert (got.pairs, got.total, got.most, got.mix) == (len(rows), sum(r.val for r in rows), max(r.val for r in rows), sum((31 * r.src + 7 * r.dst + r.val) % 1_000_003 for r in rows))
+
+
+def beside_a_cycle():
+    """A cycle, sources before it and before a path beside it, and what the cycle leads to; no tree."""
+    cycle = [(100 + i, 100 + (i + 1) % 12) for i in range(12)] + [(100 + i, 100 + (i * 5 + 2) % 12) for i in range(12)]
+    return cycle + [(i, 100 + i % 12) for i in range(40)] + [(i, 200 + i % 3) for i in range(0, 40, 7)] + [(200, 201), (201, 202), (105, 300), (300, 301), (107, 301), (202, 103)]
+
+
+@pytest.mark.parametrize("method", [direct.row_block_closure, direct.column_block_closure, direct.column_block_closure_pruned])
+def test_many_nodes_before_a_cycle(spark, method):
+    """Most nodes lead into one component, and none is in a tree."""
+    arcs = beside_a_cycle()
+    exact = brute(arcs)
+    result = method(frame(spark, arcs + arcs[:5]), options=O(max_kernel_nodes=4))
+    assert result.trees is None and pairs(result.pairs) == exact
+    want = (len(exact), sum(a for a, _ in exact), sum(b for _, b in exact), sum((31 * a + b) % 1_000_003 for a, b in exact))
+    assert tuple(contract.sums(result.quotient, result.members).first()) == want
+    result.release()
+    only = [(i, 90 + j) for i in range(30) for j in (i % 7, i % 5)]  # no arc leads to a source
+    assert pairs(method(frame(spark, only), options=O(max_kernel_nodes=4)).pairs) == set(only)
+
+
+def test_condensed_closure_with_many_nodes_before_a_cycle(spark):
+    arcs = beside_a_cycle()
+    exact = brute(arcs)
+    labels, closed, expanded = reach.condensed_closure(frame(spark, arcs), options=O(max_kernel_nodes=4))
+    label = {n: min([n, *(b for a, b in exact if a == n and (b, n) in exact)]) for n in {n for arc in arcs for n in arc}}
+    assert {r.node: r.label for r in labels.collect()} == label
+    assert pairs(closed) == {(label[a], label[b]) for a, b in exact} and pairs(expanded) == exact
+
+
+def test_blocks_around_a_node_of_many_arcs(spark):
+    """Bounds by arcs would all be this node, and a block of all others would be closed in blocks again without end."""
+    star = [(i, 0) for i in range(20)]
+    assert layout.even_bounds(frame(spark, star), 2) == [] and len(layout.spread_bounds(frame(spark, star), 2)) == 1
+    valued = spark.createDataFrame([(a, b, a + 1) for a, b in star], "src long, dst long, val long")
+    got = direct.row_block_closure(valued, val="val", options=O(algebra=A.SHORTEST, max_kernel_nodes=4))
+    assert {(r.src, r.dst, r.val) for r in got.pairs.collect()} == {(a, 0, a + 1) for a, _ in star}
