@@ -501,3 +501,21 @@ def test_blocks_around_a_node_of_many_arcs(spark):
     valued = spark.createDataFrame([(a, b, a + 1) for a, b in star], "src long, dst long, val long")
     got = direct.row_block_closure(valued, val="val", options=O(algebra=A.SHORTEST, max_kernel_nodes=4))
     assert {(r.src, r.dst, r.val) for r in got.pairs.collect()} == {(a, 0, a + 1) for a, _ in star}
+
+
+@pytest.mark.parametrize("chunk", [None, 3])
+def test_lists_of_trees_are_not_shuffled(spark, monkeypatch, chunk):
+    """Lists of trees along and against their arcs come from the places, beside those of all others."""
+    monkeypatch.setattr(forest, "LISTED", 64)
+    arcs, nodes = deep_trees()
+    result = direct.row_block_closure(frame(spark, arcs), options=O(max_kernel_nodes=7))
+    want = {}
+    for a, b in brute(arcs):
+        want.setdefault(a, []).append(b)
+    want = {(n, k): sorted(ends)[k * (chunk or len(ends)) : (k + 1) * (chunk or len(ends))] for n, ends in want.items() for k in range(-(-len(ends) // (chunk or len(ends))))}
+    rows = result.lists(chunk).collect()
+    assert len(rows) == len(want) and {(r.node, r.chunk): r.list for r in rows} == want
+    shown = forest.lists(result.trees, chunk)._jdf.queryExecution().executedPlan().toString()
+    assert "Aggregate" not in shown and "Window" not in shown
+    text = direct.row_block_closure(spark.createDataFrame([(f"n{i // 3}", f"n{i}") for i in range(1, 30)], "src string, dst string"), options=O(max_kernel_nodes=4))
+    assert max(len(r.list) for r in text.lists(None).collect() if r.node == "n0") == 29
